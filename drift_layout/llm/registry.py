@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import nearest, url_filter
+from . import nearest, quality, url_filter
 
 QUERIES = {
     "op5_nearest": nearest.query,
+    "op7_quality": quality.query,
     "op10_url_filter": url_filter.query,
 }
 SQL = {"op10_url_filter": url_filter.SQL}
