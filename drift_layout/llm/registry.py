@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import nearest, quality, url_filter
+from . import nearest, quality, toxicity, url_filter
 
 QUERIES = {
+    "op4_toxicity": toxicity.query,
     "op5_nearest": nearest.query,
     "op7_quality": quality.query,
     "op10_url_filter": url_filter.query,
