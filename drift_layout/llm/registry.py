@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import nearest, quality, toxicity, url_filter
+from . import nearest, personal_data, quality, toxicity, url_filter
 
 QUERIES = {
+    "op2_personal_data": personal_data.query,
     "op4_toxicity": toxicity.query,
     "op5_nearest": nearest.query,
     "op7_quality": quality.query,
