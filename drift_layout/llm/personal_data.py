@@ -342,10 +342,11 @@ def field_spans(field: SpanField, text: str) -> list[tuple[int, int, str]]:
     at, n = 0, len(text)
     while at < len(marks):
         start = _back(text, marks[at], MAX_CHUNKS - 1)
-        end = _ahead(text, marks[at])
+        end = _ahead(text, marks[at], MAX_CHUNKS)
         at += 1
-        while at < len(marks) and marks[at] <= _ahead(text, _ahead(text, end)):
-            end = max(end, _ahead(text, marks[at]))
+        while at < len(marks) and marks[at] <= _ahead(text, end, MAX_CHUNKS):
+            if marks[at] >= end or _ahead(text, marks[at], MAX_CHUNKS) > end:
+                end = _ahead(text, marks[at], MAX_CHUNKS)
             at += 1
         end = min(n, end)
         piece = text[start:end]
@@ -356,10 +357,14 @@ def field_spans(field: SpanField, text: str) -> list[tuple[int, int, str]]:
     return found
 
 
-def _ahead(text: str, at: int) -> int:
-    """End of the chunk at or after ``at``."""
-    m = _CHUNK.search(text, at)
-    return m.end() if m else len(text)
+def _ahead(text: str, at: int, chunks: int) -> int:
+    """End of the last of the next ``chunks`` chunks, counting one that holds ``at``."""
+    for _ in range(chunks):
+        m = _CHUNK.search(text, at)
+        if not m:
+            return len(text)
+        at = m.end()
+    return at
 
 
 def _back(text: str, at: int, chunks: int) -> int:
