@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
-from . import nearest, personal_data, quality, toxicity, url_filter
+from . import jaccard_join, nearest, personal_data, quality, toxicity, url_filter
 
 QUERIES = {
     "op2_personal_data": personal_data.query,
+    "op3_jaccard_join": jaccard_join.query,
     "op4_toxicity": toxicity.query,
     "op5_nearest": nearest.query,
     "op7_quality": quality.query,
     "op10_url_filter": url_filter.query,
 }
-SQL = {"op10_url_filter": url_filter.SQL}
+SQL = {
+    "op3_jaccard_join": jaccard_join.SQL,
+    "op10_url_filter": url_filter.SQL,
+}
