@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 BLOCK_BYTES = 1 << 20
+SCREEN_BITS = 22
 _U = np.uint64
 
 
@@ -188,6 +189,30 @@ def binary(values) -> pa.Array:
     return pa.array(values, pa.binary())
 
 
+def screened(docs: DataFrame, keys: DataFrame, bits: int = SCREEN_BITS) -> DataFrame:
+    """The (doc_id, text) rows whose id is among ``keys``, and few others.
+
+    The test is a bitmap of fixed size built by aggregation, so what is
+    broadcast does not grow with the data.  With more keys than bits it lets
+    all rows pass, which costs time in the join that follows, never rows.
+    """
+    spark = docs.sparkSession
+    slot = F.pmod(F.xxhash64("doc_id"), F.lit(1 << bits))
+    rows = keys.select(slot.alias("s")).groupBy((F.col("s") / 64).cast("int").alias("w"))
+    got = rows.agg(F.bit_or(F.expr("shiftleft(1L, CAST(pmod(s, 64) AS INT))")).alias("m")).toArrow()  # 2^(bits - 6) rows at most
+    words = np.zeros(1 << (bits - 6), np.int64)
+    words[got.column("w").to_numpy()] = got.column("m").to_numpy()
+    shared = spark.sparkContext.broadcast(words)
+
+    def test(batches):
+        words = shared.value
+        for batch in batches:
+            s = batch.column("slot").to_numpy()
+            yield batch.select(["doc_id", "text"]).filter(pa.array((words[s >> 6] >> (s & 63)) & 1 == 1))
+
+    return docs.select("doc_id", "text").where("doc_id is not null").withColumn("slot", slot).mapInArrow(test, "doc_id long, text string")
+
+
 def components(edges: DataFrame, name: str) -> DataFrame:
     """Smallest node reachable from each node of ``edges(a, b)``: (node, component).
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import jaccard_join, nearest, personal_data, quality, toxicity, url_filter
+from . import jaccard_join, nearest, personal_data, quality, repeated_spans, toxicity, url_filter
 
 QUERIES = {
     "op2_personal_data": personal_data.query,
@@ -10,9 +10,11 @@ QUERIES = {
     "op4_toxicity": toxicity.query,
     "op5_nearest": nearest.query,
     "op7_quality": quality.query,
+    "op8_repeated_spans": repeated_spans.query,
     "op10_url_filter": url_filter.query,
 }
 SQL = {
     "op3_jaccard_join": jaccard_join.SQL,
+    "op8_repeated_spans": repeated_spans.SQL,
     "op10_url_filter": url_filter.SQL,
 }
