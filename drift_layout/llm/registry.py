@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import jaccard_join, nearest, personal_data, quality, repeated_spans, toxicity, url_filter
+from . import jaccard_join, nearest, personal_data, quality, repeated_spans, suffix_dedup, toxicity, url_filter
 
 QUERIES = {
     "op2_personal_data": personal_data.query,
@@ -11,6 +11,7 @@ QUERIES = {
     "op5_nearest": nearest.query,
     "op7_quality": quality.query,
     "op8_repeated_spans": repeated_spans.query,
+    "op9_suffix_dedup": suffix_dedup.query,
     "op10_url_filter": url_filter.query,
 }
 SQL = {
