@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import jaccard_join, nearest, personal_data, quality, repeated_spans, suffix_dedup, toxicity, url_filter
+from . import jaccard_join, nearest, packing, personal_data, quality, repeated_spans, suffix_dedup, toxicity, url_filter
 
 QUERIES = {
     "op2_personal_data": personal_data.query,
     "op3_jaccard_join": jaccard_join.query,
     "op4_toxicity": toxicity.query,
     "op5_nearest": nearest.query,
+    "op6_packing": packing.query,
     "op7_quality": quality.query,
     "op8_repeated_spans": repeated_spans.query,
     "op9_suffix_dedup": suffix_dedup.query,
