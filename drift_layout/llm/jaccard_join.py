@@ -1,7 +1,7 @@
 """N-gram Jaccard join by vertical partitioning of the global n-gram order.
 
 A document's set holds its distinct runs of five words (A-Z lower-cased).  Two
-documents link when 100 * |A & B| >= 75 * |A | B|; ``near_duplicates`` returns
+documents link when 100 * |A & B| >= 75 * |A | B|; ``join_documents`` returns
 each document's set size, its class (documents with equal sets) and the
 smallest id reachable by links.
 
@@ -165,8 +165,9 @@ def _checked(pairs: DataFrame, pieces: DataFrame) -> DataFrame:
     return total.where(F.col("x") * 100 >= PERCENT * (F.col("na") + F.col("nb") - F.col("x"))).select("a", "b", F.col("x").alias("overlap"))
 
 
-def near_duplicates(docs: DataFrame, k: int = WORDS) -> DataFrame:
-    """(doc_id, class_id, component_id) of the documents that equal or link to another."""
+def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFrame]:
+    """(doc, class_id) of documents with equals, and (class_id, component) of classes with links."""
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), docs._jdf.rdd().getNumPartitions())
     held = stage(shared_grams(docs, k), "grams")
     # classes: equal sets (all of whose n-grams are shared)
     print_of = F.struct("n", F.xxhash64(F.array_sort("grams")), F.xxhash64(F.lit(1), F.array_sort("grams")))
@@ -186,24 +187,23 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> DataFrame:
     pieces = stage(_pieces(ordered, cuts), "pieces")
     # prefix lists: positions count the n-grams that nobody shares, which come first
     shared = F.size("order")
-    prefix = ordered.select("doc", "n", shared.alias("m"), F.posexplode(F.slice("order", 1, shared - _least(F.col("n")) + 1)).alias("i", "o"))
-    lists = stage(prefix.select("doc", "n", (F.col("n") - F.col("m") + F.col("i")).alias("pos"), F.col("o.gram").alias("gram")), "lists")
+    end = shared - _least(F.col("n")) + 1
+    prefix = ordered.select("doc", "n", shared.alias("m"), F.element_at("order", end).alias("last"), F.posexplode(F.slice("order", 1, end)).alias("i", "o"))
+    place = (F.col("n") - F.col("m") + F.col("i")).alias("pos")
+    lists = stage(prefix.select("doc", "n", place, F.col("o.gram").alias("gram"), F.col("last.df").alias("last_df"), F.col("last.gram").alias("last_gram")), "lists")
     links = None
     labels = None
     for turn in range(ROUNDS + 1):
         spread = lists if labels is None else lists.join(labels, "doc", "left").withColumn("component", F.coalesce("component", "doc"))
         if labels is None:
             spread = spread.withColumn("component", F.col("doc"))
-        pairs = _sparse_pairs(spread, turn) if turn < ROUNDS else _remaining_pairs(spread)
+        pairs = _sparse_pairs(spread, turn) if turn < ROUNDS else _remaining_pairs(spread, parts)
         found = stage(_checked(pairs, pieces), "links")
         links = found if links is None else links.union(found)
         if turn < ROUNDS or not found.isEmpty():
             labels = components(links, "labels").withColumnRenamed("node", "doc")
-    classes_of = classes.join(labels.select(F.col("doc").alias("class_id"), "component"), "class_id", "full")
-    out = classes_of.select(
-        F.coalesce("doc", "class_id").alias("doc_id"), "class_id", F.coalesce("component", "class_id").alias("component_id"))
     unstage(held, ordered, pieces, lists)
-    return out
+    return classes, labels.select(F.col("doc").alias("class_id"), "component")
 
 
 def _rank(o):
@@ -238,25 +238,108 @@ def _sparse_pairs(lists: DataFrame, turn: int) -> DataFrame:
     return picked.select(F.least("doc", "head").alias("a"), F.greatest("doc", "head").alias("b")).distinct()
 
 
-def _remaining_pairs(lists: DataFrame) -> DataFrame:
-    """All pairs that share a prefix n-gram, fit the bounds and lie in different components."""
+GRID = 2048  # documents of one list on each side of a block
+
+
+def _remaining_pairs(lists: DataFrame, parts: int) -> DataFrame:
+    """All pairs that share a prefix n-gram, fit the bounds, lie in different components and share enough of their prefixes.
+
+    A list is compared in blocks of ``GRID`` by ``GRID`` documents: those outside
+    its most frequent component against all.  What the lists count for a pair
+    is summed by pair and held against the least overlap of two prefixes: if a's
+    prefix ends first, b must hold all but n_a - needed of it.
+    """
     sizes = lists.groupBy("gram", "component").agg(F.count("*").alias("c"))
-    mode = sizes.groupBy("gram").agg(F.max(F.struct("c", "component")).alias("m"), F.count("*").alias("k")).where("k > 1").select("gram", F.col("m.component").alias("mode"))
-    live = lists.join(mode, "gram")
-    few = live.where("component <> mode").select("gram", F.col("doc").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("component").alias("ca"))
-    every = live.select("gram", F.col("doc").alias("b"), F.col("n").alias("nb"), F.col("pos").alias("pb"), F.col("component").alias("cb"), "mode")
-    fits = (F.col("ca") != F.col("cb")) & ((F.col("cb") == F.col("mode")) | (F.col("a") < F.col("b"))) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"))
-    met = few.join(every, "gram").where(fits)
-    return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    mode = sizes.groupBy("gram").agg(F.max(F.struct("c", "component")).alias("m"), F.count("*").alias("k"), F.sum("c").alias("held"))
+    mode = mode.where("k > 1").select("gram", F.col("m.component").alias("mode"), F.ceil(F.col("held") / GRID).cast("int").alias("blocks"))
+    live = lists.join(mode, "gram").withColumn("mine", F.pmod(F.xxhash64("doc"), "blocks").cast("int"))
+    others = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    row = ["gram", "doc", "n", "pos", "component", "last_df", "last_gram", F.col("mode")]
+    few = live.where("component <> mode").select(*row, F.lit(True).alias("few"), F.col("mine").alias("i"), others.alias("j"))
+    every = live.select(*row, F.lit(False).alias("few"), others.alias("i"), F.col("mine").alias("j"))
+    dealt = few.unionByName(every).repartition(parts, "gram", "i", "j")
+    met = dealt.mapInArrow(_meet, "bucket int, pairs binary")
+    return met.repartition(parts, "bucket").mapInArrow(_sum_pairs, "a long, b long")
+
+
+_PAIR = np.dtype([("a", np.int64), ("b", np.int64), ("need", np.int32)])
+
+
+def _meet(batches):
+    """Pairs of each block of a list, packed by hash of the pair."""
+    names = ("gram", "i", "j", "few", "doc", "n", "pos", "component", "last_df", "last_gram", "mode")
+    held = [b for b in batches if b.num_rows]
+    if not held:
+        return
+    whole = pa.Table.from_batches(held)
+    c = {x: whole.column(x).combine_chunks().to_numpy(zero_copy_only=False) for x in names}
+    order = np.lexsort((c["few"], c["j"], c["i"], c["gram"]))
+    c = {k: v[order] for k, v in c.items()}
+    new = np.ones(len(order), bool)
+    new[1:] = (c["gram"][1:] != c["gram"][:-1]) | (c["i"][1:] != c["i"][:-1]) | (c["j"][1:] != c["j"][:-1])
+    head = np.flatnonzero(new)
+    ends = np.append(head[1:], len(order))
+    split = head + np.add.reduceat((~c["few"]).astype(np.int64), head)
+    out, size = [], 0
+    for lo, mid, hi in zip(head, split, ends, strict=True):
+        for at in range(mid, hi, 256):
+            f, e = np.arange(at, min(at + 256, hi))[:, None], np.arange(lo, mid)[None, :]
+            na, nb, pos_a, pos_b = c["n"][f], c["n"][e], c["pos"][f], c["pos"][e]
+            needed = -(-(na + nb).astype(np.int64) * PERCENT // (100 + PERCENT))
+            fits = (c["component"][f] != c["component"][e]) & ((c["component"][e] == c["mode"][e]) | (c["doc"][f] < c["doc"][e]))
+            fits &= np.minimum(na, nb) * 100 >= np.maximum(na, nb) * PERCENT
+            fits &= np.minimum(na - pos_a, nb - pos_b) + np.minimum(pos_a, pos_b) >= needed
+            x, y = np.nonzero(fits)
+            if not len(x):
+                continue
+            f, e = f[x, 0], e[0, y]
+            first = (c["last_df"][f] < c["last_df"][e]) | ((c["last_df"][f] == c["last_df"][e]) & (c["last_gram"][f] <= c["last_gram"][e]))
+            n = np.where(first, c["n"][f], c["n"][e])
+            pair = np.empty(len(x), _PAIR)
+            pair["a"], pair["b"] = np.minimum(c["doc"][f], c["doc"][e]), np.maximum(c["doc"][f], c["doc"][e])
+            pair["need"] = needed[x, y] - -(-n * PERCENT // 100) + 1
+            out.append(pair)
+            size += len(pair)
+            if size > 500_000:
+                yield _by_pair(out)
+                out, size = [], 0
+    if out:
+        yield _by_pair(out)
+
+
+def _by_pair(parts):
+    pairs = np.concatenate(parts)
+    bucket = (mix(pairs["a"].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + pairs["b"].astype(np.uint64)) & np.uint64(1023)).astype(np.uint16)
+    order = np.argsort(bucket, kind="stable")
+    cut = np.searchsorted(bucket[order], np.arange(1025))
+    pairs = pairs[order]
+    some = [b for b in range(1024) if cut[b] < cut[b + 1]]
+    return pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), binary([pairs[cut[b]:cut[b + 1]].tobytes() for b in some])], names=["bucket", "pairs"])
+
+
+def _sum_pairs(batches):
+    """Pairs whose lists are as many as their prefixes must share."""
+    held = [x for batch in batches for x in batch.column("pairs").to_pylist()]
+    if not held:
+        return
+    pairs = np.frombuffer(b"".join(held), _PAIR)
+    order = np.lexsort((pairs["b"], pairs["a"]))
+    pairs = pairs[order]
+    new = np.ones(len(pairs), bool)
+    new[1:] = (pairs["a"][1:] != pairs["a"][:-1]) | (pairs["b"][1:] != pairs["b"][:-1])
+    head = np.flatnonzero(new)
+    enough = np.diff(np.append(head, len(pairs))) >= pairs["need"][head]
+    head = head[enough]
+    yield pa.RecordBatch.from_arrays([pa.array(pairs["a"][head]), pa.array(pairs["b"][head])], names=["a", "b"])
 
 
 def join_documents(docs: DataFrame, k: int = WORDS) -> DataFrame:
     """(doc_id, n_shingles, component_id, class_id) of every row."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    found = near_duplicates(docs, k)
-    sized = set_sizes(docs, k)
-    out = sized.join(found, "doc_id", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("class_id", "doc_id").alias("class_id"))
+    classes, labels = near_duplicates(docs, k)
+    out = set_sizes(docs, k).join(classes.withColumnRenamed("doc", "doc_id"), "doc_id", "left")
+    out = out.withColumn("class_id", F.coalesce("class_id", "doc_id")).join(labels, "class_id", "left")
+    return out.select("doc_id", "n_shingles", F.coalesce("component", "class_id").alias("component_id"), "class_id")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
