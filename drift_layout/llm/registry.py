@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import jaccard_join, nearest, packing, personal_data, quality, repeated_spans, suffix_dedup, toxicity, url_filter
+from . import decontaminate, jaccard_join, nearest, packing, personal_data, quality, repeated_spans, suffix_dedup, toxicity, url_filter
 
 QUERIES = {
+    "op1_decontaminate": decontaminate.query,
     "op2_personal_data": personal_data.query,
     "op3_jaccard_join": jaccard_join.query,
     "op4_toxicity": toxicity.query,

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER_VALUES, prefix_hashes, range_hashes, remainder, table, text_blocks, words_of
+from .common import LOWER_VALUES, prefix_hashes, range_hashes, remainder, strip_edges, table, text_blocks, words_of
 from .quality import Adam
 from .samples import labelled_sample
 
@@ -32,10 +32,6 @@ SAMPLE, WINDOW, STRIDE, MODULUS, HELD, THRESHOLD = 1_500, 32, 24, 4, 2, 0.3
 WORD_ROWS, PIECE_ROWS, INPUT, HIDDEN, EPOCHS = 1 << 13, 1 << 13, 10, 6, 6
 TRAIN_WINDOWS = 12_000  # windows of negative documents used an epoch, at most
 
-_PUNCTUATION = np.zeros(256, bool)
-_PUNCTUATION[33:48] = _PUNCTUATION[58:65] = _PUNCTUATION[91:97] = _PUNCTUATION[123:127] = True
-
-
 # --- words to table rows ----------------------------------------------------
 
 class Words:
@@ -43,9 +39,7 @@ class Words:
 
     def __init__(self, data, bounds):
         starts, ends, self.first = words_of(data, bounds)
-        for _ in range(3):  # edge punctuation
-            starts = starts + (_PUNCTUATION[data[starts]] & (ends - starts > 1)) if len(starts) else starts
-            ends = ends - (_PUNCTUATION[data[ends - 1]] & (ends - starts > 1)) if len(starts) else ends
+        starts, ends = strip_edges(data, starts, ends)
         prefix = prefix_hashes(data, LOWER_VALUES)
         distinct, at, self.number = np.unique(range_hashes(prefix, starts, ends), return_index=True, return_inverse=True)
         self.word = (distinct % np.uint64(WORD_ROWS)).astype(np.int64)
