@@ -50,15 +50,15 @@ def _words(texts: list[str]):
 
 def _block_words(data, bounds):
     starts, ends, first = words_of(data, bounds)
-    starts, ends = strip_edges(data, starts, ends)
+    starts, ends = strip_edges(data, starts, ends, rounds=8)
     return word_hashes(data, starts, ends, lower=True), first
 
 
 def split_item(text: str) -> tuple[str, str]:
-    """Question and answer: the last sentence of three words or more is the answer; else both are the text."""
+    """Question and answer: the last sentences of five words or more are the answer; else both are the text."""
     cuts = [m.end() for m in re.finditer(r"[.!?\n]\s+", text)]
     for cut in reversed(cuts):
-        if len(text[cut:].split()) >= 3 and len(text[:cut].split()) >= 3:
+        if len(text[cut:].split()) >= 5 and len(text[:cut].split()) >= 5:
             return text[:cut], text[cut:]
     return text, text
 
@@ -266,5 +266,21 @@ def find_leaks(docs: DataFrame, items: DataFrame, threshold: float = THRESHOLD,
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, RESULT)
 
 
+def without_leaks(docs: DataFrame, items: DataFrame, threshold: float = THRESHOLD, overlap: float = OVERLAP) -> DataFrame:
+    """The rows of ``docs``, all columns, that leak no item."""
+    shared = docs.sparkSession.sparkContext.broadcast(build_index(items))
+
+    def run(batches):
+        index = shared.value
+        for batch in batches:
+            keep = np.ones(batch.num_rows, bool)
+            for first_row, data, bounds in text_blocks(batch.column("text")) if index.n else ():
+                for row, *_ in index.search(*_block_words(data, bounds), threshold, overlap):
+                    keep[first_row + row] = False
+            yield batch.filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
