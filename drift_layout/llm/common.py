@@ -9,6 +9,7 @@ number of rows in an Arrow batch.
 from __future__ import annotations
 
 import atexit
+import gc
 import shutil
 import tempfile
 import uuid
@@ -57,6 +58,12 @@ def unstage(*frames: DataFrame) -> None:
             p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of steps that nothing refers to any more."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -115,6 +122,18 @@ def words_of(data: np.ndarray, bounds: np.ndarray):
     return starts, ends, np.searchsorted(starts, bounds)
 
 
+_PUNCTUATION = np.zeros(256, bool)
+_PUNCTUATION[33:48] = _PUNCTUATION[58:65] = _PUNCTUATION[91:97] = _PUNCTUATION[123:127] = True
+
+
+def strip_edges(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, rounds: int = 3):
+    """Word limits without ASCII punctuation at the edges (``rounds`` bytes a side; one byte always stays)."""
+    for _ in range(rounds if len(starts) else 0):
+        starts = starts + (_PUNCTUATION[data[starts]] & (ends - starts > 1))
+        ends = ends - (_PUNCTUATION[data[ends - 1]] & (ends - starts > 1))
+    return starts, ends
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (xor-shift and multiply)."""
     x = x ^ (x >> _U(30))
@@ -185,6 +204,52 @@ def packed_buckets(keys: np.ndarray, n_buckets: int):
     return order, np.searchsorted(bucket[order], np.arange(n_buckets + 1))
 
 
+def deal_by_doc(docs: np.ndarray, records: np.ndarray, ranges: int = 256):
+    """Records packed by hash range of their document: rows (bucket, docs, counts, records), one a range at most."""
+    if not len(docs):
+        return
+    bucket = (mix(docs.astype(np.int64).view(np.uint64)) & np.uint64(ranges - 1)).astype(np.uint32)
+    order = np.lexsort((docs, bucket))
+    docs, bucket, records = docs[order].astype(np.int64), bucket[order], records[order]
+    new = np.flatnonzero(np.append(True, docs[1:] != docs[:-1]))
+    counts = np.diff(np.append(new, len(docs))).astype(np.int32)
+    some = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
+    cut, run = np.append(some, len(docs)), np.searchsorted(new, np.append(some, len(docs)))
+    n = range(len(some))
+    yield pa.RecordBatch.from_arrays(
+        [pa.array(bucket[some].astype(np.int32)), binary([docs[new[run[i]:run[i + 1]]].tobytes() for i in n]), binary([counts[run[i]:run[i + 1]].tobytes() for i in n]),
+         binary([records[cut[i]:cut[i + 1]].tobytes() for i in n])], names=["bucket", "docs", "counts", "records"])
+
+
+DEALT = "bucket int, docs binary, counts binary, records binary"
+
+
+def gather_by_doc(batches, kind: np.dtype):
+    """What ``deal_by_doc`` packed, of all batches: (documents, bounds, records), ordered by document; None if there is nothing."""
+    held = [[], [], []]
+    for batch in batches:
+        for column, name, dtype in zip(held, ("docs", "counts", "records"), (np.int64, np.int32, kind), strict=True):
+            column += [np.frombuffer(x, dtype) for x in batch.column(name).to_pylist()]
+    if not held[0]:
+        return None
+    docs, counts, records = map(np.concatenate, held)
+    docs = np.repeat(docs, counts)
+    order = np.argsort(docs, kind="stable")
+    docs, records = docs[order], records[order]
+    first = np.flatnonzero(np.append(True, docs[1:] != docs[:-1]))
+    return docs[first], np.append(first, len(docs)), records
+
+
+def lists_of(docs, bounds, records, name: str, rows: int = 20_000):
+    """Record batches (doc_id, name): the records of each document as a list of structs (of numbers, for a plain type)."""
+    for i in range(0, len(docs), rows):
+        cut = bounds[i:i + rows + 1]
+        part = records[cut[0]:cut[-1]]
+        values = pa.StructArray.from_arrays([pa.array(np.ascontiguousarray(part[f])) for f in part.dtype.names], names=part.dtype.names) if part.dtype.names else pa.array(part)
+        lists = pa.ListArray.from_arrays(pa.array((cut - cut[0]).astype(np.int32)), values)
+        yield pa.RecordBatch.from_arrays([pa.array(docs[i:i + rows]), lists], names=["doc_id", name])
+
+
 def binary(values) -> pa.Array:
     return pa.array(values, pa.binary())
 

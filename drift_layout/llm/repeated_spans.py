@@ -9,7 +9,7 @@ starts in a document with a smaller id; everything is judged on the input.
    the source: the smallest document and the first position in it.
 2. Grouped by document, runs of edges with consecutive positions and
    consecutive source positions have no branching node in between and compact
-   into one path, a row (doc, start, n, source, source_start); a path ends
+   into one path, (start, n, source, source_start); a path ends
    where the source branches off or the repeat ends.
 3. A Spark join brings the paths to their documents and, once each, to their
    sources.  Both compute a second, independent hash of the words of the path at
@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, BYTE_VALUES, binary, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage, window_hashes, words_of
+from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, binary, deal_by_doc, gather_by_doc, lists_of, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage, window_hashes, words_of
 
 K, RANGES = 13, 256
 
@@ -81,8 +81,12 @@ def unpack_steps(packed: bytes) -> np.ndarray:
     return np.frombuffer(packed, np.uint16 if packed[0] == 2 else np.uint32, offset=1).astype(np.int64)
 
 
+_EDGE = np.dtype([("place", np.int32), ("source", np.int64), ("source_place", np.int32)])
+_PATH = np.dtype([("start", np.int32), ("n", np.int32), ("source", np.int64), ("source_start", np.int32)])
+
+
 def _repeats(batches):
-    """Occurrences of edges whose source is a smaller document: (doc, source, places), places packed as (place, source place) pairs."""
+    """Occurrences of edges whose source is a smaller document, packed by document."""
     docs, counts, places, keys = [], [], [], []
     for batch in batches:
         for b, d, c, s, g in zip(*[batch.column(x).to_pylist() for x in ("bucket", "docs", "counts", "steps", "kmers")], strict=True):
@@ -115,50 +119,39 @@ def _repeats(batches):
     head = np.flatnonzero(new)[np.cumsum(new) - 1]
     go = docs > docs[head]
     doc, source, place, source_place = docs[go], docs[head][go], places[go], places[head][go]
-    order = np.lexsort((place, source, doc))
-    doc, source = doc[order], source[order]
-    pairs = np.stack([place[order], source_place[order]], axis=1)
-    first = np.ones(len(doc), bool)
-    first[1:] = (doc[1:] != doc[:-1]) | (source[1:] != source[:-1])
-    first = np.flatnonzero(first)
-    ends = np.append(first[1:], len(doc))
-    for i in range(0, len(first), 20_000):
-        a, b = first[i:i + 20_000], ends[i:i + 20_000]
-        yield pa.RecordBatch.from_arrays([pa.array(doc[a]), pa.array(source[a]), pa.array([pairs[x:y].tobytes() for x, y in zip(a, b, strict=True)], pa.binary())], names=["doc", "source", "places"])
+    edges = np.empty(len(doc), _EDGE)
+    edges["place"], edges["source"], edges["source_place"] = place, source, source_place
+    yield from deal_by_doc(doc, edges)
 
 
 # --- step 2: paths -------------------------------------------------------------
 
 def _compact(batches):
     """Paths of each document from its edges: maximal runs with consecutive places in document and source."""
-    for batch in batches:
-        docs, parts = batch.column("doc").to_numpy(), batch.column("parts").to_pylist()
-        out = [[] for _ in range(5)]
-        for doc, rows in zip(docs, parts, strict=True):
-            pairs = [np.frombuffer(r["places"], np.int32).reshape(-1, 2) for r in rows]
-            source = np.repeat([r["source"] for r in rows], [len(p) for p in pairs])
-            place, source_place = np.concatenate(pairs).T
-            order = np.argsort(place, kind="stable")
-            place, source_place, source = place[order], source_place[order], source[order]
-            new = np.ones(len(place), bool)
-            new[1:] = (place[1:] != place[:-1] + 1) | (source_place[1:] != source_place[:-1] + 1) | (source[1:] != source[:-1])
-            head = np.flatnonzero(new)
-            for column, value in zip(out, (np.full(len(head), doc), place[head], np.diff(np.append(head, len(place))), source[head], source_place[head]), strict=True):
-                column.append(value)
-        if docs.size:
-            cols = [np.concatenate(c) for c in out]
-            yield pa.RecordBatch.from_arrays([pa.array(c.astype(t)) for c, t in zip(cols, (np.int64, np.int32, np.int32, np.int64, np.int32), strict=True)], names=["doc", "start", "n", "source", "source_start"])
+    got = gather_by_doc(batches, _EDGE)
+    if got is None:
+        return
+    docs, bounds, edges = got
+    row = np.repeat(np.arange(len(docs)), np.diff(bounds))
+    order = np.lexsort((edges["place"], row))
+    edges = edges[order]
+    place, source, source_place = edges["place"], edges["source"], edges["source_place"]
+    new = np.ones(len(edges), bool)
+    new[1:] = (row[1:] != row[:-1]) | (place[1:] != place[:-1] + 1) | (source_place[1:] != source_place[:-1] + 1) | (source[1:] != source[:-1])
+    head = np.flatnonzero(new)
+    paths = np.empty(len(head), _PATH)
+    paths["start"], paths["n"], paths["source"], paths["source_start"] = place[head], np.diff(np.append(head, len(edges))), source[head], source_place[head]
+    yield from lists_of(docs, np.searchsorted(head, bounds), paths, "own")
 
 
 def repeated_paths(docs: DataFrame, k: int = K, seed: int = 0) -> DataFrame:
-    """(doc, start, n, source, source_start): n edges from word ``start`` repeat those from ``source_start`` of a smaller document."""
+    """(doc_id, own): lists of (start, n, source, source_start): n edges from word ``start`` repeat those from ``source_start`` of a smaller document."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 2 * docs._jdf.rdd().getNumPartitions())
     ranges = max(RANGES, 1 << (parts - 1).bit_length())
     rows = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
     dealt = rows.mapInArrow(lambda b: _deal(b, k, ranges, seed), "bucket int, docs binary, counts binary, steps binary, kmers binary")
-    edges = dealt.repartition(parts, "bucket").mapInArrow(_repeats, "doc long, source long, places binary")
-    by_doc = edges.groupBy("doc").agg(F.collect_list(F.struct("source", "places")).alias("parts"))
-    return by_doc.mapInArrow(_compact, "doc long, start int, n int, source long, source_start int")
+    edges = dealt.repartition(parts, "bucket").mapInArrow(_repeats, DEALT)
+    return edges.repartition(parts, "bucket").mapInArrow(_compact, "doc_id long, own array<struct<start: int, n: int, source: long, source_start: int>>")
 
 
 # --- step 3: removal and verification ------------------------------------------
@@ -256,9 +249,9 @@ def remove_repeats(docs: DataFrame, k: int = K, with_text: bool = False) -> Data
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     for seed in range(8):
         paths = stage(repeated_paths(docs, k, seed), "paths")
-        own = paths.groupBy("doc").agg(F.collect_list(F.struct("start", "n", "source", "source_start")).alias("own"))
-        asked = paths.select("source", F.col("source_start").alias("start"), "n").distinct().groupBy(F.col("source").alias("doc")).agg(F.collect_list(F.struct("start", "n")).alias("asked"))
-        both = stage(own.join(asked, "doc", "full").withColumnRenamed("doc", "doc_id"), "both")
+        each = paths.select(F.explode("own").alias("p")).select(F.col("p.source").alias("doc_id"), F.struct(F.col("p.source_start").alias("start"), "p.n").alias("path"))
+        asked = each.groupBy("doc_id").agg(F.collect_set("path").alias("asked"))
+        both = stage(paths.join(asked, "doc_id", "full"), "both")
         some = screened(docs, both).join(both, "doc_id")
         schema = "doc_id long, n_removed long, kept_sha256 string, source long, source_start int, n int, check long" + (", kept string" if with_text else "")
         done = stage(some.mapInArrow(lambda b, seed=seed: _remove(b, k, seed, with_text), schema), "removed")
