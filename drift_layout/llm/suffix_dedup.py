@@ -40,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, BYTE_VALUES, binary, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage
+from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, binary, deal_by_doc, gather_by_doc, lists_of, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage
 from .repeated_spans import pack_steps, unpack_steps
 
 LENGTH, GRAM, RANGES, SEGMENT, CHUNK = 200, 32, 256, 1 << 22, 16_384
@@ -106,7 +106,7 @@ def _deal_anchors(batches, ranges):
 
 
 def _repeated_anchors(batches):
-    """(doc, places) of the anchors that occur more than once."""
+    """Places of the anchors that occur more than once, packed by document."""
     docs, places, keys = [], [], []
     for batch in batches:
         for d, c, s, g in zip(*[batch.column(x).to_pylist() for x in ("docs", "counts", "steps", "keys")], strict=True):
@@ -125,13 +125,22 @@ def _repeated_anchors(batches):
     several[:-1] |= same
     order = order[several]
     docs, places = docs[order], places[order]
-    order = np.argsort(docs, kind="stable")
-    docs, places = docs[order], places[order]
-    head = np.flatnonzero(np.diff(docs, prepend=docs[:1] - 1)) if len(docs) else np.zeros(0, np.int64)
-    ends = np.append(head[1:], len(docs))
-    for i in range(0, len(head), 50_000):
-        a, b = head[i:i + 50_000], ends[i:i + 50_000]
-        yield pa.RecordBatch.from_arrays([pa.array(docs[a]), pa.array([places[x:y].tobytes() for x, y in zip(a, b, strict=True)], pa.binary())], names=["doc_id", "places"])
+    yield from deal_by_doc(docs, places)
+
+
+def _places(batches):
+    got = gather_by_doc(batches, np.int32)
+    if got is not None:
+        yield from lists_of(*got, "places")
+
+
+_SPANS = np.dtype([("start", np.int32), ("end", np.int32)])
+
+
+def _spans(batches):
+    got = gather_by_doc(batches, _SPANS)
+    if got is not None:
+        yield from lists_of(*got, "spans")
 
 
 # --- contexts ------------------------------------------------------------------
@@ -141,10 +150,10 @@ def _contexts(batches, ranges):
     for batch in batches:
         for first_row, data, bounds in text_blocks(batch.column("text")):
             rows = len(bounds) - 1
-            parts = [np.frombuffer(b"".join(p), np.int32) for p in batch.column("parts").slice(first_row, rows).to_pylist()]
+            places = batch.column("places").slice(first_row, rows)
             ids = batch.column("doc_id").slice(first_row, rows).to_numpy()
-            row = np.repeat(np.arange(rows), [len(p) for p in parts])
-            at = (np.concatenate(parts) if parts else np.zeros(0, np.int64)).astype(np.int64) + bounds[row]
+            row = np.repeat(np.arange(rows), places.value_lengths().to_numpy())
+            at = places.flatten().to_numpy().astype(np.int64) + bounds[row]
             left = np.minimum(at - bounds[row], LEFT)
             right = np.minimum(bounds[row + 1] - at, LENGTH)
             prefix = prefix_hashes(data)
@@ -165,22 +174,22 @@ def _contexts(batches, ranges):
             if some:
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(some, pa.int32()), *[binary([np.ascontiguousarray(c[cut[b]:cut[b + 1]]).tobytes() for b in some]) for c in columns]],
-                    names=["bucket", "keys", "docs", "places", "lefts", "rights", "texts"])
+                    names=_CONTEXTS)
 
 
-def _intervals(ids, start, end):
-    """Result rows: packed by document."""
-    if not len(ids):
-        return
-    order = np.argsort(ids, kind="stable")
-    ids, pairs = ids[order], np.stack([start, end], axis=1)[order].astype(np.int32)
-    head = np.flatnonzero(np.diff(ids, prepend=ids[0] - 1))
-    ends = np.append(head[1:], len(ids))
-    docs = pa.array([ids[a:a + 1].astype(np.int64).tobytes() for a in head], pa.binary())
-    none = pa.array([b""] * len(head), pa.binary())
-    yield pa.RecordBatch.from_arrays(
-        [pa.array(np.full(len(head), -1, np.int32)), none, docs, pa.array([pairs[a:b].tobytes() for a, b in zip(head, ends, strict=True)], pa.binary()), none, none, none],
-        names=["bucket", "keys", "docs", "places", "lefts", "rights", "texts"])
+_CONTEXTS = ["bucket", "keys", "docs", "places", "lefts", "rights", "texts"]
+
+
+def _intervals(ids, start, end, wide: bool = True):
+    """Spans packed by document; ``wide``: as rows of the contexts' shape, with buckets below zero."""
+    spans = np.empty(len(ids), _SPANS)
+    spans["start"], spans["end"] = start, end
+    for batch in deal_by_doc(ids, spans):
+        if wide:
+            none = binary([b""] * batch.num_rows)
+            bucket = pa.array(-1 - batch.column("bucket").to_numpy())
+            batch = pa.RecordBatch.from_arrays([bucket, none, batch.column("docs"), batch.column("counts"), none, none, batch.column("records")], names=_CONTEXTS)
+        yield batch
 
 
 class Suffixes:
@@ -305,13 +314,13 @@ def matched_ranges(group: np.ndarray, text: np.ndarray, left: np.ndarray, right:
 
 
 def _match(batches):
-    """(doc_id, spans): packed byte intervals that repeat."""
+    """Byte intervals that repeat, packed by document."""
     held = [[] for _ in range(6)]
     for batch in batches:
         gone = batch.column("bucket").to_numpy() < 0
         if gone.any():
             part = batch.filter(pa.array(gone))
-            yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(part.column("docs").to_pylist()), np.int64)), part.column("places")], names=["doc_id", "spans"])
+            yield pa.RecordBatch.from_arrays([pa.array(-1 - part.column("bucket").to_numpy()), part.column("docs"), part.column("places"), part.column("texts")], names=["bucket", "docs", "counts", "records"])
         part = batch.filter(pa.array(~gone))
         for column, name, kind in zip(held, ("keys", "docs", "places", "lefts", "rights", "texts"), (np.uint64, np.int64, np.int32, np.uint8, np.uint8, np.uint8), strict=True):
             column.append(np.frombuffer(b"".join(part.column(name).to_pylist()), kind))
@@ -345,8 +354,7 @@ def _match_chunk(keys, docs, places, left, right, text):
     low, high = matched_ranges(group, text[pick], left[pick], right[pick], count[by] > 1)
     low, high = low[rank[number]], high[rank[number]]
     hit = np.flatnonzero(high >= 0)
-    for packed in _intervals(docs[hit], places[hit] - high[hit], places[hit] + LENGTH - low[hit]):
-        yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(b"".join(packed.column("docs").to_pylist()), np.int64)), packed.column("places")], names=["doc_id", "spans"])
+    yield from _intervals(docs[hit], places[hit] - high[hit], places[hit] + LENGTH - low[hit], wide=False)
 
 
 # --- removal ---------------------------------------------------------------------
@@ -354,12 +362,13 @@ def _match_chunk(keys, docs, places, left, right, text):
 def _cut(batches, with_text):
     """Result of each document with repeated strings."""
     for batch in batches:
-        ids, texts, parts = batch.column("doc_id"), batch.column("text"), batch.column("parts").to_pylist()
+        ids, texts, spans = batch.column("doc_id"), batch.column("text"), batch.column("spans")
+        cut = np.concatenate([[0], np.cumsum(spans.value_lengths().to_numpy())])
+        start, end = (spans.flatten().field(f).to_numpy() for f in ("start", "end"))
         removed, runs, sha, kept = [], [], [], []
-        for i, p in enumerate(parts):
+        for i in range(batch.num_rows):
             raw = np.frombuffer((texts[i].as_py() or "").encode(), np.uint8)
-            pairs = np.frombuffer(b"".join(p), np.int32).reshape(-1, 2)
-            mark = np.bincount(pairs[:, 0], minlength=len(raw) + 1) - np.bincount(pairs[:, 1], minlength=len(raw) + 1)
+            mark = np.bincount(start[cut[i]:cut[i + 1]], minlength=len(raw) + 1) - np.bincount(end[cut[i]:cut[i + 1]], minlength=len(raw) + 1)
             gone = np.cumsum(mark)[:-1] > 0
             removed.append(int(gone.sum()))
             runs.append(int((np.diff(gone.astype(np.int8), prepend=0) == 1).sum()))
@@ -382,14 +391,14 @@ def remove_substrings(docs: DataFrame, with_text: bool = False) -> DataFrame:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     rows = docs.where("doc_id is not null")
     dealt = rows.mapInArrow(lambda b: _deal_anchors(b, ranges), "bucket int, docs binary, counts binary, steps binary, keys binary")
-    held = dealt.repartition(parts, "bucket").mapInArrow(_repeated_anchors, "doc_id long, places binary")
-    held = stage(held.groupBy("doc_id").agg(F.collect_list("places").alias("parts")), "anchors")
+    held = dealt.repartition(parts, "bucket").mapInArrow(_repeated_anchors, DEALT)
+    held = stage(held.repartition(parts, "bucket").mapInArrow(_places, "doc_id long, places array<int>"), "anchors")
     some = screened(docs, held).join(held, "doc_id")
     schema = "bucket int, keys binary, docs binary, places binary, lefts binary, rights binary, texts binary"
     contexts = some.mapInArrow(lambda b: _contexts(b, ranges), schema)
     spread = F.when(F.col("bucket") >= 0, F.col("bucket")).otherwise(F.pmod(F.crc32("docs"), F.lit(1 << 30)).cast("int"))
-    found = contexts.repartition(parts, spread).mapInArrow(_match, "doc_id long, spans binary")
-    spans = stage(found.groupBy("doc_id").agg(F.collect_list("spans").alias("parts")), "spans")
+    found = contexts.repartition(parts, spread).mapInArrow(_match, DEALT)
+    spans = stage(found.repartition(parts, "bucket").mapInArrow(_spans, "doc_id long, spans array<struct<start: int, end: int>>"), "spans")
     unstage(held)
     changed = screened(docs, spans).join(spans, "doc_id").mapInArrow(
         lambda b: _cut(b, with_text), "doc_id long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if with_text else ""))
