@@ -8,9 +8,10 @@ index returns the unused neighbours in order of score and they fill the
 window greedily; the last one is cut to fit and its rest seeds the next window.
 Only the last window of a shard can be short.
 
-Tokens: whitespace never joins two tokens of this vocabulary, so each distinct
-space-separated chunk is encoded once per worker and texts are put together
-from the pieces; the result equals encoding the whole text.
+Tokens: the vocabulary never joins bytes across a space, or an ASCII letter
+with punctuation after it, so each distinct piece is encoded once per worker
+and texts are put together from the pieces; the result equals encoding the
+whole text.
 
 Query terms of a seed are its ``QUERY_TERMS`` tokens of highest BM25 weight.
 A shard never grows with the data, only their number does.
@@ -34,7 +35,11 @@ from .common import binary, stage, table, text_blocks, word_hashes, words_of
 
 WINDOW, END_ID, SHARD_TOKENS, QUERY_TERMS, K1, B = 4096, 2, 2_000_000, 16, 1.2, 0.75
 VOCABULARY = 1 << 16
-_CACHE_WORDS = 400_000
+MARK = "<|startoftext|>"
+_CACHE_WORDS = 300_000
+_LETTER, _MARKS = np.zeros(256, bool), np.zeros(256, bool)
+_LETTER[65:91] = _LETTER[97:123] = True
+_MARKS[33:48] = _MARKS[58:65] = _MARKS[91:97] = _MARKS[123:127] = True
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -56,34 +61,72 @@ class Encoder:
 
     def clear(self):
         self.known: dict[int, int] = {}
-        self.ids = np.zeros(1 << 16, np.uint16)
-        self.at = [0]
+        self.ids, self.used = np.zeros(1 << 16, np.uint16), 0
+        self.begin, self.size = np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    @staticmethod
+    def chunks(data: np.ndarray, bounds: np.ndarray):
+        """Pieces that the vocabulary's splitting keeps apart, and their hashes: spaces, and an ASCII letter before ASCII punctuation.
+
+        The vocabulary is lower case, so pieces that differ in A-Z only are one.
+        A chunk with ``<`` could hold a special token: it stays whole and exact.
+        """
+        starts, ends, first = words_of(data, bounds)
+        special = np.concatenate([[0], np.cumsum(data == 0x3C, dtype=np.int32)])
+        special = special[ends] > special[starts]
+        cut = np.flatnonzero(_LETTER[data[:-1]] & _MARKS[data[1:]]) + 1 if len(data) else np.zeros(0, np.int64)
+        if len(starts) and len(cut):
+            at = np.searchsorted(starts, cut, side="right") - 1
+            # a row's last byte and the next row's first are not one chunk
+            cut = cut[(at >= 0) & (cut > starts[at]) & (cut < ends[at]) & ~special[at]]
+        merged = np.sort(np.concatenate([starts, cut]))
+        last = np.sort(np.concatenate([ends, cut]))
+        hashes = word_hashes(data, merged, last, lower=True)
+        if special.any():
+            whole = np.repeat(special, np.diff(np.append(np.searchsorted(merged, starts), len(merged))))
+            hashes[whole] = word_hashes(data, merged[whole], last[whole]) ^ np.uint64(0xD6E8FEB86659FD93)
+        return merged, last, np.searchsorted(merged, bounds), hashes
 
     def learn(self, hashes: list[int], words: list[str]):
-        for i in range(0, len(words), 8192):
-            for h, e in zip(hashes[i:i + 8192], self.tokenizer.encode_batch_fast(words[i:i + 8192], add_special_tokens=False), strict=True):
-                end = self.at[-1] + len(e.ids)
-                if end > len(self.ids):
-                    self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(e.ids)), np.uint16)])
-                self.ids[self.at[-1]:end] = e.ids
-                self.known[h] = len(self.at) - 1
-                self.at.append(end)
+        """Encode new chunks: joined by a special token, which splits them exactly, and cut apart at its id."""
+        mark = self.tokenizer.token_to_id(MARK)
+        apart = [i for i, w in enumerate(words) if mark is None or "<" in w]
+        together = [i for i, w in enumerate(words) if not (mark is None or "<" in w)]
+        if together:
+            parts = [MARK.join(words[j] for j in together[i:i + 200]) for i in range(0, len(together), 200)]
+            got = [e.ids for e in self.tokenizer.encode_batch_fast(parts, add_special_tokens=False)]
+            ids = np.array([x for e in got for x in (*e, mark)], np.int64)[:-1]
+            cuts = np.flatnonzero(ids == mark)
+            sizes = np.diff(np.concatenate([[-1], cuts, [len(ids)]])) - 1
+            self.add([hashes[i] for i in together], ids[ids != mark], sizes)
+        for i in range(0, len(apart), 8192):
+            got = [e.ids for e in self.tokenizer.encode_batch_fast([words[j] for j in apart[i:i + 8192]], add_special_tokens=False)]
+            self.add([hashes[j] for j in apart[i:i + 8192]], np.array([x for e in got for x in e], np.int64), np.array([len(e) for e in got]))
+
+    def add(self, hashes: list[int], ids: np.ndarray, sizes: np.ndarray):
+        base, n = len(self.size), self.used
+        self.known.update(zip(hashes, range(base, base + len(hashes)), strict=True))
+        begin = n + np.cumsum(sizes) - sizes
+        self.begin, self.size = np.concatenate([self.begin, begin]), np.concatenate([self.size, sizes])
+        self.used = n + len(ids)
+        if self.used > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(ids)), np.uint16)])
+        self.ids[n:self.used] = ids
 
     def encode(self, data: np.ndarray, bounds: np.ndarray, end_id: int = END_ID):
         """(ids, bounds of each document), the end token included."""
         if len(self.known) > _CACHE_WORDS:
             self.clear()
         rows = len(bounds) - 1
-        starts, ends, first = words_of(data, bounds)
-        distinct, pick, number = np.unique(word_hashes(data, starts, ends), return_index=True, return_inverse=True)
+        starts, ends, first, hashes = self.chunks(data, bounds)
+        distinct, pick, number = np.unique(hashes, return_index=True, return_inverse=True)
         keys = distinct.tolist()
         new = [i for i, h in enumerate(keys) if h not in self.known]
         if new:
             raw = data.tobytes()
             self.learn([keys[i] for i in new], [raw[starts[p]:ends[p]].decode("utf-8", "replace") for p in pick[new]])
         slot = np.fromiter((self.known[h] for h in keys), np.int64, len(keys))
-        at = np.asarray(self.at)
-        begin, size = at[slot][number], np.diff(at)[slot][number]
+        begin, size = self.begin[slot][number], self.size[slot][number]
         total = np.concatenate([[0], np.cumsum(size)])
         # the end token of row r comes after its words: shift what follows by one a row
         cut = total[first[1:]] + np.arange(1, rows + 1)
@@ -147,8 +190,9 @@ class Index:
         weight = (idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[doc] / max(mean_length, 1e-9)))).astype(np.float32)
         # terms of each document by weight, for queries
         order = np.lexsort((term, -weight, doc))
-        at = np.searchsorted(doc[order], np.arange(len(docs) + 1))
-        self.query_terms = [term[order][at[i]:min(at[i + 1], at[i] + QUERY_TERMS)] for i in range(len(docs))]
+        at = np.searchsorted(doc, np.arange(len(docs) + 1))
+        by_weight = term[order]
+        self.query_terms = [by_weight[at[i]:min(at[i + 1], at[i] + QUERY_TERMS)] for i in range(len(docs))]
         order = np.argsort(term, kind="stable")
         self.doc, self.weight = doc[order], weight[order]
         self.at = np.searchsorted(term[order], np.arange(VOCABULARY + 1))
