@@ -1,2 +1,657 @@
-"""Queries over the given tables and their SQL."""
-QUERIES, SQL = {}, {}
+"""Named queries over the given tables, one for each method, variant, baseline, measure and operator, and their SQL.
+
+Fixed workloads are written out in both the engine and the SQL; the SQL derives
+the answer from the definition, by brute force over the rows.
+"""
+
+from __future__ import annotations
+
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import distance, experiments, shared
+from . import workload as wl
+from .domain import Domain
+from .functions import sql as sql_functions
+from .geometry import meets_columns
+from .literals import FIXED_DOMAIN, FW1, FW2, FW3, FW4, FW5, FW6, FW7, FW9, GRID, PARTS, boxes_tree, fixed_domain, grid_tree, values, workload
+from .operators import audit, copies, cost, descriptor, joins, rows
+from .plans import builder
+from .plans.splits import SplitPolicy, axis_splits, components, grouped_splits
+from .sources import front, store
+from .streaming import log as streams
+
+QUERIES: dict = {}
+SQL: dict[str, str] = {}
+
+
+def named(name: str, sql: str | None = None):
+    def keep(f):
+        QUERIES[name] = f
+        if sql:
+            SQL[name] = sql.strip()
+        return f
+
+    return keep
+
+
+def _table(spark: SparkSession, d: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{d}/{name}.parquet")
+
+
+def _sample(spark, d, dims=PARTS, name="lineitem") -> builder.Sample:
+    return builder.Sample(_table(spark, d, name).select(*dims), dims)
+
+
+# --- floors, gaps, stretching ---------------------------------------------------
+
+_IN = "l_partkey BETWEEN lo1 AND hi1 AND l_extendedprice BETWEEN lo2 AND hi2"
+
+
+@named("floor_uniform", f"""
+WITH {values(FW1 + FW2 + FW3)} SELECT query_id, CAST(count(l_partkey) AS BIGINT) AS rows FROM q LEFT JOIN lineitem ON {_IN} GROUP BY query_id""")
+def floor_uniform(spark, d):
+    return cost.result_floor(_table(spark, d, "lineitem"), workload(FW1 + FW2 + FW3))
+
+
+@named("floor_cells", SQL["floor_uniform"])
+def floor_cells(spark, d):
+    return cost.result_floor(_table(spark, d, "lineitem"), workload(FW1 + FW2 + FW3), cells=32)
+
+
+@named("floor_skewed", f"""
+WITH {values(FW5)} SELECT query_id, CAST(count(ts) AS BIGINT) AS rows FROM q LEFT JOIN events
+ON CAST(epoch_us(ts) AS DOUBLE) BETWEEN lo1 AND hi1 AND value BETWEEN lo2 AND hi2 GROUP BY query_id""")
+def floor_skewed(spark, d):
+    return cost.result_floor(_table(spark, d, "events"), workload(FW5, ["ts", "value"]))
+
+
+@named("floor_block", f"""
+WITH {values(FW4)} SELECT query_id, CAST(greatest(count(l_quantity), 500) AS BIGINT) AS rows FROM q LEFT JOIN lineitem
+ON l_quantity BETWEEN lo1 AND hi1 AND l_discount BETWEEN lo2 AND hi2 GROUP BY query_id""")
+def floor_block(spark, d):
+    return cost.result_floor(_table(spark, d, "lineitem"), workload(FW4, ["l_quantity", "l_discount"]), block=500)
+
+
+@named("full_scan", f"WITH {values(FW1)} SELECT query_id, (SELECT CAST(count(*) AS BIGINT) FROM lineitem) AS rows FROM q")
+def full_scan(spark, d):
+    return cost.full_scan(_table(spark, d, "lineitem"), workload(FW1))
+
+
+@named("query_gap_matrix", f"""
+WITH {values(FW2, 'a')}, {values(FW9, 'b')} SELECT a.query_id AS i, b.query_id AS j,
+greatest(abs(a.lo1 - b.lo1), abs(a.hi1 - b.hi1), abs(a.lo2 - b.lo2), abs(a.hi2 - b.hi2)) AS gap FROM a, b""")
+def query_gap_matrix(spark, d):
+    return distance.gaps(workload(FW2).to_df(spark), workload(FW9).to_df(spark))
+
+
+def _line(boxes) -> wl.Workload:
+    return wl.Workload(["x"], np.array(boxes, float)[:, :1], np.array(boxes, float)[:, 1:])
+
+
+_UNIT = Domain(["x"], np.array([0.0]), np.array([1.0]))
+_HUNDRED = Domain(["x"], np.array([0.0]), np.array([100.0]))
+_FW6 = ", ".join(f"('{h}', {i}, {float(lo)!r}, {float(hi)!r})" for h, part in zip("pf", FW6, strict=True) for i, (lo, hi) in enumerate(part))
+
+
+@named("bottleneck_delta", f"""
+WITH w(h, i, lo, hi) AS (VALUES {_FW6}),
+g AS (SELECT p.i AS i, f.i AS j, greatest(abs(p.lo - f.lo), abs(p.hi - f.hi)) / 100.0 AS gap FROM w p, w f WHERE p.h = 'p' AND f.h = 'f')
+SELECT CAST(min(greatest(a.gap, b.gap, c.gap, e.gap)) AS DOUBLE) AS delta FROM g a, g b, g c, g e
+WHERE a.i = 0 AND b.i = 1 AND c.i = 2 AND e.i = 3 AND a.j <> b.j AND a.j <> c.j AND a.j <> e.j AND b.j <> c.j AND b.j <> e.j AND c.j <> e.j""")
+def bottleneck_delta(spark, d):
+    past = wl.as_log(_line(FW6[0] + FW6[1]))
+    return spark.createDataFrame([(distance.estimate_delta(past.to_df(spark), _HUNDRED),)], "delta double")
+
+
+def _fixed_gaps(a: str, b: str) -> str:
+    (x0, x1), (y0, y1) = FIXED_DOMAIN
+    return f"greatest(abs({a}.lo1 - {b}.lo1) / {x1 - x0!r}, abs({a}.hi1 - {b}.hi1) / {x1 - x0!r}, abs({a}.lo2 - {b}.lo2) / {y1 - y0!r}, abs({a}.hi2 - {b}.hi2) / {y1 - y0!r})"
+
+
+_MULTI = f"""
+WITH {values(FW7[0], 'p')}, {values(FW7[1], 'f')},
+g AS (SELECT p.query_id AS i, f.query_id AS j, {_fixed_gaps('p', 'f')} AS gap FROM p, f),
+m AS (SELECT min(greatest(a.gap, b.gap, c.gap, e.gap)) AS delta FROM g a, g b, g c, g e WHERE a.j = 0 AND b.j = 1 AND c.j = 2 AND e.j = 3 AND a.i + b.i + c.i + e.i = 2)"""
+
+
+@named("bottleneck_multi", _MULTI + "SELECT round(delta, 9) AS delta FROM m")
+def bottleneck_multi(spark, d):
+    value = distance.bottleneck(workload(FW7[0]), workload(FW7[1]), fixed_domain())
+    return spark.createDataFrame([(value,)], "delta double").select(F.round("delta", 9).alias("delta"))
+
+
+@named("similar_flag", _MULTI + """, t(threshold) AS (VALUES (CAST(0.005 AS DOUBLE)), (0.01), (0.02), (0.05), (0.1)) SELECT threshold, delta <= threshold AS similar FROM m, t""")
+def similar_flag(spark, d):
+    past, future = workload(FW7[0]), workload(FW7[1])
+    return spark.createDataFrame([(t, distance.similar(past, future, t, fixed_domain())) for t in (0.005, 0.01, 0.02, 0.05, 0.1)], "threshold double, similar boolean")
+
+
+_DOMAIN = "d AS (SELECT CAST(min(l_partkey) AS DOUBLE) AS a1, CAST(max(l_partkey) AS DOUBLE) AS b1, min(l_extendedprice) AS a2, max(l_extendedprice) AS b2 FROM lineitem)"
+
+
+def _stretched(by: float) -> str:
+    side = lambda k: f"greatest(lo{k} - {by!r} * (b{k} - a{k}), a{k}) AS lo{k}, least(hi{k} + {by!r} * (b{k} - a{k}), b{k}) AS hi{k}"
+    return f"s AS (SELECT query_id, {side(1)}, {side(2)} FROM q, d)"
+
+
+@named("stretch_clip", f"""
+WITH {values(FW1)}, {_DOMAIN}, {_stretched(0.1)}
+SELECT query_id, round(lo1, 6) AS lo1, round(hi1, 6) AS hi1, round(lo2, 6) AS lo2, round(hi2, 6) AS hi2 FROM s""")
+def stretch_clip(spark, d):
+    w = wl.stretch(workload(FW1), 0.1, Domain.fit(_table(spark, d, "lineitem"), PARTS))
+    side = lambda c, k: F.round(F.get(c, F.lit(k)), 6).alias(f"{c}{k + 1}")
+    return w.to_df(spark).select("query_id", side("lo", 0), side("hi", 0), side("lo", 1), side("hi", 1))
+
+
+# --- costs over fixed layouts -----------------------------------------------------
+
+_CELL = " + ".join([f"4 * CAST(l_partkey >= {c!r} AS INT)" for c in GRID[0]] + [f"CAST(l_extendedprice >= {c!r} AS INT)" for c in GRID[1]])
+_EDGE = [[-1e300, *g, 1e300] for g in GRID]
+_CELLS = "c(cell, x0, x1, y0, y1) AS (VALUES " + ", ".join(
+    f"({4 * i + j}, {_EDGE[0][i]!r}, {_EDGE[0][i + 1]!r}, {_EDGE[1][j]!r}, {_EDGE[1][j + 1]!r})" for i in range(4) for j in range(4)) + ")"
+_SIZES = f"n AS (SELECT {_CELL} AS cell, count(*) AS rows FROM lineitem GROUP BY 1)"
+_MEETS = "{q}.hi1 >= x0 AND {q}.lo1 < x1 AND {q}.hi2 >= y0 AND {q}.lo2 < y1"
+
+
+def _grid_costs(q: str = "q") -> str:
+    return f"k AS (SELECT query_id, sum(rows) AS cost_rows, count(*) AS parts FROM {q}, c JOIN n USING (cell) WHERE {_MEETS.format(q=q)} GROUP BY query_id)"
+
+
+def _grid(spark, d):
+    df = _table(spark, d, "lineitem")
+    return grid_tree(df, Domain.fit(df, PARTS))
+
+
+@named("cost_fixed_layout", f"WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()} SELECT query_id, CAST(cost_rows AS BIGINT) AS cost_rows, CAST(parts AS INT) AS parts_touched FROM k")
+def cost_fixed_layout(spark, d):
+    return cost.manifest_costs(store.manifest(spark, _grid(spark, d)), workload(FW9))
+
+
+@named("mean_cost_fixed_layout", f"WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()} SELECT round(avg(cost_rows), 6) AS mean_cost, CAST(sum(cost_rows) AS BIGINT) AS workload_cost FROM k")
+def mean_cost_fixed_layout(spark, d):
+    layout = _grid(spark, d)
+    return spark.createDataFrame([(round(cost.mean_cost(layout, workload(FW9)), 6), int(cost.workload_cost(layout, workload(FW9))))], "mean_cost double, workload_cost bigint")
+
+
+@named("scan_ratio_fixed_layout", f"WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()} SELECT round(avg(cost_rows) / (SELECT count(*) FROM lineitem), 9) AS scan_ratio FROM k")
+def scan_ratio_fixed_layout(spark, d):
+    return spark.createDataFrame([(round(cost.scan_ratio(_grid(spark, d), workload(FW9)), 9),)], "scan_ratio double")
+
+
+@named("worst_case_cost", f"WITH {values(FW9)}, {_DOMAIN}, {_stretched(0.01)}, {_CELLS}, {_SIZES}, {_grid_costs('s')} SELECT round(avg(cost_rows), 6) AS worst_case FROM k")
+def worst_case_cost(spark, d):
+    return spark.createDataFrame([(round(cost.worst_case(_grid(spark, d), workload(FW9), 0.01), 6),)], "worst_case double")
+
+
+@named("touched_fixed_layout", f"WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()} SELECT CAST(sum(parts) AS BIGINT) AS touched, round(avg(CAST(parts = 1 AS DOUBLE)), 6) AS single_share FROM k")
+def touched_fixed_layout(spark, d):
+    layout = _grid(spark, d)
+    return spark.createDataFrame([(int(cost.touched(layout, workload(FW9)).sum()), round(cost.single_share(layout, workload(FW9)), 6))], "touched bigint, single_share double")
+
+
+@named("wasted_rows", f"""
+WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()},
+f AS (SELECT query_id, count(l_partkey) AS rows FROM q LEFT JOIN lineitem ON {_IN} GROUP BY query_id)
+SELECT query_id, CAST(cost_rows - rows AS BIGINT) AS wasted_rows FROM k JOIN f USING (query_id)""")
+def wasted_rows(spark, d):
+    df = _table(spark, d, "lineitem")
+    return cost.wasted(cost.manifest_costs(store.manifest(spark, _grid(spark, d)), workload(FW9)), cost.result_floor(df, workload(FW9)))
+
+
+@named("generalisation_gap", f"""
+WITH {values(FW9)}, {_DOMAIN}, {_stretched(0.05)}, {_CELLS}, {_SIZES},
+{_grid_costs()}, k2 AS (SELECT query_id, sum(rows) AS cost_rows FROM s, c JOIN n USING (cell) WHERE {_MEETS.format(q='s')} GROUP BY query_id)
+SELECT round((SELECT avg(cost_rows) FROM k2) / (SELECT avg(cost_rows) FROM k), 9) AS gap""")
+def generalisation_gap(spark, d):
+    layout = _grid(spark, d)
+    return spark.createDataFrame([(round(cost.generalisation(layout, workload(FW9), wl.stretch(workload(FW9), 0.05, layout.domain)), 9),)], "gap double")
+
+
+@named("remainder_costs", f"""
+WITH {values(FW9)}, {values(FW1, 'b')},
+n AS (SELECT b.query_id AS box, count(l_partkey) AS rows FROM b LEFT JOIN lineitem ON {_IN} GROUP BY 1),
+r AS (SELECT (SELECT count(*) FROM lineitem) - (SELECT sum(rows) FROM n) AS rest),
+m AS (SELECT q.query_id, sum(n.rows) AS rows FROM q, b JOIN n ON n.box = b.query_id WHERE q.lo1 <= b.hi1 AND b.lo1 <= q.hi1 AND q.lo2 <= b.hi2 AND b.lo2 <= q.hi2 GROUP BY 1),
+i AS (SELECT q.query_id, bool_or(q.lo1 >= b.lo1 AND q.hi1 <= b.hi1 AND q.lo2 >= b.lo2 AND q.hi2 <= b.hi2) AS one FROM q, b GROUP BY 1)
+SELECT q.query_id, CAST(coalesce(m.rows, 0) + CASE WHEN i.one THEN 0 ELSE rest END AS BIGINT) AS cost_rows FROM q JOIN i USING (query_id) LEFT JOIN m USING (query_id), r""")
+def remainder_costs(spark, d):
+    df = _table(spark, d, "lineitem")
+    layout = boxes_tree(df, Domain.fit(df, PARTS), FW1)
+    return cost.manifest_costs(store.manifest(spark, layout), workload(FW9)).select("query_id", "cost_rows")
+
+
+# --- splits -------------------------------------------------------------------------
+
+_B_MIN = "(SELECT count(*) // 600 FROM lineitem)"
+
+
+def _axis_sql(boxes, median: bool = True, edges: bool = True) -> str:
+    parts = []
+    for k, col in ((1, "l_partkey"), (2, "l_extendedprice")):
+        if edges:
+            parts += [f"SELECT {k - 1} AS dim, lo{k} AS v, false AS up FROM q", f"SELECT {k - 1}, hi{k}, true FROM q"]
+        if median:
+            parts.append(f"SELECT {k - 1} AS dim, CAST(quantile_disc(CAST({col} AS DOUBLE), 0.5) AS DOUBLE) AS v, false AS up FROM lineitem")
+    return f"""
+WITH {values(boxes)}, cand AS (SELECT DISTINCT * FROM ({' UNION ALL '.join(parts)})),
+x AS (SELECT 0 AS dim, CAST(l_partkey AS DOUBLE) AS v FROM lineitem UNION ALL SELECT 1, l_extendedprice FROM lineitem),
+e AS (SELECT query_id, 0 AS dim, lo1 AS lo, hi1 AS hi FROM q UNION ALL SELECT query_id, 1, lo2, hi2 FROM q),
+l AS (SELECT c.dim, c.v, c.up, count(*) FILTER (x.v < c.v OR (c.up AND x.v = c.v)) AS n_left, count(*) FILTER (NOT (x.v < c.v OR (c.up AND x.v = c.v))) AS n_right FROM cand c JOIN x ON x.dim = c.dim GROUP BY ALL),
+w AS (SELECT c.dim, c.v, c.up, count(*) FILTER (e.lo < c.v OR (c.up AND e.lo = c.v)) AS q_left, count(*) FILTER (e.hi > c.v OR (NOT c.up AND e.hi = c.v)) AS q_right FROM cand c JOIN e ON e.dim = c.dim GROUP BY ALL),
+o AS (SELECT *, n_left * q_left + n_right * q_right AS cost FROM l JOIN w USING (dim, v, up) WHERE n_left >= {_B_MIN} AND n_right >= {_B_MIN})
+SELECT CAST(dim AS INT) AS dim, round(v, 6) AS cut, CAST(n_left AS BIGINT) AS left_rows, CAST(n_right AS BIGINT) AS right_rows, CAST(cost AS DOUBLE) AS cost FROM o ORDER BY o.cost, o.dim, o.v, o.up LIMIT 1"""
+
+
+def _axis(spark, d, boxes, candidates):
+    sample = _sample(spark, d)
+    tree, stats = sample.start()
+    best = axis_splits(tree, stats, {0: workload(boxes).half_open}, SplitPolicy(sample.total // 600, candidates=candidates))[0][0]
+    return spark.createDataFrame([(best.dim, round(best.cut, 6), best.sizes[0], best.sizes[1], best.cost)], "dim int, cut double, left_rows bigint, right_rows bigint, cost double")
+
+
+for _name, _boxes, _kinds in (("axis_root_cut", FW1, ("median", "edges")), ("axis_root_cut_overlap", FW3, ("median", "edges")), ("axis_median_only", FW1, ("median",)), ("axis_edges_only", FW2, ("edges",))):
+    named(_name, _axis_sql(_boxes, "median" in _kinds, "edges" in _kinds))(lambda spark, d, b=_boxes, k=_kinds: _axis(spark, d, b, k))
+
+_REACH = f"""
+WITH RECURSIVE {values(FW2)},
+t AS (SELECT a.query_id AS i, b.query_id AS j FROM q a, q b WHERE a.lo1 <= b.hi1 AND b.lo1 <= a.hi1 AND a.lo2 <= b.hi2 AND b.lo2 <= a.hi2),
+r AS (SELECT i, j FROM t UNION SELECT r.i, t.j FROM r JOIN t ON r.j = t.i),
+g AS (SELECT i AS query_id, min(j) AS label FROM r GROUP BY i)"""
+
+
+@named("group_components", _REACH + "SELECT query_id, CAST(label AS BIGINT) AS label FROM g")
+def group_components(spark, d):
+    label = components(*workload(FW2).half_open)
+    return spark.createDataFrame([(i, int(g)) for i, g in enumerate(label)], "query_id bigint, label bigint")
+
+
+_GROUPS = _REACH + ", b AS (SELECT label, min(lo1) AS lo1, max(hi1) AS hi1, min(lo2) AS lo2, max(hi2) AS hi2, count(*) AS queries FROM g JOIN q USING (query_id) GROUP BY label)"
+
+
+@named("group_boxes", _GROUPS + "SELECT CAST(label AS BIGINT) AS label, lo1, hi1, lo2, hi2 FROM b")
+def group_boxes(spark, d):
+    w = workload(FW2)
+    label = components(*w.half_open)
+    rows_ = [(int(g), *[float(f(side[label == g, k])) for k in range(2) for f, side in ((np.min, w.lo), (np.max, w.hi))]) for g in np.unique(label)]
+    return spark.createDataFrame(rows_, "label bigint, lo1 double, hi1 double, lo2 double, hi2 double")
+
+
+@named("grouped_root_split", _GROUPS + f""", n AS (SELECT label, count(*) AS rows FROM b JOIN lineitem ON {_IN} GROUP BY label),
+c AS (SELECT CAST(sum(rows * queries) AS DOUBLE) AS cost, sum(rows) AS held FROM n JOIN b USING (label))
+SELECT 'group' AS kind, CAST(label AS BIGINT) AS part, CAST(rows AS BIGINT) AS rows, cost FROM n, c
+UNION ALL SELECT 'remainder', -1, CAST((SELECT count(*) FROM lineitem) - held AS BIGINT), cost FROM c""")
+def grouped_root_split(spark, d):
+    sample = _sample(spark, d)
+    tree, stats = sample.start()
+    w = workload(FW2)
+    split = grouped_splits(tree, stats, {0: w.half_open}, SplitPolicy(sample.total // 600))[0]
+    labels = np.unique(components(*w.half_open))
+    rows_ = [("group", int(g), n, split.cost) for g, n in zip(labels, split.sizes[:-1], strict=True)] + [("remainder", -1, split.sizes[-1], split.cost)]
+    return spark.createDataFrame(rows_, "kind string, part bigint, rows bigint, cost double")
+
+
+@named("grouped_split_fails", f"WITH {values(FW3)} SELECT min(lo1) <= (SELECT min(l_partkey) FROM lineitem) AND max(hi1) >= (SELECT max(l_partkey) FROM lineitem) AND min(lo2) <= (SELECT min(l_extendedprice) FROM lineitem) AND max(hi2) >= (SELECT max(l_extendedprice) FROM lineitem) AS fails FROM q")
+def grouped_split_fails(spark, d):
+    sample = _sample(spark, d)
+    tree, stats = sample.start()
+    split = grouped_splits(tree, stats, {0: workload(FW3).half_open}, SplitPolicy(sample.total // 600))[0]
+    return spark.createDataFrame([(split is None,)], "fails boolean")
+
+
+_EXPAND_K = 2000
+
+
+@named("expand_factor", f"""
+WITH {values(FW1)}, x AS (SELECT query_id, greatest(abs(l_partkey - (lo1 + hi1) / 2) / ((hi1 - lo1) / 2), abs(l_extendedprice - (lo2 + hi2) / 2) / ((hi2 - lo2) / 2)) AS f FROM q, lineitem),
+r AS (SELECT query_id, f, row_number() OVER (PARTITION BY query_id ORDER BY f) AS k FROM x), m AS (SELECT query_id, f AS factor FROM r WHERE k = {_EXPAND_K})
+SELECT m.query_id, round(m.factor, 9) AS factor, CAST(count(*) AS BIGINT) AS rows FROM m JOIN x ON x.query_id = m.query_id AND x.f <= m.factor GROUP BY 1, 2""")
+def expand_factor(spark, d):
+    return _expand(spark, _sample(spark, d))
+
+
+@named("expand_factor_cluster", SQL["expand_factor"])
+def expand_factor_cluster(spark, d):
+    """The same by narrowing histograms on the executors."""
+    return _expand(spark, builder.Sample(_table(spark, d, "lineitem").select(*PARTS), PARTS, back_end="spark"))
+
+
+def _expand(spark, sample):
+    tree, stats = sample.start()
+    w = workload(FW1)
+    c, r = (w.lo + w.hi) / 2, (w.hi - w.lo) / 2
+    got = stats.reach({0: (c, r)}, _EXPAND_K)[0]
+    lo, hi = np.array([a for _, a, _ in got]), np.nextafter(np.array([b for *_, b in got]), np.inf)
+    f = np.array([g[0] for g in got])
+    lo, hi = np.minimum(lo, c - f[:, None] * r), np.maximum(hi, c + f[:, None] * r)
+    count = stats.box_counts({0: (lo, hi)})[0]
+    return spark.createDataFrame([(i, round(float(f[i]), 9), int(count[i])) for i in range(len(f))], "query_id bigint, factor double, rows bigint")
+
+
+_SIZES_TABLE = (50, 150, 200, 399, 400, 1000, 4000)
+
+
+@named("policy_table", "SELECT CAST(s AS BIGINT) AS size, CAST(a AS DOUBLE) AS alpha, CASE WHEN s >= 200 AND s >= a * 100 THEN 'axis,grouped' WHEN s >= 200 THEN 'axis' ELSE '' END AS at_least, "
+       "CASE WHEN s >= 200 AND s <= a * 100 THEN 'axis,grouped' WHEN s >= 200 THEN 'axis' ELSE '' END AS at_most "
+       f"FROM (SELECT unnest([{', '.join(map(str, _SIZES_TABLE))}]) AS s), (SELECT unnest([2, 4, 8]) AS a)")
+def policy_table(spark, d):
+    rows_ = [(s, float(a), *[",".join(SplitPolicy(100, a, when).applicable(s)) for when in ("at_least", "at_most")]) for s in _SIZES_TABLE for a in (2, 4, 8)]
+    return spark.createDataFrame(rows_, "size bigint, alpha double, at_least string, at_most string")
+
+
+def _kd_sql(levels: int) -> str:
+    steps, prev = [], "k0 AS (SELECT CAST(0 AS BIGINT) AS node, CAST(l_partkey AS DOUBLE) AS d0, l_extendedprice AS d1 FROM lineitem)"
+    steps.append(prev)
+    for i in range(levels):
+        c = f"d{i % 2}"
+        steps.append(f"m{i} AS (SELECT node, quantile_disc({c}, 0.5) AS m, count(*) AS n FROM k{i} GROUP BY node)")
+        steps.append(f"s{i} AS (SELECT k.node, m, abs(any_value(n) - 2 * count(*) FILTER ({c} < m)) <= abs(any_value(n) - 2 * count(*) FILTER ({c} <= m)) AS strict FROM k{i} k JOIN m{i} USING (node) GROUP BY k.node, m)")
+        steps.append(f"k{i + 1} AS (SELECT 2 * k.node + CASE WHEN {c} < m OR ({c} = m AND NOT strict) THEN 0 ELSE 1 END AS node, d0, d1 FROM k{i} k JOIN s{i} USING (node))")
+    return f"WITH {', '.join(steps)}, c AS (SELECT node, count(*) AS rows FROM k{levels} GROUP BY node) SELECT CAST(row_number() OVER (ORDER BY node) - 1 AS INT) AS part_id, CAST(rows AS BIGINT) AS rows FROM c"
+
+
+@named("kd_levels", _kd_sql(4))
+def kd_levels(spark, d):
+    sample = _sample(spark, d)
+    layout = builder.kd_median(sample, 1, levels=4)
+    return spark.createDataFrame([(i, int(n)) for i, n in enumerate(layout.rows)], "part_id int, rows bigint")
+
+
+# --- whole layouts ------------------------------------------------------------------
+
+def _past(sample, seed: int = 42):
+    return wl.as_log(wl.uniform(sample.domain, 50, 0.1, seed))
+
+
+def _layout(spark, d, method: str, dims=PARTS, **options):
+    sample = _sample(spark, d, dims)
+    return builder.build(method, sample, _past(sample), max(1, sample.total // 600), **options)
+
+
+def _coverage(spark, d, method):
+    df = _table(spark, d, "lineitem")
+    got = audit.coverage(df, _layout(spark, d, method))
+    return got.select(F.col("total_rows").cast("long").alias("total_rows"), F.col("rows_outside").cast("long").alias("rows_outside"), F.col("rows_elsewhere").cast("long").alias("rows_elsewhere"))
+
+
+for _m in ("kd_median", "query_edge", "drift", "drift_est", "drift_refined", "str_pack"):
+    named(f"layout_sizes_{_m}")(lambda spark, d, m=_m: audit.sizes(_table(spark, d, "lineitem"), _layout(spark, d, m)))
+    named(f"layout_coverage_{_m}", "SELECT count(*) AS total_rows, CAST(0 AS BIGINT) AS rows_outside, CAST(0 AS BIGINT) AS rows_elsewhere FROM lineitem")(lambda spark, d, m=_m: _coverage(spark, d, m))
+
+
+@named("layout_cluster_equals_local", "SELECT true AS same_sizes")
+def layout_cluster_equals_local(spark, d):
+    """The drift tree grown from executor statistics against the one from a local matrix."""
+    df = _table(spark, d, "lineitem").select(*PARTS)
+    found = []
+    for kind in ("local", "spark"):
+        sample = builder.Sample(df, PARTS, back_end=kind)
+        found.append(builder.drift(sample, _past(sample), 0.01, max(1, sample.total // 20)).rows.tolist())
+    return spark.createDataFrame([(found[0] == found[1],)], "same_sizes boolean")
+
+
+@named("rows_case_equals_arrow", "SELECT count(*) AS rows, CAST(0 AS BIGINT) AS different FROM lineitem")
+def rows_case_equals_arrow(spark, d):
+    layout = _layout(spark, d, "drift")
+    both = rows.assign(rows.assign(_table(spark, d, "lineitem"), layout, "case", "p1"), layout, "arrow", "p2")
+    return both.agg(F.count("*").alias("rows"), F.count_if(F.col("p1") != F.col("p2")).alias("different"))
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    """Mean cost of each method for a drifted workload, default setting."""
+    data = experiments.Data(spark, d, "lineitem")
+    got = experiments.measure(data, experiments.Setting(), experiments._MAIN, 42)
+    return spark.createDataFrame([(r["method"], round(r["mean_cost"], 6), round(r["scan_ratio"], 9)) for r in got if r["method"] != "block_floor"], "method string, mean_cost double, scan_ratio double")
+
+
+QUERIES["flagship_costs"] = flagship
+
+
+# --- plugins --------------------------------------------------------------------------
+
+_TILES = f"""
+r AS (SELECT {_CELL} AS part_id, CAST(l_partkey AS DOUBLE) AS x, l_extendedprice AS y FROM lineitem),
+t1 AS (SELECT *, ntile(2) OVER (PARTITION BY part_id ORDER BY x, y) AS a FROM r),
+t2 AS (SELECT *, ntile(2) OVER (PARTITION BY part_id, a ORDER BY y, x) AS b FROM t1),
+f AS (SELECT part_id, a, b, min(x) AS lo1, max(x) AS hi1, min(y) AS lo2, max(y) AS hi2 FROM t2 GROUP BY part_id, a, b)"""
+
+
+def _fine_frame(spark, d):
+    df = _table(spark, d, "lineitem")
+    layout = _grid(spark, d)
+    return layout, descriptor.fine(rows.assign(df, layout), PARTS, 4)
+
+
+@named("fine_boxes_str", f"WITH {_TILES} SELECT CAST(part_id AS INT) AS part_id, lo1, hi1, lo2, hi2 FROM f")
+def fine_boxes_str(spark, d):
+    _, boxes = _fine_frame(spark, d)
+    b = boxes.select("part_id", F.explode("fine").alias("b"))
+    side = lambda s, k: F.get(F.col(f"b.{s}"), F.lit(k)).alias(f"{s}{k + 1}")
+    return b.select("part_id", side("lo", 0), side("hi", 0), side("lo", 1), side("hi", 1))
+
+
+@named("fine_skip", f"""
+WITH {values(FW9)}, {_TILES}, h AS (SELECT DISTINCT q.query_id, part_id FROM q JOIN f ON q.lo1 <= f.hi1 AND f.lo1 <= q.hi1 AND q.lo2 <= f.hi2 AND f.lo2 <= q.hi2)
+SELECT q.query_id, CAST(count(part_id) AS INT) AS parts_touched FROM q LEFT JOIN h USING (query_id) GROUP BY q.query_id""")
+def fine_skip(spark, d):
+    layout, boxes = _fine_frame(spark, d)
+    n = cost.touched(descriptor.attach(layout, boxes), workload(FW9))
+    return spark.createDataFrame([(i, int(k)) for i, k in enumerate(n)], "query_id bigint, parts_touched int")
+
+
+@named("fine_boxes_greedy")
+def fine_boxes_greedy(spark, d):
+    df = _table(spark, d, "lineitem")
+    return descriptor.fine(rows.assign(df, _grid(spark, d)), PARTS, 3, "greedy")
+
+
+_GAINS = f"""
+{values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()},
+z AS (SELECT query_id, count(l_partkey) AS rows FROM q LEFT JOIN lineitem ON {_IN} GROUP BY query_id),
+p AS (SELECT a.query_id AS outer_id, b.query_id AS inner_id FROM q a, q b WHERE a.lo1 <= b.lo1 AND a.hi1 >= b.hi1 AND a.lo2 <= b.lo2 AND a.hi2 >= b.hi2)"""
+
+
+def _round_sql(i: int, before: str) -> str:
+    """Picks of round i (clamped at nothing; literal gains), from the costs ``before``; budget a fifth of the rows."""
+    taken = " ".join(f"AND outer_id NOT IN (SELECT outer_id FROM b{j})" for j in range(i))
+    used = " + ".join(["0", *[f"(SELECT rows FROM b{j})" for j in range(i)]])
+    return f"""g{i} AS (SELECT p.outer_id, any_value(z.rows) AS rows, sum({before}.cost_rows - z.rows) / any_value(z.rows) AS gain FROM p JOIN {before} ON {before}.query_id = p.inner_id JOIN z ON z.query_id = p.outer_id GROUP BY p.outer_id),
+b{i} AS (SELECT * FROM g{i} WHERE gain > 0 AND rows <= (SELECT count(*) FROM lineitem) * 0.2 - ({used}) {taken} ORDER BY gain DESC, outer_id LIMIT 1),
+k{i} AS (SELECT c.query_id, least(c.cost_rows, coalesce((SELECT b.rows FROM b{i} b JOIN p ON p.outer_id = b.outer_id WHERE p.inner_id = c.query_id), c.cost_rows)) AS cost_rows FROM {before} c)"""
+
+
+@named("copy_gain", f"WITH {_GAINS} SELECT p.outer_id AS copy_id, CAST(any_value(z.rows) AS BIGINT) AS rows, round(sum(k.cost_rows - z.rows) / any_value(z.rows), 6) AS gain FROM p JOIN k ON k.query_id = p.inner_id JOIN z ON z.query_id = p.outer_id GROUP BY p.outer_id")
+def copy_gain(spark, d):
+    current, sizes, contains = _copy_inputs(spark, d)
+    gain = copies.gains(current, sizes, contains)
+    return spark.createDataFrame([(i, int(sizes[i]), round(float(g), 6)) for i, g in enumerate(gain)], "copy_id bigint, rows bigint, gain double")
+
+
+def _copy_inputs(spark, d):
+    w = workload(FW9)
+    sizes = np.array([r["rows"] for r in cost.result_floor(_table(spark, d, "lineitem"), w).orderBy("query_id").collect()])
+    return cost.query_costs(_grid(spark, d), w), sizes, copies.containment(w)
+
+
+@named("copy_greedy3", f"WITH {_GAINS}, {_round_sql(0, 'k')}, {_round_sql(1, 'k0')}, {_round_sql(2, 'k1')} SELECT * FROM (SELECT 0 AS round, outer_id AS copy_id FROM b0 UNION ALL SELECT 1, outer_id FROM b1 UNION ALL SELECT 2, outer_id FROM b2)")
+def copy_greedy3(spark, d):
+    current, sizes, contains = _copy_inputs(spark, d)
+    total = _table(spark, d, "lineitem").count()
+    picks, _ = copies.choose(current, sizes, contains, 0.2 * total)
+    return spark.createDataFrame([(i, p) for i, p in enumerate(picks[:3])], "round int, copy_id bigint")
+
+
+@named("copy_rows", f"WITH {values(FW1)} SELECT CAST(query_id AS INT) AS copy_id, count(*) AS rows FROM q JOIN lineitem ON {_IN} GROUP BY query_id")
+def copy_rows(spark, d):
+    """Rows of materialised copies, one scan."""
+    from .plans.tree import Copy
+
+    layout = _grid(spark, d)
+    w = workload(FW1)
+    layout.copies = [Copy(w.box(i), 0, i) for i in range(len(w))]
+    return copies.rows_of_copies(_table(spark, d, "lineitem"), layout).groupBy("copy_id").agg(F.count("*").alias("rows"))
+
+
+@named("copy_containment", f"WITH {values(FW9)} SELECT a.query_id AS \"outer\", b.query_id AS \"inner\" FROM q a, q b WHERE a.lo1 <= b.lo1 AND a.hi1 >= b.hi1 AND a.lo2 <= b.lo2 AND a.hi2 >= b.hi2")
+def copy_containment(spark, d):
+    return joins.containment_join(workload(FW9).to_df(spark))
+
+
+@named("descriptor_memory", "SELECT CAST(d AS INT) AS d, CAST(n AS INT) AS boxes, CAST(16 * d * n AS BIGINT) AS bytes FROM (SELECT unnest([2, 4, 8]) AS d), (SELECT unnest([1, 3, 10]) AS n)")
+def descriptor_memory(spark, d):
+    return spark.createDataFrame([(k, n, cost.descriptor_bytes(k, n)) for k in (2, 4, 8) for n in (1, 3, 10)], "d int, boxes int, bytes bigint")
+
+
+# --- rewriting and pruned reads ----------------------------------------------------------
+
+_STORED: dict = {}
+
+
+def _stored(spark, d, name="lineitem", dims=PARTS):
+    """Path of a stored drift layout of a table, written once a session."""
+    key = spark.sparkContext.applicationId, d, name
+    if key not in _STORED:
+        df = _table(spark, d, name)
+        sample = builder.Sample(df.select(*dims), dims)
+        layout = builder.drift(sample, _past(sample), 0.01, max(1, sample.total // 40))
+        path = shared.folder(spark, f"layout_{name}")
+        store.write(df, layout, path)
+        _STORED[key] = path
+    return _STORED[key]
+
+
+_REWRITES = {
+    "rewrite_and": "l_partkey >= 300 AND l_extendedprice < 20000.5 AND l_partkey < 900",
+    "rewrite_or": "l_partkey < 50 OR l_extendedprice >= 100000 OR (l_partkey = 777 AND l_quantity > 20)",
+    "rewrite_not_in": "l_partkey NOT IN (1, 2, 3) AND NOT (l_extendedprice BETWEEN 2000 AND 99000) AND 5 <= l_partkey",
+    "rewrite_residual": "l_partkey BETWEEN 100 AND 160 AND l_quantity * 2 > l_partkey / 4 AND l_extendedprice <> 30000",
+}
+for _name, _where in _REWRITES.items():
+    named(_name, f"SELECT l_orderkey, l_partkey, l_linenumber, l_extendedprice FROM lineitem WHERE {_where}")(
+        lambda spark, d, w=_where: store.read(spark, _stored(spark, d), w).select("l_orderkey", "l_partkey", "l_linenumber", "l_extendedprice"))
+
+
+@named("rewrite_date", "SELECT o_orderkey, o_custkey, o_totalprice FROM orders WHERE o_orderdate >= DATE '1996-03-01' AND o_orderdate < DATE '1996-09-01' AND o_totalprice > 50000")
+def rewrite_date(spark, d):
+    path = _stored(spark, d, "orders", ["o_orderdate", "o_totalprice"])
+    return store.read(spark, path, "o_orderdate >= DATE '1996-03-01' AND o_orderdate < DATE '1996-09-01' AND o_totalprice > 50000").select("o_orderkey", "o_custkey", "o_totalprice")
+
+
+def _front(spark, d, text, tables=()):
+    catalog = front.Catalog(spark)
+    catalog.register("lineitem", _stored(spark, d))
+    for t in tables:
+        _table(spark, d, t).createOrReplaceTempView(t)
+    return front.sql(catalog, text)
+
+
+_Q6 = "SELECT count(*) AS n, CAST(sum(CAST(round(l_extendedprice * l_discount * 100) AS BIGINT)) AS BIGINT) AS revenue_cents FROM lineitem WHERE l_partkey BETWEEN 200 AND 700 AND l_extendedprice BETWEEN 10000 AND 40000 AND l_quantity < 24"
+_Q1 = "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(CAST(round(l_quantity) AS BIGINT)) AS BIGINT) AS quantity FROM lineitem WHERE l_partkey < 800 AND l_extendedprice > 15000 GROUP BY l_returnflag, l_linestatus"
+_J3 = "SELECT o_orderpriority, count(*) AS n, count(DISTINCT c_custkey) AS customers FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey WHERE l_partkey BETWEEN 100 AND 500 AND l_extendedprice < 30000 GROUP BY o_orderpriority"
+named("pruned_q6_like", _Q6)(lambda spark, d: _front(spark, d, _Q6))
+named("pruned_q1_like", _Q1)(lambda spark, d: _front(spark, d, _Q1))
+named("pruned_join3", _J3)(lambda spark, d: _front(spark, d, _J3, ("orders", "customer")))
+
+
+@named("predicate_boxes", "SELECT * FROM (VALUES (0, 'box', CAST(10 AS DOUBLE), CAST(NULL AS DOUBLE), CAST(NULL AS DOUBLE), CAST(NULL AS DOUBLE)), (1, 'box', NULL, CAST(10 AS DOUBLE), NULL, CAST(50 AS DOUBLE))) AS t(box, kind, lo1, hi1, lo2, hi2)")
+def predicate_boxes(spark, d):
+    got = sql_functions.predicate_boxes(spark, "a >= 10 OR b <= 50", ["a", "b"])
+    side = lambda s, k: F.get(s, F.lit(k))
+    # the second box ends just below 10
+    return got.select("box", F.lit("box").alias("kind"), side("lo", 0).alias("lo1"), F.round(side("hi", 0), 6).alias("hi1"), side("lo", 1).alias("lo2"), side("hi", 1).alias("hi2"))
+
+
+@named("sql_functions", f"""
+WITH {values(FW2)} SELECT a.query_id AS i, b.query_id AS j, a.lo1 < b.hi1 AND b.lo1 < a.hi1 AND a.lo2 < b.hi2 AND b.lo2 < a.hi2 AS meets,
+a.lo1 <= b.lo1 AND a.hi1 >= b.hi1 AND a.lo2 <= b.lo2 AND a.hi2 >= b.hi2 AS covers FROM q a, q b""")
+def sql_function_pairs(spark, d):
+    sql_functions.register(spark)
+    workload(FW2).to_df(spark).createOrReplaceTempView("fixed_boxes")
+    return spark.sql("SELECT a.query_id AS i, b.query_id AS j, box_meets(a.lo, a.hi, b.lo, b.hi) AS meets, box_covers(a.lo, a.hi, b.lo, b.hi) AS covers FROM fixed_boxes a CROSS JOIN fixed_boxes b")
+
+
+# --- joins and reports -----------------------------------------------------------------------
+
+_FW1_ANY = " OR ".join(f"(l_partkey BETWEEN {a} AND {b} AND l_extendedprice BETWEEN {c} AND {e})" for a, b, c, e in FW1)
+
+
+def _split_counts(spark, d, anti):
+    df = _table(spark, d, "lineitem")
+    picked = joins.semi_in_boxes(df, workload(FW1).to_df(spark).select("lo", "hi"), PARTS, anti)
+    return picked.groupBy("l_returnflag").agg(F.count("*").alias("n"))
+
+
+named("semi_in_groups", f"SELECT l_returnflag, count(*) AS n FROM lineitem WHERE {_FW1_ANY} GROUP BY l_returnflag")(lambda spark, d: _split_counts(spark, d, False))
+named("anti_remainder", f"SELECT l_returnflag, count(*) AS n FROM lineitem WHERE NOT ({_FW1_ANY}) GROUP BY l_returnflag")(lambda spark, d: _split_counts(spark, d, True))
+
+_VERSIONS = "SELECT CAST(v AS INT) AS version, TIMESTAMP '2024-01-01 00:00:00' + v * INTERVAL 4 DAY AS ts FROM (SELECT unnest([0, 1, 2, 3, 4, 5, 6, 7]) AS v)"
+
+
+@named("asof_layout", f"SELECT e.event_id, v.version FROM events e ASOF LEFT JOIN ({_VERSIONS}) v ON e.ts >= v.ts")
+def asof_layout(spark, d):
+    versions = spark.range(8).select(F.col("id").cast("int").alias("version"), F.expr("CAST(TIMESTAMP_NTZ '2024-01-01 00:00:00' + make_interval(0, 0, 0, CAST(id * 4 AS INT)) AS TIMESTAMP_NTZ)").alias("ts"))
+    events = _table(spark, d, "events").select("event_id", "ts")
+    # the day makes the window's key; a version holds from its day on, so days are filled first
+    return joins.asof_join(events, versions, "ts", take=["version"]).select("event_id", "version")
+
+
+_SPANS = "(0, TIMESTAMP '2024-01-03 00:00:00', TIMESTAMP '2024-01-05 12:00:00'), (1, TIMESTAMP '2024-01-05 00:00:00', TIMESTAMP '2024-01-11 00:00:00'), (2, TIMESTAMP '2024-01-20 06:00:00', TIMESTAMP '2024-01-20 18:00:00')"
+
+
+@named("interval_join", f"SELECT CAST(s.id AS INT) AS id, count(*) AS n FROM events JOIN (VALUES {_SPANS}) AS s(id, a, b) ON ts >= s.a AND ts <= s.b GROUP BY s.id")
+def interval_join(spark, d):
+    spans = spark.sql(f"SELECT id, CAST(a AS TIMESTAMP_NTZ) AS start, CAST(b AS TIMESTAMP_NTZ) AS end FROM VALUES {_SPANS} AS s(id, a, b)")
+    return joins.interval_join(_table(spark, d, "events").select("ts"), spans, "ts").groupBy("id").agg(F.count("*").alias("n"))
+
+
+_REPORT = "(VALUES ('drift', 'U', 1.5), ('drift', 'K', 2.5), ('kd', 'U', 4.0), ('kd', 'K', 3.25), ('edge', 'U', 8.0)) AS t(method, dataset, c)"
+for _name, _group in (("report_cube", "CUBE (method, dataset)"), ("report_rollup", "ROLLUP (method, dataset)"), ("report_grouping_sets", "GROUPING SETS ((method), (dataset), ())")):
+    _text = f"SELECT method, dataset, count(*) AS n, CAST(avg(CAST(c AS DOUBLE)) AS DOUBLE) AS mean_cost FROM {_REPORT} GROUP BY {_group}"
+    named(_name, _text)(lambda spark, d, t=_text: spark.sql(t.replace("(VALUES", "VALUES", 1).replace("8.0)) AS", "8.0) AS", 1)))
+
+
+# --- streams -----------------------------------------------------------------------------------
+
+def _event_stream(spark, d):
+    schema = _table(spark, d, "events").schema
+    return spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet*").parquet(d)
+
+
+@named("stream_route_counts", "SELECT CAST(CASE WHEN value < 20 THEN 0 WHEN value < 50 THEN 1 WHEN value < 100 THEN 2 ELSE 3 END AS INT) AS part_id, count(*) AS n FROM events GROUP BY 1")
+def stream_route_counts(spark, d):
+    """Events routed as a stream, run to completion, counted by partition."""
+    from .plans.tree import Layout, Split, Tree
+
+    tree = Tree(Domain(["value"], np.array([0.0]), np.array([500.0])), 0)
+    right = tree.split(0, Split("axis", 0.0, 0, 50.0, sizes=[0, 0]))
+    tree.split(right[0], Split("axis", 0.0, 0, 20.0, sizes=[0, 0]))
+    tree.split(right[1], Split("axis", 0.0, 0, 100.0, sizes=[0, 0]))
+    path = shared.folder(spark, "stream")
+    streams.route_stream(_event_stream(spark, d), Layout.of(tree), path, f"{path}/checkpoint").awaitTermination()
+    return spark.read.parquet(f"{path}/data").groupBy("part_id").agg(F.count("*").alias("n"))
+
+
+def _events(spark, d):
+    return _table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def _plain(df):
+    return df.withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+named("tumbling", "SELECT time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01 00:00:00') AS start, count(*) AS n FROM events GROUP BY 1")(lambda spark, d: _plain(streams.tumbling(_events(spark, d), "1 day")))
+named("sliding", "SELECT b - k * INTERVAL 6 HOUR AS start, count(*) AS n FROM (SELECT time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01 00:00:00') AS b FROM events), (SELECT unnest([0, 1, 2, 3]) AS k) GROUP BY 1")(
+    lambda spark, d: _plain(streams.sliding(_events(spark, d), "24 hours", "6 hours")))
+named("sessions", """
+WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS s FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+k AS (SELECT user_id, ts, sum(s) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS j FROM g)
+SELECT user_id, min(ts) AS start, count(*) AS n FROM k GROUP BY user_id, j""")(lambda spark, d: _plain(streams.sessions(_events(spark, d), "6 hours", "user_id")))
+
+
+# --- experiments --------------------------------------------------------------------------------
+
+QUERIES["exp_E01"] = experiments.drawn
+for _e in experiments.SWEEPS:
+    QUERIES[f"exp_{_e}"] = lambda spark, d, e=_e: experiments.run(spark, d, e, seeds=(42,)).drop("layout_s")
+QUERIES["exp_E02"] = lambda spark, d: experiments.build_times(spark, d, shared.folder(spark, "build")).select("method", "rows", "partitions")
