@@ -36,7 +36,7 @@ from .common import binary, stage, table, text_blocks, word_hashes, words_of
 WINDOW, END_ID, SHARD_TOKENS, QUERY_TERMS, K1, B = 4096, 2, 2_000_000, 16, 1.2, 0.75
 VOCABULARY = 1 << 16
 MARK = "<|startoftext|>"
-_CACHE_WORDS = 300_000
+CACHE_BITS, POOL_IDS = 20, 1 << 24
 _LETTER, _MARKS = np.zeros(256, bool), np.zeros(256, bool)
 _LETTER[65:91] = _LETTER[97:123] = True
 _MARKS[33:48] = _MARKS[58:65] = _MARKS[91:97] = _MARKS[123:127] = True
@@ -60,9 +60,10 @@ class Encoder:
         self.clear()
 
     def clear(self):
-        self.known: dict[int, int] = {}
+        """A direct-mapped table: hash, place of the ids in the pool, and how many; a newer piece takes an older one's slot."""
+        n = 1 << CACHE_BITS
+        self.key, self.begin, self.size = np.zeros(n, np.uint64), np.zeros(n, np.int64), np.zeros(n, np.int32)
         self.ids, self.used = np.zeros(1 << 16, np.uint16), 0
-        self.begin, self.size = np.zeros(0, np.int64), np.zeros(0, np.int64)
 
     @staticmethod
     def chunks(data: np.ndarray, bounds: np.ndarray):
@@ -87,46 +88,49 @@ class Encoder:
             hashes[whole] = word_hashes(data, merged[whole], last[whole]) ^ np.uint64(0xD6E8FEB86659FD93)
         return merged, last, np.searchsorted(merged, bounds), hashes
 
-    def learn(self, hashes: list[int], words: list[str]):
-        """Encode new chunks: joined by a special token, which splits them exactly, and cut apart at its id."""
+    def learn(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Place and number of the ids of new pieces: joined by a special token, which splits them exactly, and cut apart at its id."""
         mark = self.tokenizer.token_to_id(MARK)
         apart = [i for i, w in enumerate(words) if mark is None or "<" in w]
-        together = [i for i, w in enumerate(words) if not (mark is None or "<" in w)]
-        if together:
-            parts = [MARK.join(words[j] for j in together[i:i + 200]) for i in range(0, len(together), 200)]
+        together = [i for i, w in enumerate(words) if not (mark is None or "<" in w)] if apart else range(len(words))
+        begin, size = np.zeros(len(words), np.int64), np.zeros(len(words), np.int32)
+        if len(together):
+            parts = [MARK.join([words[j] for j in together[i:i + 200]]) for i in range(0, len(together), 200)]
             got = [e.ids for e in self.tokenizer.encode_batch_fast(parts, add_special_tokens=False)]
             ids = np.array([x for e in got for x in (*e, mark)], np.int64)[:-1]
             cuts = np.flatnonzero(ids == mark)
-            sizes = np.diff(np.concatenate([[-1], cuts, [len(ids)]])) - 1
-            self.add([hashes[i] for i in together], ids[ids != mark], sizes)
+            n = np.diff(np.concatenate([[-1], cuts, [len(ids)]])) - 1
+            begin[together], size[together] = self.keep(ids[ids != mark], n), n
         for i in range(0, len(apart), 8192):
             got = [e.ids for e in self.tokenizer.encode_batch_fast([words[j] for j in apart[i:i + 8192]], add_special_tokens=False)]
-            self.add([hashes[j] for j in apart[i:i + 8192]], np.array([x for e in got for x in e], np.int64), np.array([len(e) for e in got]))
-
-    def add(self, hashes: list[int], ids: np.ndarray, sizes: np.ndarray):
-        base, n = len(self.size), self.used
-        self.known.update(zip(hashes, range(base, base + len(hashes)), strict=True))
-        begin = n + np.cumsum(sizes) - sizes
-        self.begin, self.size = np.concatenate([self.begin, begin]), np.concatenate([self.size, sizes])
-        self.used = n + len(ids)
+            n = np.array([len(e) for e in got])
+            begin[apart[i:i + 8192]], size[apart[i:i + 8192]] = self.keep(np.array([x for e in got for x in e], np.int64), n), n
+        return begin, size
+
+    def keep(self, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Append to the pool; where each piece begins."""
+        n, self.used = self.used, self.used + len(ids)
         if self.used > len(self.ids):
             self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(ids)), np.uint16)])
         self.ids[n:self.used] = ids
+        return n + np.cumsum(sizes) - sizes
 
     def encode(self, data: np.ndarray, bounds: np.ndarray, end_id: int = END_ID):
         """(ids, bounds of each document), the end token included."""
-        if len(self.known) > _CACHE_WORDS:
+        if self.used > POOL_IDS:
             self.clear()
         rows = len(bounds) - 1
         starts, ends, first, hashes = self.chunks(data, bounds)
-        distinct, pick, number = np.unique(hashes, return_index=True, return_inverse=True)
-        keys = distinct.tolist()
-        new = [i for i, h in enumerate(keys) if h not in self.known]
-        if new:
-            raw = data.tobytes()
-            self.learn([keys[i] for i in new], [raw[starts[p]:ends[p]].decode("utf-8", "replace") for p in pick[new]])
-        slot = np.fromiter((self.known[h] for h in keys), np.int64, len(keys))
-        begin, size = self.begin[slot][number], self.size[slot][number]
+        slot = (hashes & np.uint64((1 << CACHE_BITS) - 1)).astype(np.int64)
+        begin, size = self.begin[slot], self.size[slot]
+        miss = np.flatnonzero(self.key[slot] != hashes)
+        if len(miss):
+            new, pick, number = np.unique(hashes[miss], return_index=True, return_inverse=True)
+            raw, pick = data.tobytes(), miss[pick]
+            b, n = self.learn([raw[x:y].decode("utf-8", "replace") for x, y in zip(starts[pick].tolist(), ends[pick].tolist(), strict=True)])
+            begin[miss], size[miss] = b[number], n[number]
+            slot = slot[pick]
+            self.key[slot], self.begin[slot], self.size[slot] = new, b, n
         total = np.concatenate([[0], np.cumsum(size)])
         # the end token of row r comes after its words: shift what follows by one a row
         cut = total[first[1:]] + np.arange(1, rows + 1)
