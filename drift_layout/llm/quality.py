@@ -149,15 +149,21 @@ def estimate_prior(p: np.ndarray, u: np.ndarray, net: Network, rounds: int = 300
     """Share of positives in ``u``: one over the density ratio where the discriminator is surest."""
     zp, zu = net.inputs(p), net.inputs(u)
     half_p, half_u = np.arange(len(zp)) % 2 == 0, np.arange(len(zu)) % 2 == 0
-    adam = Adam(net.w, 0.02)
+    adam, best = Adam(net.w, 0.01), None
     for _ in range(rounds):
         hp, fp = net.forward(zp[half_p])
         hu, fu = net.forward(zu[half_u])
         gp = net.gradient(zp[half_p], hp, (_sigmoid(fp) - 1) / len(fp))
         gu = net.gradient(zu[half_u], hu, _sigmoid(fu) / len(fu))
-        adam.step([a + b + 1e-4 * w for a, b, w in zip(gp, gu, net.w, strict=True)])
-    ratio = np.exp(np.median(net.forward(zp[~half_p])[1])) if (~half_p).any() else 1.0
-    return float(np.clip(1 / max(ratio, 1e-6), 0.05, 0.95))
+        adam.step([a + b + 1e-3 * w for a, b, w in zip(gp, gu, net.w, strict=True)])
+        # the other halves say when to stop
+        gp, gu = net.forward(zp[~half_p])[1], net.forward(zu[~half_u])[1]
+        if not len(gp) or not len(gu):
+            return 0.5
+        loss = np.logaddexp(0, -gp).mean() + np.logaddexp(0, gu).mean()
+        if best is None or loss < best[0]:
+            best = loss, np.median(gp)
+    return float(np.clip(np.exp(-best[1]), 0.05, 0.95))
 
 
 def train(p: np.ndarray, u: np.ndarray, prior: float | None = None, rounds: int = 600, hidden: int = 16) -> tuple[Network, float]:
