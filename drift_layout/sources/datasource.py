@@ -1,4 +1,8 @@
-"""A Python data source ``drift_layout``: reads a stored layout and prunes by pushed filters."""
+"""A Python data source ``drift_layout``: reads a stored layout and prunes by pushed filters.
+
+Spark keeps the partitions of a loaded frame once a query has pushed filters
+into it, so a frame must serve one query: ``read`` loads anew each time.
+"""
 
 from __future__ import annotations
 
@@ -9,6 +13,14 @@ from ..geometry import Box
 from . import store
 
 
+def read(spark, path: str, columns: str, where: str | None = None):
+    """Rows of a stored layout through the data source; ``columns`` is a schema as text."""
+    spark.dataSource.register(LayoutSource)
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    loaded = spark.read.format("drift_layout").option("path", path).option("layout", store.to_json(store.load(spark, path))).option("schema", columns).load()
+    return loaded if where is None else loaded.where(where)
+
+
 class LayoutSource(DataSource):
     """Options: ``path`` (a folder every executor sees) and ``layout`` (its JSON, from ``store.to_json``)."""
 

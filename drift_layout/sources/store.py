@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ..domain import Domain
 from ..geometry import Box, Region
 from ..operators.router import part_filter, plan
-from ..operators.rows import assign, null_parts
+from ..operators.rows import assign
 from ..plans.tree import Copy, Layout, Node, Split, Tree
 from .predicate import to_boxes
 
@@ -108,11 +108,12 @@ def parts_for(spark: SparkSession, layout: Layout, where: str) -> tuple[dict, li
     found = to_boxes(spark, where, layout.dims)
     chosen = plan(layout, found.boxes) if found.boxes else {"parts": []}
     ids = list(chosen.get("parts", []))
-    # null partitions: only dimensions the predicate does not bound (or tests for null) can be null in a result
-    bounded = [all(np.isfinite(b.lo[i]) or np.isfinite(b.hi[i]) for b in found.boxes) and d not in found.null_tests for i, d in enumerate(layout.dims)]
-    if not found.exact or any(not b for b in bounded):
-        chosen = {"parts": ids} if "parts" in chosen else {"parts": plan(Layout(**{**layout.__dict__, "copies": []}), found.boxes)["parts"]}
-        ids = [*chosen["parts"], *null_parts(layout.dims, bounded)]
+    # null partitions: those whose nulls the predicate can accept; copies hold no row with a null
+    extra = [-1 - m for m in found.null_masks]
+    if extra and "copy" in chosen:
+        chosen = {"parts": sorted({i for b in found.boxes for i in layout.touched(b)})}
+        ids = chosen["parts"]
+    ids = [*ids, *extra]
     return chosen, ids
 
 

@@ -67,8 +67,8 @@ def drift_signals(log: DataFrame, domain: Domain, built: float, keep: int = 200)
     def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         lo, hi = ([list(x) for x in s] for s in state.get) if state.exists else ([], [])
         got = pd.concat(list(parts)).sort_values("log_ts")
-        lo += [list(x) for x in got["lo"]]
-        hi += [list(x) for x in got["hi"]]
+        lo += [[float(v) for v in x] for x in got["lo"]]
+        hi += [[float(v) for v in x] for x in got["hi"]]
         lo, hi = lo[-keep:], hi[-keep:]
         state.update((lo, hi))
         half = len(lo) // 2
