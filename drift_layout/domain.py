@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from .geometry import Box
 
 EXACT = 2**53
+DAY = 86_400_000_000.0  # microseconds: dates and timestamps share a scale
 _NUMBERS = {"tinyint", "smallint", "int", "bigint", "float", "double"}
 
 
@@ -20,10 +21,13 @@ def encoded(df: DataFrame, name: str) -> Column:
     c = F.col(name)
     if kind in _NUMBERS or kind.startswith("decimal"):
         out = c.cast("double")
-    elif kind in ("timestamp", "timestamp_ntz"):
-        out = F.unix_micros(c.cast("timestamp")).cast("double")
+    elif kind == "timestamp":
+        out = F.unix_micros(c).cast("double")
+    elif kind == "timestamp_ntz":
+        # wall-clock microseconds, whatever the session's time zone
+        out = F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ '1970-01-01 00:00:00', `{name}`)").cast("double")
     elif kind == "date":
-        out = F.unix_date(c).cast("double")
+        out = F.unix_date(c).cast("double") * DAY
     else:
         raise TypeError(f"{name}: a column of type {kind} cannot be a dimension (strings: see Domain.dictionary)")
     return F.when(~F.isnan(out), out + F.lit(0.0))
@@ -36,6 +40,7 @@ class Domain:
     dims: list[str]
     lo: np.ndarray
     hi: np.ndarray
+    kinds: list[str] | None = None  # column types, where known
 
     @property
     def length(self) -> np.ndarray:
@@ -58,7 +63,7 @@ class Domain:
         for d, (lo, hi) in zip(dims, values, strict=True):
             if kinds[d] == "bigint" and max(abs(lo), abs(hi)) >= EXACT:
                 raise ValueError(f"{d}: values beyond 2^53 would lose their order")
-        return cls(list(dims), values[:, 0], values[:, 1])
+        return cls(list(dims), values[:, 0], values[:, 1], [kinds[d] for d in dims])
 
     def encode(self, df: DataFrame) -> DataFrame:
         """Only the dimensions, as doubles under their own names."""

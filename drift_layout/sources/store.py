@@ -49,12 +49,12 @@ def to_json(layout: Layout) -> str:
     fine = None if layout.fine is None else [[a.tolist(), b.tolist()] for a, b in layout.fine]
     copies = [[c.box.lo.tolist(), c.box.hi.tolist(), c.rows, c.query] for c in layout.copies]
     d = layout.domain
-    return json.dumps({"name": layout.name, "dims": d.dims, "lo": d.lo.tolist(), "hi": d.hi.tolist(), "rows": layout.rows.tolist(), "row_bytes": layout.row_bytes, "nodes": nodes, "fine": fine, "copies": copies})
+    return json.dumps({"name": layout.name, "dims": d.dims, "kinds": d.kinds, "lo": d.lo.tolist(), "hi": d.hi.tolist(), "rows": layout.rows.tolist(), "row_bytes": layout.row_bytes, "nodes": nodes, "fine": fine, "copies": copies})
 
 
 def from_json(text: str) -> Layout:
     x = json.loads(text)
-    domain = Domain(x["dims"], np.array(x["lo"]), np.array(x["hi"]))
+    domain = Domain(x["dims"], np.array(x["lo"]), np.array(x["hi"]), x["kinds"])
     tree = Tree(domain, 0)
     tree.nodes = []
     for n in x["nodes"]:
@@ -105,7 +105,7 @@ def load(spark: SparkSession, path: str) -> Layout:
 
 def parts_for(spark: SparkSession, layout: Layout, where: str) -> tuple[dict, list[int]]:
     """(what the router chose, all part ids to read) for a predicate."""
-    found = to_boxes(spark, where, layout.dims)
+    found = to_boxes(spark, where, layout.dims, kinds=layout.domain.kinds)
     chosen = plan(layout, found.boxes) if found.boxes else {"parts": []}
     ids = list(chosen.get("parts", []))
     # null partitions: those whose nulls the predicate can accept; copies hold no row with a null

@@ -44,8 +44,8 @@ def sessions(df: DataFrame, gap: str, by: str, ts: str = "ts") -> DataFrame:
 
 
 def deduplicated(df: DataFrame, key: str = "event_id") -> DataFrame:
-    """First arrival of each key within the watermark."""
-    return df.dropDuplicatesWithinWatermark([key])
+    """First arrival of each key: within the watermark on a stream, overall on a table."""
+    return df.dropDuplicatesWithinWatermark([key]) if df.isStreaming else df.dropDuplicates([key])
 
 
 def late_split(batch: DataFrame, watermark: str, ts: str = "ts") -> tuple[DataFrame, DataFrame]:

@@ -154,7 +154,7 @@ def from_sql(spark: SparkSession, predicates: list[str], domain: Domain) -> Work
 
     lo, hi = [], []
     for text in predicates:
-        for box in to_boxes(spark, text, domain.dims).boxes:
+        for box in to_boxes(spark, text, domain.dims, kinds=domain.kinds).boxes:
             lo.append(np.clip(box.lo, domain.lo, domain.hi))
             hi.append(np.clip(np.nextafter(box.hi, -np.inf), domain.lo, domain.hi))
     return Workload(domain.dims, np.array(lo), np.array(hi))

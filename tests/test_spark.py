@@ -79,6 +79,23 @@ def test_filters_reach_the_scan(spark, stored):
     assert "PushedFilters" in plan
 
 
+@pytest.mark.parametrize("zone", ["UTC", "America/New_York"])
+def test_dates_in_any_session_zone(spark, sf, zone):
+    old = spark.conf.get("spark.sql.session.timeZone")
+    spark.conf.set("spark.sql.session.timeZone", zone)
+    try:
+        orders = spark.read.parquet(f"{sf}/orders.parquet").select("o_orderkey", "o_orderdate", "o_totalprice")
+        orders = orders.withColumn("day", F.to_date("o_orderdate")).withColumn("moment", F.col("o_orderdate").cast("timestamp"))
+        for dim in ("o_orderdate", "day", "moment"):
+            sample = builder.Sample(orders.select(dim, "o_totalprice"), [dim, "o_totalprice"])
+            path = shared.folder(spark, "d")
+            store.write(orders, builder.kd_median(sample, 60), path)
+            for where in (f"{dim} >= DATE '1996-03-01' AND {dim} < DATE '1996-09-01'", f"{dim} = TIMESTAMP '1996-05-05 00:00:00'", f"{dim} < '1996-01-01' AND o_totalprice > 1e5"):
+                assert store.read(spark, path, where).count() == orders.where(where).count()
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", old)
+
+
 def test_front(spark, with_nulls, stored):
     catalog = front.Catalog(spark)
     catalog.register("stored_items", stored)
@@ -160,7 +177,7 @@ def test_asof_join(spark):
 def test_domain_encodes_and_refuses(spark):
     df = spark.sql("SELECT DATE '1970-01-03' AS d, TIMESTAMP_NTZ '1970-01-01 00:00:01' AS t, CAST(-0.0 AS DOUBLE) AS z, CAST('NaN' AS DOUBLE) AS n, 'x' AS s")
     r = Domain(["d", "t", "z", "n"], np.zeros(4), np.ones(4)).encode(df).first()
-    assert r["d"] == 2 and r["t"] == 1e6 and str(r["z"]) == "0.0" and r["n"] is None
+    assert r["d"] == 2 * 86_400e6 and r["t"] == 1e6 and str(r["z"]) == "0.0" and r["n"] is None
     with pytest.raises(TypeError):
         Domain.fit(df, ["s"])
     assert Domain.dictionary(spark.createDataFrame([("b",), ("a",), (None,)], "s string"), "s") == {"a": 0, "b": 1}
@@ -203,7 +220,7 @@ def test_stream_windows_late_rows_and_dedup(spark):
     from drift_layout.streaming import log as streams
 
     rows_ = spark.createDataFrame([(1, "2024-01-01 00:10:00"), (1, "2024-01-01 00:10:00"), (2, "2024-01-01 03:00:00")], "event_id int, ts string").withColumn("ts", F.col("ts").cast("timestamp"))
-    assert streams.deduplicated(streams.event_time(rows_)).count() in (2, 3)
+    assert streams.deduplicated(streams.event_time(rows_)).count() == 2
     on_time, late = streams.late_split(rows_, "2024-01-01 01:00:00")
     assert (on_time.count(), late.count()) == (1, 2)
     assert streams.tumbling(rows_, "1 hour").count() == 2 and streams.sliding(rows_, "2 hours", "1 hour").count() == 4
