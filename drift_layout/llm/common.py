@@ -12,6 +12,7 @@ import atexit
 import gc
 import shutil
 import tempfile
+import time
 import uuid
 
 import numpy as np
@@ -41,6 +42,7 @@ def shared_dir(spark: SparkSession) -> str:
 def stage(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts the lineage, survives lost executors."""
     spark = df.sparkSession
+    modest_batches(spark)
     path = f"{shared_dir(spark)}/{name}_{uuid.uuid4().hex}"
     df.write.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
@@ -59,12 +61,29 @@ def unstage(*frames: DataFrame) -> None:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark delete the shuffle files of steps that nothing refers to any more."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    """Let Spark delete the shuffle files of steps that nothing refers to any more.
+
+    Spark drops them when the driver's collector finds their plans unreachable,
+    which takes both collectors in turn, and more than once for chains of plans.
+    """
+    for _ in range(3):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.2)
+
+
+BATCH_ROWS = 1024
+
+
+def modest_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most ``BATCH_ROWS`` rows in this session: texts are long, and a batch lies in memory twice."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, BATCH_ROWS)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    modest_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -204,40 +223,49 @@ def packed_buckets(keys: np.ndarray, n_buckets: int):
     return order, np.searchsorted(bucket[order], np.arange(n_buckets + 1))
 
 
-def deal_by_doc(docs: np.ndarray, records: np.ndarray, ranges: int = 256):
-    """Records packed by hash range of their document: rows (bucket, docs, counts, records), one a range at most."""
+def deal_by_doc(docs: np.ndarray, records: np.ndarray, ranges: int = 256, tags: np.ndarray | None = None):
+    """Records packed by hash range of their document: rows (bucket, docs, counts, records), one a range at most.
+
+    ``tags``: a number that is the same for all records of a document, kept once a document (column tags).
+    """
     if not len(docs):
         return
     bucket = (mix(docs.astype(np.int64).view(np.uint64)) & np.uint64(ranges - 1)).astype(np.uint32)
     order = np.lexsort((docs, bucket))
     docs, bucket, records = docs[order].astype(np.int64), bucket[order], records[order]
+    tags = None if tags is None else tags[order].astype(np.int32)
     new = np.flatnonzero(np.append(True, docs[1:] != docs[:-1]))
     counts = np.diff(np.append(new, len(docs))).astype(np.int32)
     some = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
     cut, run = np.append(some, len(docs)), np.searchsorted(new, np.append(some, len(docs)))
     n = range(len(some))
-    yield pa.RecordBatch.from_arrays(
-        [pa.array(bucket[some].astype(np.int32)), binary([docs[new[run[i]:run[i + 1]]].tobytes() for i in n]), binary([counts[run[i]:run[i + 1]].tobytes() for i in n]),
-         binary([records[cut[i]:cut[i + 1]].tobytes() for i in n])], names=["bucket", "docs", "counts", "records"])
+    columns = [pa.array(bucket[some].astype(np.int32)), binary([docs[new[run[i]:run[i + 1]]].tobytes() for i in n]), binary([counts[run[i]:run[i + 1]].tobytes() for i in n]),
+               binary([records[cut[i]:cut[i + 1]].tobytes() for i in n])]
+    names = ["bucket", "docs", "counts", "records"]
+    if tags is not None:
+        columns.append(binary([tags[new[run[i]:run[i + 1]]].tobytes() for i in n]))
+        names.append("tags")
+    yield pa.RecordBatch.from_arrays(columns, names=names)
 
 
 DEALT = "bucket int, docs binary, counts binary, records binary"
 
 
-def gather_by_doc(batches, kind: np.dtype):
-    """What ``deal_by_doc`` packed, of all batches: (documents, bounds, records), ordered by document; None if there is nothing."""
-    held = [[], [], []]
+def gather_by_doc(batches, kind: np.dtype, tagged: bool = False):
+    """What ``deal_by_doc`` packed, of all batches: (documents, bounds, records), ordered by document, and tags if ``tagged``; None if there is nothing."""
+    held = [[], [], [], []]
     for batch in batches:
-        for column, name, dtype in zip(held, ("docs", "counts", "records"), (np.int64, np.int32, kind), strict=True):
+        for column, name, dtype in zip(held, ("docs", "counts", "records", "tags")[:3 + tagged], (np.int64, np.int32, kind, np.int32), strict=False):
             column += [np.frombuffer(x, dtype) for x in batch.column(name).to_pylist()]
     if not held[0]:
         return None
-    docs, counts, records = map(np.concatenate, held)
+    docs, counts, records = map(np.concatenate, held[:3])
     docs = np.repeat(docs, counts)
     order = np.argsort(docs, kind="stable")
     docs, records = docs[order], records[order]
     first = np.flatnonzero(np.append(True, docs[1:] != docs[:-1]))
-    return docs[first], np.append(first, len(docs)), records
+    found = docs[first], np.append(first, len(docs)), records
+    return (*found, np.repeat(np.concatenate(held[3]), counts)[order][first]) if tagged else found
 
 
 def lists_of(docs, bounds, records, name: str, rows: int = 20_000):

@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, binary, components, mix, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
+from .common import BLOCK_BYTES, DEALT, binary, components, deal_by_doc, gather_by_doc, mix, release, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
 
 WORDS, PERCENT, FRAGMENTS, ROUNDS = 5, 75, 4, 2
 RANGES = 256  # hash ranges at least; a power of two
@@ -101,7 +101,7 @@ def _deal(batches, k, ranges):
 
 
 def _shared(batches):
-    """N-grams that several documents hold, by document: (doc, n, grams)."""
+    """N-grams that several documents hold, packed by document, with the documents' set sizes."""
     docs, sizes, counts, keys = [], [], [], []
     for batch in batches:
         for b, d, s, c, g in zip(*[batch.column(x).to_pylist() for x in ("bucket", "docs", "sizes", "counts", "grams")], strict=True):
@@ -123,15 +123,21 @@ def _shared(batches):
     several[order[:-1]] |= same
     del order, ordered
     holder = np.repeat(np.arange(len(docs)), counts)[several]
-    keys = keys[several].view(np.int64)
-    some, start = np.unique(holder, return_index=True)
-    ends = np.append(start[1:], len(holder))
-    for i in range(0, len(some), 20_000):
-        part = slice(i, i + 20_000)
-        lo, hi = (start[part][0], ends[part][-1]) if len(some) else (0, 0)
-        offsets = pa.array(np.append(start[part], ends[part][-1]).astype(np.int32) - np.int32(lo))
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(docs[some[part]]), pa.array(sizes[some[part]]), pa.ListArray.from_arrays(offsets, pa.array(keys[lo:hi]))], names=["doc", "n", "grams"])
+    yield from deal_by_doc(docs[holder], keys[several], tags=sizes[holder])
+
+
+def _able(batches, percent):
+    """(doc, n, grams) of the documents that share ``percent`` of their n-grams."""
+    got = gather_by_doc(batches, np.uint64, tagged=True)
+    if got is None:
+        return
+    docs, bounds, grams, sizes = got
+    able = np.flatnonzero(np.diff(bounds) * 100 >= sizes.astype(np.int64) * percent)
+    for i in range(0, len(able), 2000):
+        some = able[i:i + 2000]
+        lists = [grams[bounds[d]:bounds[d + 1]].view(np.int64) for d in some]
+        cut = np.concatenate([[0], np.cumsum([len(x) for x in lists])]).astype(np.int32)
+        yield pa.RecordBatch.from_arrays([pa.array(docs[some]), pa.array(sizes[some]), pa.ListArray.from_arrays(pa.array(cut), pa.array(np.concatenate(lists)))], names=["doc", "n", "grams"])
 
 
 def shared_grams(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -140,9 +146,8 @@ def shared_grams(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) -> Dat
     ranges = max(RANGES, 1 << (parts - 1).bit_length())
     rows = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
     dealt = rows.mapInArrow(lambda b: _deal(b, k, ranges), "bucket int, docs binary, sizes binary, counts binary, grams binary")
-    held = dealt.repartition(parts, "bucket").mapInArrow(_shared, "doc long, n int, grams array<long>")
-    whole = held.groupBy("doc").agg(F.max("n").alias("n"), F.flatten(F.collect_list("grams")).alias("grams"))
-    return whole.where(F.size("grams") * 100 >= F.col("n") * percent)
+    held = dealt.repartition(parts, "bucket").mapInArrow(_shared, f"{DEALT}, tags binary")
+    return held.repartition(parts, "bucket").mapInArrow(lambda b: _able(b, percent), "doc long, n int, grams array<long>")
 
 
 def _least(n):
@@ -169,6 +174,7 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
     """(doc, class_id) of documents with equals, and (class_id, component) of classes with links."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), docs._jdf.rdd().getNumPartitions())
     held = stage(shared_grams(docs, k), "grams")
+    release(docs.sparkSession)
     # classes: equal sets (all of whose n-grams are shared)
     print_of = F.struct("n", F.xxhash64(F.array_sort("grams")), F.xxhash64(F.lit(1), F.array_sort("grams")))
     keyed = held.select("doc", "n", "grams", F.when(F.size("grams") == F.col("n"), print_of).alias("print"))
@@ -191,6 +197,7 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
     prefix = ordered.select("doc", "n", shared.alias("m"), F.element_at("order", end).alias("last"), F.posexplode(F.slice("order", 1, end)).alias("i", "o"))
     place = (F.col("n") - F.col("m") + F.col("i")).alias("pos")
     lists = stage(prefix.select("doc", "n", place, F.col("o.gram").alias("gram"), F.col("last.df").alias("last_df"), F.col("last.gram").alias("last_gram")), "lists")
+    release(docs.sparkSession)
     links = None
     labels = None
     for turn in range(ROUNDS + 1):
