@@ -267,6 +267,13 @@ def group_components(spark, d):
     return spark.createDataFrame([(i, int(g)) for i, g in enumerate(label)], "query_id bigint, label bigint")
 
 
+@named("group_components_cluster", SQL["group_components"])
+def group_components_cluster(spark, d):
+    """The same by label spreading on the executors."""
+    boxes = workload(FW2).to_df(spark).select("query_id", "lo", "hi")
+    return joins.touching_groups(boxes, 2, shared.folder(spark, "groups"), domain=fixed_domain())
+
+
 _GROUPS = _REACH + ", b AS (SELECT label, min(lo1) AS lo1, max(hi1) AS hi1, min(lo2) AS lo2, max(hi2) AS hi2, count(*) AS queries FROM g JOIN q USING (query_id) GROUP BY label)"
 
 
@@ -391,6 +398,16 @@ def layout_cluster_equals_local(spark, d):
     return spark.createDataFrame([(found[0] == found[1],)], "same_sizes boolean")
 
 
+@named("layout_coverage_two_tier", SQL["layout_coverage_drift"])
+def layout_coverage_two_tier(spark, d):
+    """The layout grown in two tiers, coarse leaves in parallel on the executors."""
+    df = _table(spark, d, "lineitem")
+    sample = _sample(spark, d)
+    layout = builder.two_tier(df.select(*PARTS), PARTS, _past(sample), 0.01, max(1, sample.total // 600))
+    got = audit.coverage(df, layout)
+    return got.select(*[F.col(c).cast("long").alias(c) for c in ("total_rows", "rows_outside", "rows_elsewhere")])
+
+
 @named("rows_case_equals_arrow", "SELECT count(*) AS rows, CAST(0 AS BIGINT) AS different FROM lineitem")
 def rows_case_equals_arrow(spark, d):
     layout = _layout(spark, d, "drift")
@@ -571,6 +588,26 @@ def sql_function_pairs(spark, d):
     return spark.sql("SELECT a.query_id AS i, b.query_id AS j, box_meets(a.lo, a.hi, b.lo, b.hi) AS meets, box_covers(a.lo, a.hi, b.lo, b.hi) AS covers FROM fixed_boxes a CROSS JOIN fixed_boxes b")
 
 
+@named("udtf_layout_partitions", f"WITH {values(FW9)}, {_CELLS} SELECT query_id, CAST(cell AS INT) AS part_id FROM q, c WHERE {_MEETS.format(q='q')}")
+def udtf_layout_partitions(spark, d):
+    """Partitions of each box, by the table function."""
+    sql_functions.register_tables(spark, {"grid": _grid(spark, d)})
+    workload(FW9).to_df(spark).createOrReplaceTempView("asked_boxes")
+    return spark.sql("SELECT query_id, p.part_id FROM asked_boxes, LATERAL layout_partitions('grid', lo, hi) p")
+
+
+@named("nth_smallest", "SELECT l_returnflag, l_extendedprice AS price FROM (SELECT l_returnflag, l_extendedprice, row_number() OVER (PARTITION BY l_returnflag ORDER BY l_extendedprice) AS k FROM lineitem) WHERE k = 100")
+def nth_smallest(spark, d):
+    return _table(spark, d, "lineitem").groupBy("l_returnflag").agg(sql_functions.nth_smallest(100)("l_extendedprice").alias("price"))
+
+
+@named("bytes_read_share", "SELECT true AS fewer")
+def bytes_read_share(spark, d):
+    """A pruned read opens fewer bytes than the whole layout."""
+    path = _stored(spark, d)
+    return spark.createDataFrame([(store.bytes_read(spark, path, _REWRITES["rewrite_and"]) < sum(store.file_bytes(spark, path).values()),)], "fewer boolean")
+
+
 # --- joins and reports -----------------------------------------------------------------------
 
 _FW1_ANY = " OR ".join(f"(l_partkey BETWEEN {a} AND {b} AND l_extendedprice BETWEEN {c} AND {e})" for a, b, c, e in FW1)
@@ -632,6 +669,31 @@ def stream_route_counts(spark, d):
     return spark.read.parquet(f"{path}/data").groupBy("part_id").agg(F.count("*").alias("n"))
 
 
+@named("stream_dedup", "SELECT count(DISTINCT event_id) AS n FROM events")
+def stream_dedup(spark, d):
+    """Distinct events of a stream within its watermark, run to completion."""
+    path = shared.folder(spark, "dedup")
+    stream = streams.deduplicated(streams.event_time(_event_stream(spark, d), delay="40 days"))
+    stream.select("event_id").writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{path}/out").agg(F.count("*").alias("n"))
+
+
+@named("stream_live_scan", f"WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()} SELECT query_id, round(cost_rows / (SELECT count(*) FROM lineitem), 9) AS scan_ratio FROM k")
+def stream_live_scan(spark, d):
+    """A stream of queries against a static manifest: share of the rows each reads."""
+    path = shared.folder(spark, "live")
+    layout = _grid(spark, d)
+    workload(FW9).to_df(spark).select("query_id", "lo", "hi").write.parquet(f"{path}/log")
+    stream = spark.readStream.schema("query_id bigint, lo array<double>, hi array<double>").parquet(f"{path}/log")
+
+    def put(batch, _id):
+        batch.write.mode("overwrite").parquet(f"{path}/out")
+
+    live = streams.live_scan(stream, store.manifest(spark, layout), layout.total)
+    live.writeStream.outputMode("complete").foreachBatch(put).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{path}/out").select("query_id", F.round("scan_ratio", 9).alias("scan_ratio"))
+
+
 def _events(spark, d):
     return _table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
 

@@ -44,6 +44,13 @@ def register_tables(spark: SparkSession, layouts: dict) -> None:
     spark.udtf.register("layout_partitions", LayoutPartitions)
 
 
+def pack_boxes(df, dims: list[str], n_mbr: int, by: str = "part_id"):
+    """Greedy packing of each partition's rows into ``n_mbr`` boxes (grouped pandas)."""
+    from ..operators.descriptor import fine
+
+    return fine(df, dims, n_mbr, "greedy", by)
+
+
 def predicate_boxes(spark: SparkSession, where: str, dims: list[str]):
     """The rewriter as a table: (box, lo, hi, exact), sides closed, null where unbounded."""
     found = to_boxes(spark, where, dims)

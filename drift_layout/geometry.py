@@ -140,6 +140,11 @@ def meets_columns(lo1: Column, hi1: Column, lo2: Column, hi2: Column) -> Column:
     return F.forall(F.arrays_zip(low.alias("l"), high.alias("h")), lambda p: p["l"] < p["h"])
 
 
+def open_upper(hi: Column) -> Column:
+    """Upper sides of closed boxes as half-open ones: at most two steps above (array column)."""
+    return F.transform(hi, lambda x: x + F.abs(x) * 2.3e-16 + 5e-324)
+
+
 def covers_columns(lo1: Column, hi1: Column, lo2: Column, hi2: Column) -> Column:
     """Array-column form of ``covers``."""
     low = F.forall(F.zip_with(lo1, lo2, lambda a, b: a <= b), lambda x: x)

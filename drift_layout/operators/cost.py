@@ -92,11 +92,11 @@ def full_scan(df: DataFrame, w: Workload) -> DataFrame:
 
 def manifest_costs(manifest: DataFrame, w: Workload) -> DataFrame:
     """(query_id, cost_rows, parts_touched) from a stored manifest, as a join: box test in SQL, exact holes on the survivors."""
-    from ..geometry import meets_columns
+    from ..geometry import meets_columns, open_upper
     from .router import region_test
 
-    asked = F.broadcast(w.to_df(manifest.sparkSession).select("query_id", F.col("lo").alias("q_lo"), F.transform("hi", lambda x: x).alias("q_hi")))
-    near = manifest.where("kind <> 'copy'").join(asked, meets_columns(F.col("lo"), F.col("hi"), F.col("q_lo"), F.transform("q_hi", lambda x: x + F.abs(x) * 2.3e-16 + 5e-324)))
+    asked = F.broadcast(w.to_df(manifest.sparkSession).select("query_id", F.col("lo").alias("q_lo"), F.col("hi").alias("q_hi")))
+    near = manifest.where("kind <> 'copy'").join(asked, meets_columns(F.col("lo"), F.col("hi"), F.col("q_lo"), open_upper(F.col("q_hi"))))
     hit = near.where(region_test("q_lo", "q_hi", "lo", "hi", "holes"))
     got = hit.groupBy("query_id").agg(F.sum("rows").alias("cost_rows"), F.count("*").cast("int").alias("parts_touched"))
     every = w.to_df(manifest.sparkSession).select("query_id")

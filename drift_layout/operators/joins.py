@@ -85,3 +85,38 @@ def interval_join(points: DataFrame, spans: DataFrame, on: str, start: str = "st
 def cells_for(n_boxes: int) -> int:
     """Slabs a dimension for a box table of this size."""
     return int(np.clip(np.sqrt(n_boxes), 4, 256))
+
+
+def touching_groups(boxes: DataFrame, dims: int, path: str, key: str = "query_id", cells: int = 64, domain=None) -> DataFrame:
+    """(key, label): smallest key each box reaches through boxes that touch (closed arrays lo, hi), for workloads too large for one machine.
+
+    Pairs come from an equi-join on slabs of the first dimension; labels spread
+    along them until nothing changes.  Each round is written below ``path``, so
+    plans stay short and lost executors cost one round.
+    """
+    spark = boxes.sparkSession
+    first, last = float(domain.lo[0]), float(domain.length[0])
+
+    def slab(c):
+        return F.least(F.greatest(F.floor((F.get(c, F.lit(0)) - F.lit(first)) / F.lit(last / cells)), F.lit(0)), F.lit(cells - 1)).cast("int")
+
+    listed = boxes.select(key, "lo", "hi", F.explode(F.sequence(slab("lo"), F.greatest(slab("lo"), slab("hi")))).alias("slab"))
+    a = listed.select(F.col(key).alias("a"), F.col("lo").alias("lo1"), F.col("hi").alias("hi1"), "slab")
+    b = listed.select(F.col(key).alias("b"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"), "slab")
+    near = None
+    for k in range(dims):
+        here = (F.get("lo1", F.lit(k)) <= F.get("hi2", F.lit(k))) & (F.get("lo2", F.lit(k)) <= F.get("hi1", F.lit(k)))
+        near = here if near is None else near & here
+    a.join(b, "slab").where(near & (F.col("a") != F.col("b"))).select("a", "b").distinct().write.parquet(f"{path}/pairs")
+    pairs = spark.read.parquet(f"{path}/pairs")
+    boxes.select(key, F.col(key).alias("label")).write.parquet(f"{path}/0")
+    turn = 0
+    while True:
+        now = spark.read.parquet(f"{path}/{turn}")
+        heard = pairs.join(now.select(F.col(key).alias("b"), "label"), "b").groupBy(F.col("a").alias(key)).agg(F.min("label").alias("heard"))
+        new = now.join(heard, key, "left").select(key, F.least("label", F.coalesce("heard", "label")).alias("label"), (F.coalesce("heard", "label") < F.col("label")).alias("moved"))
+        turn += 1
+        new.write.parquet(f"{path}/{turn}")
+        done = spark.read.parquet(f"{path}/{turn}")
+        if done.where("moved").isEmpty():
+            return done.select(key, "label")

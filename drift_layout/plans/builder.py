@@ -60,8 +60,12 @@ class Sample:
         """Least partition size in sample rows."""
         return max(1, round(b_min * self.fraction))
 
+    region = None  # where the rows lie, if not everywhere
+
     def start(self) -> tuple[Tree, LocalStats | SparkStats]:
         tree = Tree(self.domain, self.rows)
+        if self.region is not None:
+            tree.nodes[0].region = self.region
         return tree, LocalStats(self.x, tree) if self.local else SparkStats(self.coded, tree)
 
 
@@ -122,6 +126,66 @@ def _looked_ahead(tree, stats, n, options, queries, policy):
     return best[1] if best else None
 
 
+def two_tier(df: DataFrame, dims: list[str], past: Workload, delta, b_min: int, coarse_blocks: int = 64, policy: SplitPolicy | None = None, coarse_rows: int = SAMPLE_ROWS, share: float = 1.0) -> Layout:
+    """The drift layout of very large tables: a coarse tree from a small sample, its leaves grown in parallel.
+
+    Leaves of the coarse tree hold about ``coarse_blocks`` blocks.  A larger
+    sample (``share`` of all rows) is dealt by coarse leaf and each leaf is grown
+    where its rows are; only the splits come back (bounded by the number of
+    partitions) and are grafted onto the coarse tree.
+    """
+    sample = Sample(df, dims, coarse_rows)
+    if isinstance(delta, str):
+        delta = estimate_delta(past, sample.domain)
+    coarse = refine(drift(sample, past, delta, b_min * coarse_blocks, policy), sample, b_min * coarse_blocks)
+    tree, domain = coarse.tree, sample.domain
+    wide = stretch(past.over(dims), delta, domain)
+    fine = replace(policy or SplitPolicy(1), b_min=max(1, round(b_min * share)))
+    shared = df.sparkSession.sparkContext.broadcast((tree, wide, fine))
+
+    def label(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            x = np.column_stack([c.to_numpy(zero_copy_only=False) for c in batch.columns])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(shared.value[0].assign(x, at_nodes=True).astype(np.int32))], names=[*dims, "node"])
+
+    def grow_leaf(pdf):
+        import base64
+        import pickle
+
+        import pandas as pd
+
+        tree, wide, policy = shared.value
+        at = int(pdf["node"].iloc[0])
+        part = Sample.of(pdf[dims].to_numpy(float), domain)
+        part.region = tree.nodes[at].region
+        grown = grow(part, wide.take(within(wide, part.region)), policy, "leaf").tree
+        splits = [(n.split, n.children, n.size) for n in grown.nodes]
+        return pd.DataFrame({"node": [at], "tree": [base64.b64encode(pickle.dumps(splits)).decode()]})
+
+    coded = domain.encode(df).na.drop()
+    if share < 1:
+        coded = coded.sample(share, seed=42)
+    labelled = coded.mapInArrow(label, ", ".join([*[f"`{d}` double" for d in dims], "node int"]))
+    for row in labelled.groupBy("node").applyInPandas(grow_leaf, "node int, tree string").collect():
+        _graft(tree, row["node"], row["tree"])
+    return Layout.of(tree, "drift_two_tier")
+
+
+def _graft(tree: Tree, at: int, text: str) -> None:
+    import base64
+    import pickle
+
+    splits = pickle.loads(base64.b64decode(text))  # written by grow_leaf of this very job
+    place = {0: at}
+    tree.nodes[at].size = splits[0][2]
+    for i, (split, children, _) in enumerate(splits):
+        if split is not None:
+            for old, new in zip(children, tree.split(place[i], split), strict=True):
+                place[old] = new
+
+
 # --- methods ------------------------------------------------------------------
 
 def drift(sample: Sample, past: Workload, delta, b_min: int, policy: SplitPolicy | None = None, name: str = "drift") -> Layout:

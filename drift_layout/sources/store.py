@@ -130,3 +130,33 @@ def read(spark: SparkSession, path: str, where: str, layout: Layout | None = Non
 def files_of(spark: SparkSession, path: str, ids: list[int]) -> list[str]:
     """Directories of the given partitions, for readers that take explicit lists."""
     return [f"{path}/data/part_id={i}" for i in ids]
+
+
+def file_bytes(spark: SparkSession, path: str) -> dict[int, int]:
+    """True bytes of each partition's files, by Hadoop's listing."""
+    sc = spark.sparkContext
+    root = sc._jvm.org.apache.hadoop.fs.Path(f"{path}/data")
+    system = root.getFileSystem(sc._jsc.hadoopConfiguration())
+    out = {}
+    for folder in system.listStatus(root):
+        name = folder.getPath().getName()
+        if name.startswith("part_id="):
+            out[int(name[8:])] = system.getContentSummary(folder.getPath()).getLength()
+    return out
+
+
+def bytes_read(spark: SparkSession, path: str, where: str) -> int:
+    """Bytes of the files a predicate reads: the physical check of the cost model."""
+    held = file_bytes(spark, path)
+    _, ids = parts_for(spark, load(spark, path), where)
+    return sum(held.get(i, 0) for i in ids)
+
+
+def export(frame: DataFrame, path: str, kind: str = "json") -> None:
+    """Manifest, workload or results as JSON, Parquet or (nested columns as JSON text) CSV."""
+    if kind == "csv":
+        nested = [n for n, t in frame.dtypes if t.startswith(("array", "struct", "map"))]
+        frame = frame.withColumns({n: F.to_json(n) for n in nested})
+        frame.write.mode("overwrite").option("header", True).csv(path)
+    else:
+        frame.write.mode("overwrite").format(kind).save(path)

@@ -224,3 +224,38 @@ def test_stream_windows_late_rows_and_dedup(spark):
     on_time, late = streams.late_split(rows_, "2024-01-01 01:00:00")
     assert (on_time.count(), late.count()) == (1, 2)
     assert streams.tumbling(rows_, "1 hour").count() == 2 and streams.sliding(rows_, "2 hours", "1 hour").count() == 4
+
+
+def test_two_tier_equals_one_partitioning(spark, lineitem):
+    sample = builder.Sample(lineitem.select(*DIMS), DIMS)
+    past = wl.uniform(sample.domain, 30, 0.2, 1)
+    layout = builder.two_tier(lineitem.select(*DIMS), DIMS, past, 0.01, 20, coarse_blocks=16)
+    r = audit.coverage(lineitem, layout).first()
+    assert r["rows_outside"] == 0 and r["rows_elsewhere"] == 0 and layout.rows.sum() == 6000 and layout.rows.min() >= 20
+    assert cost.mean_cost(layout, past) < cost.mean_cost(builder.unsplit(sample), past)
+
+
+def test_touching_groups_on_the_cluster(spark):
+    from drift_layout.plans.splits import components
+
+    domain = Domain(["a", "b"], np.zeros(2), np.full(2, 100.0))
+    w = wl.uniform(domain, 60, 0.15, 3)
+    got = {r["query_id"]: r["label"] for r in joins.touching_groups(w.to_df(spark), 2, shared.folder(spark, "g"), domain=domain).collect()}
+    assert got == dict(enumerate(components(*w.half_open).tolist()))
+
+
+def test_copies_are_stored_and_read(spark, lineitem):
+    from drift_layout.operators import copies
+
+    sample = builder.Sample(lineitem.select(*DIMS), DIMS)
+    layout = builder.kd_median(sample, 500)
+    w = wl.Workload(DIMS, [[20, 20000]], [[60, 40000]])
+    copies.select(layout, w, cost.floor_of_matrix(sample.x, w, DIMS), 0.5)
+    path = shared.folder(spark, "c")
+    store.write(lineitem, layout, path)
+    where = "l_partkey BETWEEN 30 AND 50 AND l_extendedprice BETWEEN 25000 AND 30000"
+    assert "copy" in store.parts_for(spark, store.load(spark, path), where)[0]
+    assert store.read(spark, path, where).count() == lineitem.where(where).count()
+    assert store.bytes_read(spark, path, "l_partkey < 5") < sum(store.file_bytes(spark, path).values())
+    store.export(store.manifest(spark, layout), f"{path}/csv", "csv")
+    assert spark.read.option("header", True).csv(f"{path}/csv").count() == len(layout.regions) + 1
