@@ -245,7 +245,7 @@ def _sparse_pairs(lists: DataFrame, turn: int) -> DataFrame:
     return picked.select(F.least("doc", "head").alias("a"), F.greatest("doc", "head").alias("b")).distinct()
 
 
-GRID = 2048  # documents of one list on each side of a block
+GRID = 512  # documents of one list on each side of a block
 
 
 def _remaining_pairs(lists: DataFrame, parts: int) -> DataFrame:
