@@ -178,13 +178,14 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
     # classes: equal sets (all of whose n-grams are shared)
     print_of = F.struct("n", F.xxhash64(F.array_sort("grams")), F.xxhash64(F.lit(1), F.array_sort("grams")))
     keyed = held.select("doc", "n", "grams", F.when(F.size("grams") == F.col("n"), print_of).alias("print"))
-    firsts = keyed.where("print is not null").groupBy("print").agg(F.min("doc").alias("class_id"))
+    # aggregates are written before they are joined back: only a join of two plain exchanges is split where a key is hot
+    firsts = stage(keyed.where("print is not null").groupBy("print").agg(F.min("doc").alias("class_id")), "prints")
     classes = stage(keyed.where("print is not null").select("doc", "print").join(firsts, "print").select("doc", "class_id").distinct(), "classes")
     copies = classes.where("doc <> class_id").select("doc")
     alone = held.join(copies, "doc", "left_anti")
     # the global order among class representatives: rare first; n-grams of one representative drop out again
     grams = alone.select("doc", "n", F.explode("grams").alias("gram"))
-    counts = grams.groupBy("gram").agg(F.count("*").alias("df")).where("df > 1")
+    counts = stage(grams.groupBy("gram").agg(F.count("*").alias("df")).where("df > 1"), "counts")
     entries = grams.join(counts, "gram")
     ordered = entries.groupBy("doc").agg(F.max("n").alias("n"), F.array_sort(F.collect_list(F.struct("df", "gram"))).alias("order"))
     ordered = stage(ordered.where(F.size("order") >= _least(F.col("n"))), "order")
@@ -209,7 +210,7 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
         links = found if links is None else links.union(found)
         if turn < ROUNDS or not found.isEmpty():
             labels = components(links, "labels").withColumnRenamed("node", "doc")
-    unstage(held, ordered, pieces, lists)
+    unstage(held, firsts, counts, ordered, pieces, lists)
     return classes, labels.select(F.col("doc").alias("class_id"), "component")
 
 
@@ -237,7 +238,7 @@ def _sparse_pairs(lists: DataFrame, turn: int) -> DataFrame:
     """Each document with the head of its lists in other components that it meets in most of them."""
     head = F.min(F.struct(*([F.col("doc")] if turn == 0 else [F.xxhash64("component", F.lit(turn)), F.xxhash64("doc", F.lit(turn)), F.col("doc")]), "n", "pos", "component"))
     heads = lists.groupBy("gram").agg(head.alias("h"), F.min("component").alias("c1"), F.max("component").alias("c2")).where("c1 <> c2")
-    heads = heads.select("gram", F.col("h.doc").alias("head"), F.col("h.n").alias("hn"), F.col("h.pos").alias("hp"), F.col("h.component").alias("hc"))
+    heads = stage(heads.select("gram", F.col("h.doc").alias("head"), F.col("h.n").alias("hn"), F.col("h.pos").alias("hp"), F.col("h.component").alias("hc")), "heads")
     met = lists.join(heads, "gram").where((F.col("doc") != F.col("head")) & (F.col("component") != F.col("hc")) & _fits(F.col("n"), F.col("pos"), F.col("hn"), F.col("hp")))
     votes = met.groupBy("doc", "head").agg(F.count("*").alias("votes"))
     best = W.partitionBy("doc").orderBy(F.desc("votes"), "head")
@@ -258,7 +259,7 @@ def _remaining_pairs(lists: DataFrame, parts: int) -> DataFrame:
     """
     sizes = lists.groupBy("gram", "component").agg(F.count("*").alias("c"))
     mode = sizes.groupBy("gram").agg(F.max(F.struct("c", "component")).alias("m"), F.count("*").alias("k"), F.sum("c").alias("held"))
-    mode = mode.where("k > 1").select("gram", F.col("m.component").alias("mode"), F.ceil(F.col("held") / GRID).cast("int").alias("blocks"))
+    mode = stage(mode.where("k > 1").select("gram", F.col("m.component").alias("mode"), F.ceil(F.col("held") / GRID).cast("int").alias("blocks")), "modes")
     live = lists.join(mode, "gram").withColumn("mine", F.pmod(F.xxhash64("doc"), "blocks").cast("int"))
     others = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
     row = ["gram", "doc", "n", "pos", "component", "last_df", "last_gram", F.col("mode")]
