@@ -716,4 +716,5 @@ SELECT user_id, min(ts) AS start, count(*) AS n FROM k GROUP BY user_id, j""")(l
 QUERIES["exp_E01"] = experiments.drawn
 for _e in experiments.SWEEPS:
     QUERIES[f"exp_{_e}"] = lambda spark, d, e=_e: experiments.run(spark, d, e, seeds=(42,)).drop("layout_s")
+QUERIES["exp_E03"] = lambda spark, d: experiments.scalability(spark, [d]).drop("query_s")
 QUERIES["exp_E02"] = lambda spark, d: experiments.build_times(spark, d, shared.folder(spark, "build")).select("method", "rows", "partitions")

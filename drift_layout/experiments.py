@@ -217,6 +217,27 @@ def build_times(spark: SparkSession, sf_dir: str, path: str, methods: tuple = _M
     return spark.createDataFrame(rows, "method string, rows bigint, layout_s double, routing_s double, partitions int")
 
 
+def scalability(spark: SparkSession, sf_dirs: list[str], seeds: tuple = (42,), dims: int = 2, path: str | None = None, timed: int = 0) -> DataFrame:
+    """E03: the default setting at several sizes; with ``path`` and ``timed`` also seconds of that many queries through stored layouts."""
+    from .sources import store
+
+    rows = []
+    for sf_dir in sf_dirs:
+        data = Data(spark, sf_dir, "lineitem")
+        for seed in seeds:
+            found = measure(data, Setting(dims=dims), _MAIN, seed)
+            for r in found:
+                seconds = None
+                if path and timed and r["method"] in _MAIN:
+                    sample = data.sample(dims)
+                    past, future = workloads(Setting(dims=dims), sample.domain, seed)
+                    layout = builder.build(r["method"], sample, past, max(1, sample.total // data.blocks))
+                    store.write(data.frame, layout, f"{path}/{r['method']}_{seed}_{sample.total}")
+                    seconds = float(time_queries(spark, f"{path}/{r['method']}_{seed}_{sample.total}", future.take(np.arange(timed))).pruned_s.mean())
+                rows.append((data.sample(dims).total, r["method"], seed, float(r["mean_cost"]), float(r["scan_ratio"]), seconds))
+    return spark.createDataFrame(rows, "rows bigint, method string, seed int, mean_cost double, scan_ratio double, query_s double")
+
+
 def time_queries(spark: SparkSession, path: str, w: wl.Workload, repeat: int = 1) -> pd.DataFrame:
     """E03, E15: seconds from a query to its answer through a stored layout, and by a full scan."""
     from .sources import store
