@@ -14,7 +14,6 @@ from . import distance, experiments, shared
 from . import workload as wl
 from .domain import Domain
 from .functions import sql as sql_functions
-from .geometry import meets_columns
 from .literals import FIXED_DOMAIN, FW1, FW2, FW3, FW4, FW5, FW6, FW7, FW9, GRID, PARTS, boxes_tree, fixed_domain, grid_tree, values, workload
 from .operators import audit, copies, cost, descriptor, joins, rows
 from .plans import builder
