@@ -42,6 +42,7 @@ class Words:
         starts, ends = strip_edges(data, starts, ends)
         prefix = prefix_hashes(data, LOWER_VALUES)
         distinct, at, self.number = np.unique(range_hashes(prefix, starts, ends), return_index=True, return_inverse=True)
+        self.distinct = distinct
         self.word = (distinct % np.uint64(WORD_ROWS)).astype(np.int64)
         s, e = starts[at], ends[at]
         n = np.maximum(e - s - 2, 1)
@@ -167,6 +168,27 @@ class Network:
         return g
 
 
+class _Merged(Words):
+    """The words of several blocks, numbered as one; ``index`` and ``row`` are the windows of all."""
+
+    def __init__(self, blocks: list[Words]):
+        base = np.concatenate([[0], np.cumsum([len(b.distinct) for b in blocks])])
+        _, pick, number = np.unique(np.concatenate([b.distinct for b in blocks]), return_index=True, return_inverse=True)
+        self.word = np.concatenate([b.word for b in blocks])[pick]
+        self.n_pieces = np.concatenate([b.n_pieces for b in blocks])[pick]
+        self.offset = np.concatenate([[0], np.cumsum(self.n_pieces)])
+        start = np.concatenate([b.offset[:-1] + at for b, at in zip(blocks, np.concatenate([[0], np.cumsum([len(b.piece) for b in blocks])]), strict=False)])[pick]
+        inner = np.arange(self.offset[-1]) - np.repeat(self.offset[:-1], self.n_pieces)
+        self.piece = np.concatenate([b.piece for b in blocks])[np.repeat(start, self.n_pieces) + inner]
+        indexes, rows, first_row = [], [], 0
+        for b, at in zip(blocks, base, strict=False):
+            index, row = b.windows()
+            indexes.append(np.where(index < 0, -1, number[np.maximum(index, 0) + at]) if len(index) else index)
+            rows.append(row + first_row)
+            first_row += len(b.first) - 1
+        self.index, self.row = np.concatenate(indexes), np.concatenate(rows)
+
+
 class _Subset(Words):
     """The words of some windows only, renumbered."""
 
@@ -184,9 +206,8 @@ class _Subset(Words):
 
 def train(texts: pa.Array, labels: np.ndarray, epochs: int = EPOCHS, batch: int = 192, seed: int = 9) -> Network:
     """Fit on whole labelled texts."""
-    blocks = [Words(data, bounds) for _, data, bounds in text_blocks(texts, 1 << 40)]
-    words = blocks[0]
-    index, row = words.windows()
+    words = _Merged([Words(data, bounds) for _, data, bounds in text_blocks(texts)])
+    index, row = words.index, words.row
     y = labels[row]
     rng = np.random.default_rng(seed)
     net = Network()
