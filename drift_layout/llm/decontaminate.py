@@ -156,7 +156,7 @@ class Index:
         size = self.essential_size[t]
         index = np.repeat(self.max_at[t] - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum()) if len(t) else np.zeros(0, np.int64)
         key = np.repeat(passage, size) * self.n_blocks + self.max_block[index]
-        # a repeated word counts once a passage: the same word in a passage has the same key and weight, so bounds may only be too large
+        # a word that occurs again counts again, so a bound may only be too large
         if base[-1] * self.n_blocks <= 8_000_000:
             bound = np.bincount(key, self.max_weight[index], minlength=base[-1] * self.n_blocks).reshape(-1, self.n_blocks) + self.common
             p, b = np.nonzero(bound >= threshold - 1e-9)

@@ -21,12 +21,13 @@ linear time; repeated rows are handled one by one; extra columns pass through
 
 from __future__ import annotations
 
-import hashlib
 import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .common import table, text_blocks
 
@@ -401,7 +402,7 @@ def spans_of_batch(field: SpanField, column: pa.Array):
     """(base, all) of each row; rows without a digit, an at sign, an equals sign or a credential word are skipped by their bytes."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    worded = _WORDED(column)
+    worded = _spelled_out(column)
     for first, data, bounds in text_blocks(column):
         total = np.zeros(len(data) + 1, np.int32)
         np.cumsum(_SEEN[data], out=total[1:])
@@ -410,9 +411,8 @@ def spans_of_batch(field: SpanField, column: pa.Array):
             yield all_spans(field, column[first + i].as_py() or "") if flag or worded[first + i] else ([], [])
 
 
-def _WORDED(column: pa.Array) -> np.ndarray:
-    import pyarrow.compute as pc
-
+def _spelled_out(column: pa.Array) -> np.ndarray:
+    """Rows that may hold an address in words."""
     hit = pc.match_substring_regex(column.fill_null(""), r"\((?:at)\)|\[at\]| dot ")
     return hit.to_numpy(zero_copy_only=False)
 
@@ -465,11 +465,5 @@ def mask(docs: DataFrame, field: SpanField | None = None) -> DataFrame:
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from pyspark.sql import functions as F
-
     found = find_spans(table(spark, sf_dir, "documents").select("doc_id", "text"), ["doc_id"])
     return found.select("doc_id", *[f"n_{k}" for k in KINDS[:4]], F.sha2("base", 256).alias("base_sha256"), "spans")
-
-
-def digest(spans) -> str:
-    return hashlib.sha256(joined(spans).encode()).hexdigest()
