@@ -306,6 +306,12 @@ def screened(docs: DataFrame, keys: DataFrame, bits: int = SCREEN_BITS) -> DataF
     return docs.select("doc_id", "text").where("doc_id is not null").withColumn("slot", slot).mapInArrow(test, "doc_id long, text string")
 
 
+def _jumped(labels: DataFrame, up: DataFrame) -> DataFrame:
+    """Labels one pointer further along ``up``."""
+    step = up.select(F.col("node").alias("root"), F.col("root").alias("next"))
+    return labels.join(step, "root", "left").select("node", F.coalesce("next", "root").alias("root"))
+
+
 def components(edges: DataFrame, name: str) -> DataFrame:
     """Smallest node reachable from each node of ``edges(a, b)``: (node, component).
 
@@ -320,18 +326,12 @@ def components(edges: DataFrame, name: str) -> DataFrame:
         both = live.select(F.col("a").alias("node"), F.col("b").alias("to")).union(live.select("b", "a"))
         up = both.groupBy("node").agg(F.min("to").alias("to")).select("node", F.least("node", "to").alias("root"))
         up = stage(up, name)
-        for _ in range(2):
-            up_2 = up.select(F.col("node").alias("root"), F.col("root").alias("next"))
-            up = stage(up.join(up_2, "root", "left").select("node", F.coalesce("next", "root").alias("root")), name)
+        up = stage(_jumped(_jumped(up, up), up), name)
         a = up.select(F.col("node").alias("a"), F.col("root").alias("ra"))
         b = up.select(F.col("node").alias("b"), F.col("root").alias("rb"))
         rest = live.join(a, "a").join(b, "b").where("ra <> rb")
         rest = rest.select(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")).distinct()
-        if labels is None:
-            labels = up
-        else:
-            step = up.select(F.col("node").alias("root"), F.col("root").alias("next"))
-            labels = stage(labels.join(step, "root", "left").select("node", F.coalesce("next", "root").alias("root")), name)
+        labels = up if labels is None else stage(_jumped(labels, up), name)
         live = stage(rest, name)
     if labels is None:
         return spark.createDataFrame([], "node long, component long")

@@ -208,7 +208,7 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
         pairs = _sparse_pairs(spread, turn) if turn < ROUNDS else _remaining_pairs(spread, parts)
         found = stage(_checked(pairs, pieces), "links")
         links = found if links is None else links.union(found)
-        if turn < ROUNDS or not found.isEmpty():
+        if labels is None or not found.isEmpty():
             labels = components(links, "labels").withColumnRenamed("node", "doc")
     unstage(held, firsts, counts, ordered, pieces, lists)
     return classes, labels.select(F.col("doc").alias("class_id"), "component")
