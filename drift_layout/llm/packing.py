@@ -1,7 +1,12 @@
 """Lexical retrieval packing: each window is filled with documents like its seed.
 
 Documents are tokenised once into a stage table (tokens as 16-bit numbers).
-They are dealt by hash into shards of about ``SHARD_TOKENS`` tokens; each shard
+They are dealt by content into shards of about ``SHARD_TOKENS`` tokens: sampled
+leaders, ``LEADERS`` a shard, are compared with every document of the corpus, and
+a document goes to the shard of the leader it scores highest with; leaders that
+are alike share a shard, and one with more documents than a shard holds is split
+by hash.  A seed asks its own shard, so neighbours that prefer another shard's
+leader are missed (the README has the share that is kept).  Each shard
 holds a BM25 inverted index of its documents over token ids, with document
 frequencies counted over the whole corpus.  Starting from a seed document, the
 index returns the unused neighbours in order of score and they fill the
@@ -31,10 +36,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import binary, stage, table, text_blocks, word_hashes, words_of
+from .common import binary, stage, table, text_blocks, unstage, word_hashes, words_of
 
 WINDOW, END_ID, SHARD_TOKENS, QUERY_TERMS, K1, B = 4096, 2, 2_000_000, 16, 1.2, 0.75
-VOCABULARY = 1 << 16
+VOCABULARY, LEADERS, LEADER_TERMS = 1 << 16, 8, 64
 MARK = "<|startoftext|>"
 CACHE_BITS, POOL_IDS = 20, 1 << 24
 _LETTER, _MARKS = np.zeros(256, bool), np.zeros(256, bool)
@@ -182,16 +187,86 @@ def document_frequencies(tokens: DataFrame) -> np.ndarray:
     return df
 
 
+def weights(docs: list[np.ndarray], idf: np.ndarray, mean_length: float):
+    """(document, term, BM25 weight) of the distinct terms, by document and term."""
+    size = np.array([len(d) for d in docs], np.int64)
+    key = np.sort((np.repeat(np.arange(len(docs), dtype=np.uint64), size) << np.uint64(16)) | np.concatenate(docs).astype(np.uint64))
+    new = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+    tf = np.diff(np.append(new, len(key)))
+    doc, term = (key[new] >> np.uint64(16)).astype(np.int64), (key[new] & np.uint64(65535)).astype(np.int64)
+    return doc, term, (idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[doc] / max(mean_length, 1e-9)))).astype(np.float32)
+
+
+class Leaders:
+    """Sampled documents as unit vectors of their heaviest terms, those that are alike side by side."""
+
+    def __init__(self, docs: list[np.ndarray], idf: np.ndarray, mean_length: float):
+        self.idf, self.mean_length = idf, mean_length
+        doc, term, weight = weights(docs, idf, mean_length)
+        order = np.lexsort((term, -weight, doc))
+        place = np.arange(len(doc)) - np.searchsorted(doc, doc)
+        order = order[place < LEADER_TERMS]
+        doc, term, weight = doc[order], term[order], weight[order]
+        weight = weight / np.maximum(np.sqrt(np.bincount(doc, weight**2, minlength=len(docs))), 1e-9)[doc]
+        few = int(np.ceil(np.sqrt(len(docs))))
+        self._keep(doc[doc < few], term[doc < few], weight[doc < few], few)
+        rank = np.argsort(np.argsort(self.route(docs), kind="stable"))
+        self._keep(rank[doc], term, weight, len(docs))
+
+    def _keep(self, leader, term, weight, n):
+        order = np.lexsort((leader, term))
+        self.leader, self.weight, self.n = leader[order], weight[order], n
+        self.at = np.searchsorted(term[order], np.arange(VOCABULARY + 1))
+
+    def route(self, docs: list[np.ndarray]) -> np.ndarray:
+        """The leader of each document; one that has no term of any leader goes by its length."""
+        out, step = [], max(1, (1 << 21) // self.n)
+        for i in range(0, len(docs), step):
+            some = docs[i:i + step]
+            doc, term, weight = weights(some, self.idf, self.mean_length)
+            n = self.at[term + 1] - self.at[term]
+            index = np.arange(n.sum()) + np.repeat(self.at[term] - np.cumsum(n) + n, n)
+            score = np.bincount(np.repeat(doc * self.n, n) + self.leader[index], np.repeat(weight, n) * self.weight[index], len(some) * self.n).reshape(len(some), self.n)
+            best = score.argmax(axis=1)
+            out.append(np.where(score[np.arange(len(some)), best] > 0, best, np.array([len(d) for d in some]) % self.n))
+        return np.concatenate(out)
+
+
+def deal(rows: DataFrame, idf: np.ndarray, mean_length: float, n_tokens: int, shards: int) -> tuple[DataFrame, DataFrame | None]:
+    """``rows`` with ``shard``, and the stage table they are read from."""
+    if shards == 1:
+        return rows.withColumn("shard", F.lit(0).cast("long")), None
+    spark = rows.sparkSession
+    picked = rows.select("ids").orderBy(F.xxhash64("doc_id", "ids"), "ids").limit(shards * LEADERS).toArrow().column("ids").to_pylist()
+    shared = spark.sparkContext.broadcast(Leaders([np.frombuffer(x, np.uint16) for x in picked], idf, mean_length))
+
+    def run(batches):
+        for batch in batches:
+            ids = batch.column("ids").to_pylist()
+            for at in range(0, len(ids), 256):
+                texts = [np.frombuffer(x, np.uint16) for x in ids[at:at + 256]]
+                part = batch.slice(at, len(texts))
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(shared.value.route(texts), pa.int64())], names=["doc_id", "n", "ids", "leader"])
+
+    routed = stage(rows.select("doc_id", "n", "ids").mapInArrow(run, "doc_id long, n long, ids binary, leader long"), "routed")
+    held = np.zeros(len(picked))
+    for r in routed.groupBy("leader").agg(F.sum("n").alias("n")).collect():  # one row a leader
+        held[r["leader"]] = r["n"]
+    each = n_tokens / shards
+    end = np.cumsum(held)
+    first = np.minimum((end - held + each / 2) // each, shards - 1).astype(int)
+    # a leader with more than a shard's tokens has the shards up to its end
+    last = np.where(held > each, np.maximum(first, np.minimum((end - each / 2) // each, shards - 1).astype(int)), first)
+    places = spark.createDataFrame([(i, int(a), int(b - a + 1)) for i, (a, b) in enumerate(zip(first, last, strict=True))], "leader long, first long, span long")
+    dealt = routed.join(F.broadcast(places), "leader").withColumn("shard", F.col("first") + F.pmod(F.xxhash64("doc_id", "ids"), "span"))
+    return dealt.select("doc_id", "n", "ids", "shard"), routed
+
+
 class Index:
     """BM25 inverted index of one shard: postings by token id, weights ready to add."""
 
     def __init__(self, docs: list[np.ndarray], idf: np.ndarray, mean_length: float):
-        size = np.array([len(d) for d in docs], np.int64)
-        key = np.sort((np.repeat(np.arange(len(docs), dtype=np.uint64), size) << np.uint64(16)) | np.concatenate(docs).astype(np.uint64))
-        new = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
-        tf = np.diff(np.append(new, len(key)))
-        doc, term = (key[new] >> np.uint64(16)).astype(np.int64), (key[new] & np.uint64(65535)).astype(np.int64)
-        weight = (idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[doc] / max(mean_length, 1e-9)))).astype(np.float32)
+        doc, term, weight = weights(docs, idf, mean_length)
         # terms of each document by weight, for queries
         order = np.lexsort((term, -weight, doc))
         at = np.searchsorted(doc, np.arange(len(docs) + 1))
@@ -276,7 +351,10 @@ def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW, sh
     shards = max(1, -(-n_tokens // shard_tokens))
     parts = min(max(int(spark.conf.get("spark.sql.shuffle.partitions")), shards // 8), shards)
     shared = spark.sparkContext.broadcast((idf, n_tokens / max(n_docs, 1)))
-    dealt = rows.withColumn("shard", F.pmod(F.xxhash64("doc_id", "ids"), F.lit(shards))).repartition(parts, "shard")
+    dealt, routed = deal(rows, idf, n_tokens / max(n_docs, 1), n_tokens, shards)
+    if routed is not None:
+        unstage(tokens)
+    dealt = dealt.repartition(parts, "shard")
 
     def run(batches):
         idf, mean_length = shared.value
