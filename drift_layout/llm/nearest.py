@@ -5,7 +5,8 @@ row is then indexed by walking down the tree.  A query keeps a priority queue
 of tree nodes ordered by the inner product with their centres and visits leaves
 best first.  How many leaves is calibrated: on sampled queries, whose true
 neighbours inside the sample are known, the number of visits widens until the
-mean recall reaches ``TARGET``; all queries then use that number.
+mean recall reaches ``TARGET``; all queries then visit that number at least,
+and go on until the leaves visited hold ``k`` rows besides the query's own.
 
 Nearness is the largest inner product in double precision; scores are computed
 from the original vectors, so repeated vectors tie exactly and the smaller id
@@ -71,14 +72,15 @@ class MeansTree:
             todo += [(a + k, ids[pick == k]) for k in range(b - a) if (pick == k).any()]
         return out
 
-    def best_first(self, query: np.ndarray, visits: int) -> list[int]:
-        """The first ``visits`` leaves, by the priority queue."""
+    def best_first(self, query: np.ndarray, visits: int, held: np.ndarray | None = None, need: int = 0) -> list[int]:
+        """The first ``visits`` leaves, by the priority queue, and more until ``need`` of the rows ``held`` by leaf are reached."""
         near = self.centres @ query
-        queue, found = [(-near[0], 0)], []
-        while queue and len(found) < visits:
+        queue, found, rows = [(-near[0], 0)], [], 0
+        while queue and (len(found) < visits or held is not None and rows < need):
             _, node = heapq.heappop(queue)
             if self.leaf[node] >= 0:
                 found.append(int(self.leaf[node]))
+                rows += 0 if held is None else held[found[-1]]
             else:
                 for child in range(*self.children[node]):
                     heapq.heappush(queue, (-near[child], child))
@@ -141,32 +143,37 @@ def search(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding", i
     sample = np.array(picked["v"].tolist(), float).reshape(-1, dims)
     tree = MeansTree(sample, leaf_rows)
     visits = calibrated_visits(tree, sample, k, target, CALIBRATION)
-    shared = spark.sparkContext.broadcast((tree, visits))
+    shared = spark.sparkContext.broadcast(tree)
 
     def index(batches):
-        tree = shared.value[0]
+        tree = shared.value
         for b in batches:
             if b.num_rows:
                 rows = _matrix(b.column("v"), dims)
                 yield pa.RecordBatch.from_arrays([pa.array(tree.assign(rows)), b.column("id"), pa.array([r.tobytes() for r in rows], pa.binary())], names=["leaf", "id", "v"])
 
+    rows = good.mapInArrow(index, "leaf long, id long, v binary")
+    asked = good if is_query is None else good.where(is_query)
+    # one row for each leaf: bounded by the sample
+    held = np.zeros(tree.n_leaves, np.int64)
+    for r in rows.groupBy("leaf").count().collect():
+        held[r["leaf"]] = r["count"]
+    sized = spark.sparkContext.broadcast(held)
+    sizes = spark.createDataFrame([(i, -(-int(n) // block)) for i, n in enumerate(held) if n], "leaf long, row_blocks long")
+
     def probe(batches):
-        tree, visits = shared.value
+        tree, held = shared.value, sized.value
         for b in batches:
             if not b.num_rows:
                 continue
             rows = _matrix(b.column("v"), dims)
-            leaves = [tree.best_first(r, visits) for r in rows]
+            leaves = [tree.best_first(r, visits, held, k + 1) for r in rows]
             counts = [len(x) for x in leaves]
             take = np.repeat(np.arange(len(rows)), counts)
             raw = [r.tobytes() for r in rows]
             yield pa.RecordBatch.from_arrays(
                 [pa.array(np.concatenate(leaves).astype(np.int64)), b.column("id").take(pa.array(take)), pa.array([raw[i] for i in take], pa.binary())], names=["leaf", "id", "v"])
 
-    rows = good.mapInArrow(index, "leaf long, id long, v binary")
-    asked = good if is_query is None else good.where(is_query)
-    # one row for each leaf: bounded by the sample
-    sizes = rows.groupBy("leaf").count().select("leaf", F.ceil(F.col("count") / block).cast("long").alias("row_blocks"))
     q_blocks = max(1, -(-asked.count() // block))
     rows = rows.join(F.broadcast(sizes), "leaf").withColumn("rb", F.pmod(F.xxhash64("id"), "row_blocks")).drop("row_blocks")
     rows = rows.withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(q_blocks - 1)))) if q_blocks > 1 else rows.withColumn("qb", F.lit(0))
