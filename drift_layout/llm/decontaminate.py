@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 from .common import strip_edges, table, text_blocks, word_hashes, words_of
 
 PASSAGE, STRIDE, THRESHOLD, OVERLAP, BLOCK, MIN_WORDS = 128, 64, 0.6, 0.7, 8, 5
-K1, B, ESSENTIAL, ITEM_BYTES = 1.2, 0.75, 0.05, 64 << 20
+K1, B, ESSENTIAL, ITEM_BYTES, CELLS = 1.2, 0.75, 0.05, 64 << 20, 8_000_000
 RESULT = "doc_id long, item_id long, score double, question_overlap double, answer_overlap double, first_word long"
 
 
@@ -152,19 +152,23 @@ class Index:
             passage.append(p[ok])
             word.append(at[ok])
         passage, word = np.concatenate(passage), np.concatenate(word)
-        t = term[word]
-        size = self.essential_size[t]
-        index = np.repeat(self.max_at[t] - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum()) if len(t) else np.zeros(0, np.int64)
-        key = np.repeat(passage, size) * self.n_blocks + self.max_block[index]
-        # a word that occurs again counts again, so a bound may only be too large
-        if base[-1] * self.n_blocks <= 8_000_000:
-            bound = np.bincount(key, self.max_weight[index], minlength=base[-1] * self.n_blocks).reshape(-1, self.n_blocks) + self.common
+        step, pairs = max(1, CELLS // self.n_blocks), []
+        if base[-1] > step:
+            order = np.argsort(passage, kind="stable")
+            passage, word = passage[order], word[order]
+        # every (passage, block), a slice of the passages at a time: common terms alone may reach the threshold
+        for low in range(0, int(base[-1]), step):
+            high = min(low + step, int(base[-1]))
+            i, j = np.searchsorted(passage, (low, high)) if base[-1] > step else (0, len(passage))
+            t = term[word[i:j]]
+            size = self.essential_size[t]
+            index = np.repeat(self.max_at[t] - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum()) if len(t) else np.zeros(0, np.int64)
+            key = np.repeat(passage[i:j] - low, size) * self.n_blocks + self.max_block[index]
+            # a word that occurs again counts again, so a bound may only be too large
+            bound = np.bincount(key, self.max_weight[index], minlength=(high - low) * self.n_blocks).reshape(-1, self.n_blocks) + self.common
             p, b = np.nonzero(bound >= threshold - 1e-9)
-        else:
-            distinct, number = np.unique(key, return_inverse=True)
-            bound = np.bincount(number, self.max_weight[index]) + self.common[distinct % self.n_blocks]
-            distinct = distinct[bound >= threshold - 1e-9]
-            p, b = distinct // self.n_blocks, distinct % self.n_blocks
+            pairs.append((p + low, b))
+        p, b = (np.concatenate(x) for x in zip(*pairs, strict=True)) if pairs else (np.zeros(0, np.int64), np.zeros(0, np.int64))
         return self.refine(term, start[p], end[p], row[p], b, threshold)
 
     def refine(self, term, start, end, row, block, threshold, step: int = 8192):
