@@ -1,10 +1,12 @@
 """Benchmark decontamination: every training passage queries a BM25 index of the test items.
 
 A passage is ``PASSAGE`` words; one starts every ``STRIDE`` words, so an item of
-up to ``PASSAGE - STRIDE`` words lies whole in some passage, and longer ones
-still score on their largest part.  Weights are divided by the item's score
-against itself: a score is the share of the item that the passage holds, and
-all items at ``THRESHOLD`` or more are retrieved, however many.
+up to ``PART = PASSAGE - STRIDE`` words lies whole in some passage.  A longer one
+is indexed whole and as parts of ``PART`` words that overlap by half; each part
+lies whole in some passage and is mapped back to its item.  Weights are divided
+by the score of the item or part against itself: a score is the share of it that
+the passage holds (the best of them for a long item), and all at ``THRESHOLD`` or
+more are retrieved, however many.
 
 The index keeps, for each term and block of ``BLOCK`` items, the largest weight.
 A whole text block is screened at once: essential terms (rare in the index)
@@ -37,6 +39,7 @@ from pyspark.sql import functions as F
 from .common import strip_edges, table, text_blocks, word_hashes, words_of
 
 PASSAGE, STRIDE, THRESHOLD, OVERLAP, BLOCK, MIN_WORDS = 128, 64, 0.6, 0.7, 8, 5
+PART = PASSAGE - STRIDE
 K1, B, ESSENTIAL, ITEM_BYTES, CELLS = 1.2, 0.75, 0.05, 64 << 20, 8_000_000
 RESULT = "doc_id long, item_id long, score double, question_overlap double, answer_overlap double, first_word long"
 
@@ -80,9 +83,14 @@ class Index:
         words, bounds = _words(texts)
         keep = [i for i in range(len(ids)) if bounds[i + 1] - bounds[i] >= MIN_WORDS]
         self.ids = np.array([ids[i] for i in keep], np.int64)
-        self.n = len(keep)
-        self.n_blocks = max(1, -(-self.n // BLOCK))
         rows = [words[bounds[i]:bounds[i + 1]] for i in keep]
+        n_items, whole = len(keep), np.array([len(r) for r in rows], np.int64)
+        # the items, then the parts of long ones
+        cuts = [(i, a) for i, r in enumerate(rows) if len(r) > PART for a in [*range(0, len(r) - PART, PART // 2), len(r) - PART]]
+        self.owner = np.array([*range(n_items), *[i for i, _ in cuts]], np.int64)
+        rows += [rows[i][a:a + PART] for i, a in cuts]
+        self.n = len(rows)
+        self.n_blocks = max(1, -(-self.n // BLOCK))
         halves = [split_item(texts[i]) if questions is None else (questions[i], answers[i]) for i in keep]
         parts = [[_words([x])[0] for x in half] for half in halves]
         # trigrams, or the whole of a shorter part
@@ -92,9 +100,10 @@ class Index:
         item = np.repeat(np.arange(self.n), size)
         key, tf = np.unique(number * max(self.n, 1) + item, return_counts=True)
         self.term, self.item = (key // max(self.n, 1)), key % max(self.n, 1)
-        df = np.bincount(self.term, minlength=len(self.terms))
-        idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
-        weight = idf[self.term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[self.item] / max(size.mean() if self.n else 1, 1)))
+        # parts do not count as items
+        df = np.bincount(self.term[self.item < n_items], minlength=len(self.terms))
+        idf = np.log1p((n_items - df + 0.5) / (df + 0.5))
+        weight = idf[self.term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[self.item] / max(whole.mean() if n_items else 1, 1)))
         own = np.bincount(self.item, weight, minlength=self.n)
         self.weight = weight / own[self.item]
         self.at = np.searchsorted(self.term, np.arange(len(self.terms) + 1))
@@ -104,14 +113,14 @@ class Index:
         head = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
         self.max_block, self.max_weight = block[head], np.maximum.reduceat(self.weight, head) if len(head) else np.zeros(0)
         self.max_at = np.searchsorted(self.term[head], np.arange(len(self.terms) + 1))
-        essential = df <= max(2, ESSENTIAL * self.n)
+        essential = df <= max(2, ESSENTIAL * n_items)
         self.essential_size = np.where(essential, np.diff(self.max_at), 0)
         common = np.bincount(self.item, np.where(essential[self.term], 0, self.weight), minlength=self.n_blocks * BLOCK)
         self.common = common.reshape(self.n_blocks, BLOCK).max(axis=1) if self.n else np.zeros(1)
         # block maxima by term as rows, for the second bound (the last row: no term)
         self.rows = np.zeros((len(self.terms) + 1, self.n_blocks), np.float32)
         self.rows[self.term[head], self.max_block] = self.max_weight
-        self.size = size
+        self.size = whole
         # direct-address table of the terms
         bits = max(12, int(len(self.terms) * 8).bit_length())
         self.mask = np.uint64((1 << bits) - 1)
@@ -225,7 +234,8 @@ class Index:
         for start, end, row, block in zip(*self.screen(term, first, threshold), strict=True):
             inside = term[start:end]
             hits = self.wand(np.unique(inside[inside >= 0]), int(block), threshold)
-            for item, score in hits:
+            for unit, score in hits:
+                item = int(self.owner[unit])
                 # an item longer than the passage goes on around it
                 region = words[max(first[row], start - self.size[item]):min(first[row + 1], end + self.size[item])]
                 shares = [float(np.isin(part, grams_of(region, n)).mean()) if n else 1.0 for n, part in self.parts[item]]
