@@ -402,7 +402,7 @@ def spans_of_batch(field: SpanField, column: pa.Array):
     """(base, all) of each row; rows without a digit, an at sign, an equals sign or a credential word are skipped by their bytes."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    worded = _spelled_out(column)
+    worded = _worded(column)
     for first, data, bounds in text_blocks(column):
         total = np.zeros(len(data) + 1, np.int32)
         np.cumsum(_SEEN[data], out=total[1:])
@@ -411,9 +411,9 @@ def spans_of_batch(field: SpanField, column: pa.Array):
             yield all_spans(field, column[first + i].as_py() or "") if flag or worded[first + i] else ([], [])
 
 
-def _spelled_out(column: pa.Array) -> np.ndarray:
-    """Rows that may hold an address in words."""
-    hit = pc.match_substring_regex(column.fill_null(""), r"\((?:at)\)|\[at\]| dot ")
+def _worded(column: pa.Array) -> np.ndarray:
+    """Rows with an address in words or a credential word: whatever words ``_TRIGGER`` takes."""
+    hit = pc.match_substring_regex(column.fill_null(""), r"(?i)password|passwd|pwd|secret|to[k\x{212A}]en|api[_-]?[k\x{212A}]ey|acce[s\x{17F}]{2}[_-]?[k\x{212A}]ey|dot|[(\[]at[)\]]")
     return hit.to_numpy(zero_copy_only=False)
 
 
