@@ -8,9 +8,9 @@ starts in a document with a smaller id; everything is judged on the input.
    the range.  Edges of one document end there.  For the others the task knows
    the source: the smallest document and the first position in it.
 2. Grouped by document, runs of edges with consecutive positions and
-   consecutive source positions have no branching node in between and compact
-   into one path, (start, n, source, source_start); a path ends
-   where the source branches off or the repeat ends.
+   consecutive source positions compact into one path, (start, n, source,
+   source_start), also across nodes where a third document branches off; a path
+   ends where the source branches off or the repeat ends.
 3. A Spark join brings the paths to their documents and, once each, to their
    sources.  Both compute a second, independent hash of the words of the path at
    their own coordinates; a Spark aggregation compares the two.  If a pair
