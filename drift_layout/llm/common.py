@@ -9,14 +9,13 @@ number of rows in an Arrow batch.
 from __future__ import annotations
 
 import atexit
-import gc
 import shutil
 import tempfile
-import time
 import uuid
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,10 +27,12 @@ _U = np.uint64
 # --- stage tables -----------------------------------------------------------
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where none is set."""
+    """The folder all executors share; where none is set, a temporary one on a single machine, and an error on a cluster."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     made = getattr(shared_dir, "made", None)
     if made is None:
         made = shared_dir.made = tempfile.mkdtemp(prefix="stage_")
@@ -60,18 +61,6 @@ def unstage(*frames: DataFrame) -> None:
             p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark delete the shuffle files of steps that nothing refers to any more.
-
-    Spark drops them when the driver's collector finds their plans unreachable,
-    which takes both collectors in turn, and more than once for chains of plans.
-    """
-    for _ in range(3):
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.2)
-
-
 BATCH_ROWS = 1024
 
 
@@ -97,6 +86,28 @@ def partitions(spark: SparkSession, total_bytes: float, each: float = 24e6) -> i
     return int(max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-float(total_bytes or 0) // each), 1))
 
 
+def by_key(docs: DataFrame, name: str) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+    """Documents under a key of their own: ``(core, every, names)``.
+
+    ``core`` (doc_id: the key, text) has one row a key, ``every`` (doc_id, key, text) all rows, null ids without a key.
+    Where no id occurs twice, the key is the id and ``names`` is None.  Else each (id, text) has its own key, in order of the ids,
+    and ``names`` (key, doc_id, copies) is a stage table: rows of one id with different texts are different documents,
+    rows equal in both one document that ``copies`` counts.
+    """
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    known = docs.where("doc_id is not null")
+    if known.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").isEmpty():
+        return known, docs.select("doc_id", F.col("doc_id").alias("key"), "text"), None
+    print_ = F.xxhash64("text").alias("print")
+    each = known.groupBy("doc_id", print_).agg(F.count("*").alias("copies"))
+    # in order over the whole cluster, so that a key is smaller where its id is
+    ordered = each.repartitionByRange("doc_id", "print").sortWithinPartitions("doc_id", "print")
+    names = stage(ordered.select(F.monotonically_increasing_id().alias("key"), "doc_id", "print", "copies"), name)
+    keyed = stage(docs.withColumn("print", print_).join(names.drop("copies"), ["doc_id", "print"], "left").select("doc_id", "key", "text"), name)
+    core = keyed.where("key is not null").dropDuplicates(["key"]).select(F.col("key").alias("doc_id"), "text")
+    return stage(core, name), keyed, names
+
+
 # --- text blocks ------------------------------------------------------------
 
 def text_blocks(column: pa.Array, limit: int = BLOCK_BYTES):
@@ -194,8 +205,42 @@ def range_hashes(prefix: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np
     return mix((prefix[ends] - prefix[starts]) * powers(len(prefix))[1][starts] + (ends - starts).astype(_U))
 
 
-def word_hashes(data, starts, ends, lower=False) -> np.ndarray:
-    return range_hashes(prefix_hashes(data, LOWER_VALUES if lower else BYTE_VALUES), starts, ends)
+_LOWERED = np.arange(256, dtype=np.uint8)
+_LOWERED[65:91] += 32
+_LANE_MASKS = np.array([(1 << (8 * n)) - 1 for n in range(9)], _U)
+LANES = 4  # words of up to eight times as many bytes are hashed in whole arrays
+
+
+def word_hashes(data, starts, ends, lower=False, seed: int = 0) -> np.ndarray:
+    """64-bit hashes of data[start:end]; different seeds give independent hashes.
+
+    Eight bytes at a time go through the finaliser, chained.  Words of one length of up to eight bytes never collide;
+    there is no family of texts that collides whatever the seed, as polynomials modulo 2^64 have.
+    Longer words than ``LANES`` such steps take go through xxh3.
+    """
+    if lower:
+        data = _LOWERED[data]
+    starts, size = np.asarray(starts, np.int64), (np.asarray(ends) - starts).astype(np.int64)
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    lanes = np.ndarray(len(data) + 1, "<u8", padded, strides=(1,))
+    h = mix(size.astype(_U) + _U((seed * 0x9E3779B97F4A7C15 + 0xD1B54A32D192ED03) & (2**64 - 1)))
+    live = None
+    for k in range(LANES):
+        if k:
+            live = np.flatnonzero(size > 8 * k)
+            if not len(live):
+                break
+        at, left = (starts, size) if live is None else (starts[live] + 8 * k, size[live] - 8 * k)
+        mixed = mix((h if live is None else h[live]) ^ (lanes[at] & _LANE_MASKS[np.minimum(left, 8)]))
+        if live is None:
+            h = mixed
+        else:
+            h[live] = mixed
+    far = np.flatnonzero(size > 8 * LANES)
+    if len(far):
+        raw = memoryview(padded)
+        h[far] = [xxhash.xxh3_64_intdigest(raw[a:a + n], seed) for a, n in zip(starts[far].tolist(), size[far].tolist(), strict=True)]
+    return h
 
 
 def window_hashes(words: np.ndarray, first: np.ndarray, k: int):
@@ -321,18 +366,21 @@ def components(edges: DataFrame, name: str) -> DataFrame:
     """
     spark = edges.sparkSession
     live = stage(edges.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a <> b").distinct(), name)
-    labels = None
+    labels = stage(spark.createDataFrame([], "node long, root long"), name)
+    first = True
     while not live.isEmpty():
         both = live.select(F.col("a").alias("node"), F.col("b").alias("to")).union(live.select("b", "a"))
-        up = both.groupBy("node").agg(F.min("to").alias("to")).select("node", F.least("node", "to").alias("root"))
-        up = stage(up, name)
-        up = stage(_jumped(_jumped(up, up), up), name)
+        least = both.groupBy("node").agg(F.min("to").alias("to")).select("node", F.least("node", "to").alias("root"))
+        least = stage(least, name)
+        up = stage(_jumped(_jumped(least, least), least), name)
         a = up.select(F.col("node").alias("a"), F.col("root").alias("ra"))
         b = up.select(F.col("node").alias("b"), F.col("root").alias("rb"))
         rest = live.join(a, "a").join(b, "b").where("ra <> rb")
-        rest = rest.select(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")).distinct()
-        labels = up if labels is None else stage(_jumped(labels, up), name)
-        live = stage(rest, name)
-    if labels is None:
-        return spark.createDataFrame([], "node long, component long")
-    return labels.select("node", F.col("root").alias("component"))
+        rest = stage(rest.select(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")).distinct(), name)
+        new = up if first else stage(_jumped(labels, up), name)
+        unstage(live, least, labels, *([] if first else [up]))
+        labels, live, first = new, rest, False
+    unstage(live)
+    out = labels.select("node", F.col("root").alias("component"))
+    out.stage_path = labels.stage_path
+    return out

@@ -27,9 +27,10 @@ split by the adaptive skew join.
 
 Cases: null and empty texts have no set and link with nothing (n_shingles 0);
 fewer than five words: the whole sequence is one n-gram; repeated rows and ties
-fall into one class; a row with a null id gets its set size, no class and no
-component; an empty table gives an empty result; other columns are ignored.
-N-grams are compared by 64-bit hash.
+fall into one class; rows of one id with different texts are judged each by its
+own text; a row with a null id gets its set size, no class and no component; an
+empty table gives an empty result; other columns are ignored.  N-grams are
+compared by a 64-bit hash of their words, eight bytes at a time (``word_hashes``).
 """
 
 from __future__ import annotations
@@ -40,7 +41,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, DEALT, binary, components, deal_by_doc, gather_by_doc, mix, release, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
+from .common import BLOCK_BYTES, DEALT, binary, by_key, components, deal_by_doc, gather_by_doc, mix, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
 
 WORDS, PERCENT, FRAGMENTS, ROUNDS = 5, 75, 4, 2
 RANGES = 256  # hash ranges at least; a power of two
@@ -66,16 +67,16 @@ def shingle_sets(data: np.ndarray, bounds: np.ndarray, k: int = WORDS):
     return row[new], h[new]
 
 
-def set_sizes(docs: DataFrame, k: int = WORDS) -> DataFrame:
-    """(doc_id, n_shingles) of every row."""
+def set_sizes(every: DataFrame, k: int = WORDS) -> DataFrame:
+    """(doc_id, key, n_shingles) of every row."""
 
     def run(batches):
         for batch in batches:
             n = [np.bincount(shingle_sets(d, b, k)[0], minlength=len(b) - 1) for _, d, b in text_blocks(batch.column("text"))]
             if n:
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(np.concatenate(n).astype(np.int64))], names=["doc_id", "n_shingles"])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("key"), pa.array(np.concatenate(n).astype(np.int64))], names=["doc_id", "key", "n_shingles"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long")
+    return every.select("doc_id", "key", "text").mapInArrow(run, "doc_id long, key long, n_shingles long")
 
 
 def _deal(batches, k, ranges):
@@ -174,7 +175,6 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
     """(doc, class_id) of documents with equals, and (class_id, component) of classes with links."""
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), docs._jdf.rdd().getNumPartitions())
     held = stage(shared_grams(docs, k), "grams")
-    release(docs.sparkSession)
     # classes: equal sets (all of whose n-grams are shared)
     print_of = F.struct("n", F.xxhash64(F.array_sort("grams")), F.xxhash64(F.lit(1), F.array_sort("grams")))
     keyed = held.select("doc", "n", "grams", F.when(F.size("grams") == F.col("n"), print_of).alias("print"))
@@ -198,19 +198,22 @@ def near_duplicates(docs: DataFrame, k: int = WORDS) -> tuple[DataFrame, DataFra
     prefix = ordered.select("doc", "n", shared.alias("m"), F.element_at("order", end).alias("last"), F.posexplode(F.slice("order", 1, end)).alias("i", "o"))
     place = (F.col("n") - F.col("m") + F.col("i")).alias("pos")
     lists = stage(prefix.select("doc", "n", place, F.col("o.gram").alias("gram"), F.col("last.df").alias("last_df"), F.col("last.gram").alias("last_gram")), "lists")
-    release(docs.sparkSession)
-    links = None
-    labels = None
+    links, labels, made = None, None, []
     for turn in range(ROUNDS + 1):
         spread = lists if labels is None else lists.join(labels, "doc", "left").withColumn("component", F.coalesce("component", "doc"))
         if labels is None:
             spread = spread.withColumn("component", F.col("doc"))
         pairs = _sparse_pairs(spread, turn) if turn < ROUNDS else _remaining_pairs(spread, parts)
         found = stage(_checked(pairs, pieces), "links")
+        made.append(found)
         links = found if links is None else links.union(found)
         if labels is None or not found.isEmpty():
-            labels = components(links, "labels").withColumnRenamed("node", "doc")
-    unstage(held, firsts, counts, ordered, pieces, lists)
+            old, labels = labels, components(links, "labels")
+            unstage(*[x for x in [old] if x is not None])
+            path = labels.stage_path
+            labels = labels.withColumnRenamed("node", "doc")
+            labels.stage_path = path
+    unstage(held, firsts, counts, ordered, pieces, lists, *made)
     return classes, labels.select(F.col("doc").alias("class_id"), "component")
 
 
@@ -341,13 +344,37 @@ def _sum_pairs(batches):
     yield pa.RecordBatch.from_arrays([pa.array(pairs["a"][head]), pa.array(pairs["b"][head])], names=["a", "b"])
 
 
+def _labelled(docs: DataFrame, k: int):
+    """(core, every, names) of the documents, and (key, class_key, component) of those with equals or links."""
+    core, every, names = by_key(docs, "join_input")
+    classes, labels = near_duplicates(core, k)
+    of_class = labels.withColumnRenamed("class_id", "class_key")
+    known = classes.select(F.col("doc").alias("key"), F.col("class_id").alias("class_key"))
+    found = known.join(of_class, "class_key", "left").select("key", "class_key", F.coalesce("component", "class_key").alias("component"))
+    alone = of_class.join(known.select(F.col("key").alias("class_key")), "class_key", "left_anti").select(F.col("class_key").alias("key"), "class_key", "component")
+    return every, names, found.unionByName(alone)
+
+
 def join_documents(docs: DataFrame, k: int = WORDS) -> DataFrame:
     """(doc_id, n_shingles, component_id, class_id) of every row."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    classes, labels = near_duplicates(docs, k)
-    out = set_sizes(docs, k).join(classes.withColumnRenamed("doc", "doc_id"), "doc_id", "left")
-    out = out.withColumn("class_id", F.coalesce("class_id", "doc_id")).join(labels, "class_id", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component", "class_id").alias("component_id"), "class_id")
+    every, names, found = _labelled(docs, k)
+    out = set_sizes(every, k).join(found, "key", "left").select("doc_id", "n_shingles", F.coalesce("component", "key").alias("component_id"), F.coalesce("class_key", "key").alias("class_id"))
+    if names is not None:  # keys back to the ids they stand for
+        for c in ("component_id", "class_id"):
+            out = out.join(names.select(F.col("key").alias(c), F.col("doc_id").alias("_id")), c, "left").drop(c).withColumnRenamed("_id", c)
+    return out.select("doc_id", "n_shingles", "component_id", "class_id")
+
+
+def one_of_each(docs: DataFrame, k: int = WORDS) -> DataFrame:
+    """The rows of ``docs``, all columns, without near duplicates: of each group the text with the smallest id stays, once; rows with a null id stay."""
+    _, names, found = _labelled(docs, k)
+    gone = found.where("key <> component")
+    if names is None:
+        return docs.join(gone.select(F.col("key").alias("doc_id")), "doc_id", "left_anti")
+    print_ = F.xxhash64("text")
+    kept = docs.where("doc_id is not null").withColumn("_print", print_).join(
+        names.join(gone.select("key"), "key", "left_anti").select("doc_id", F.col("print").alias("_print")), ["doc_id", "_print"], "left_semi").dropDuplicates(["doc_id", "_print"])
+    return kept.select(*docs.columns).unionByName(docs.where("doc_id is null"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

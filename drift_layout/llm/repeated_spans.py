@@ -12,19 +12,20 @@ starts in a document with a smaller id; everything is judged on the input.
    source_start), also across nodes where a third document branches off; a path
    ends where the source branches off or the repeat ends.
 3. A Spark join brings the paths to their documents and, once each, to their
-   sources.  Both compute a second, independent hash of the words of the path at
-   their own coordinates; a Spark aggregation compares the two.  If a pair
-   differs (two k-mers with the same 64-bit hash), everything runs again with
-   another hash.
+   sources.  Both hash the words of the path at their own coordinates with
+   another seed, which is independent of the first; a Spark aggregation compares
+   the two.  If a pair differs (two k-mers with the same 64-bit hash),
+   everything runs again with other seeds.
 
 Only documents that have or source a path send their text over the network (a
 bitmap of fixed size screens the others; it can only let too many pass).  A
 k-mer of very many documents costs its range task a few bytes a holder.
 
 Cases: null and empty texts have no words (the hash of the empty string);
-fewer than K words: nothing is removed; rows that share an id are taken for
-repeats of one row, and rows with a null id lose nothing and remove nothing;
-repeats inside one document stay; an empty table gives an empty result.
+fewer than K words: nothing is removed; rows that share an id remove nothing
+from each other, whether their texts are equal or not, and each is judged by its
+own text; rows with a null id lose nothing and remove nothing; repeats inside
+one document stay; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -36,15 +37,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, binary, deal_by_doc, gather_by_doc, lists_of, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage, window_hashes, words_of
+from .common import BLOCK_BYTES, DEALT, binary, by_key, deal_by_doc, gather_by_doc, lists_of, powers, range_hashes, screened, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
 
 K, RANGES = 13, 256
 
 
-def _values(seed: int) -> np.ndarray:
-    return BYTE_VALUES if seed == 0 else mix(BYTE_VALUES + np.uint64(seed))
-
-
 # --- step 1: edges by hash range ---------------------------------------------
 
 def _deal(batches, k, ranges, seed):
@@ -53,7 +50,7 @@ def _deal(batches, k, ranges, seed):
         ids = batch.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64)
         for first_row, data, bounds in text_blocks(batch.column("text"), min(max(BLOCK_BYTES, ranges << 12), 1 << 25)):
             starts, ends, first = words_of(data, bounds)
-            at, row, h = window_hashes(range_hashes(prefix_hashes(data, _values(seed)), starts, ends), first, k)
+            at, row, h = window_hashes(word_hashes(data, starts, ends, seed=2 * seed), first, k)
             bucket = (h & np.uint64(ranges - 1)).astype(np.uint16 if ranges <= 65536 else np.uint32)
             order = np.argsort(bucket, kind="stable")
             cut = np.searchsorted(bucket[order], np.arange(ranges + 1))
@@ -180,7 +177,7 @@ def _whole(batches):
             n.append(np.diff(first))
             sha += _kept(data, bounds, starts, ends, first, np.ones(len(starts), bool))
         if n:
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(np.concatenate(n).astype(np.int64)), pa.array(sha)], names=["doc_id", "n_words", "kept_sha256"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("key"), pa.array(np.concatenate(n).astype(np.int64)), pa.array(sha)], names=["doc_id", "key", "n_words", "kept_sha256"])
 
 
 def _ranges(column: pa.Array, rows: int, first_row: int, fields: tuple):
@@ -194,12 +191,11 @@ def _ranges(column: pa.Array, rows: int, first_row: int, fields: tuple):
 
 def _remove(batches, k, seed, with_text):
     """For each document with paths: its result, and the second hash of its paths' words on both sides."""
-    second = mix(_values(seed) ^ np.uint64(0xA0761D6478BD642F))
     for batch in batches:
         for first_row, data, bounds in text_blocks(batch.column("text")):
             rows = len(bounds) - 1
             starts, ends, first = words_of(data, bounds)
-            words = range_hashes(prefix_hashes(data, second), starts, ends)
+            words = word_hashes(data, starts, ends, seed=2 * seed + 1)
             # prefix sums of word hashes weighted by place, for hashes of word ranges
             total = prefix_of_words(words)
             own_row, (start, n, source, source_start) = _ranges(batch.column("own"), rows, first_row, ("start", "n", "source", "source_start"))
@@ -243,16 +239,25 @@ def _words_hash(total, start, end):
     return range_hashes(total, start.astype(np.int64), end.astype(np.int64)) if len(start) else np.zeros(0, np.uint64)
 
 
+def _of_others(paths: DataFrame, names: DataFrame) -> DataFrame:
+    """The paths whose source has another id: the first holder of an edge by key has the smallest id that holds it."""
+    each = paths.select("doc_id", F.explode("own").alias("p"))
+    source = names.select(F.col("key").alias("s"), F.col("doc_id").alias("of_source"))
+    own = names.select(F.col("key").alias("o"), F.col("doc_id").alias("of_own"))
+    kept = each.join(source, F.col("p.source") == F.col("s")).join(own, F.col("doc_id") == F.col("o")).where("of_source <> of_own")
+    return kept.groupBy("doc_id").agg(F.collect_list("p").alias("own"))
+
+
 def remove_repeats(docs: DataFrame, k: int = K, with_text: bool = False) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_sha256) of every row; with ``with_text`` also the kept words of the changed rows."""
-    spark = docs.sparkSession
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    core, every, names = by_key(docs, "spans_input")
     for seed in range(8):
-        paths = stage(repeated_paths(docs, k, seed), "paths")
+        paths = repeated_paths(core, k, seed)
+        paths = stage(paths if names is None else _of_others(paths, names), "paths")
         each = paths.select(F.explode("own").alias("p")).select(F.col("p.source").alias("doc_id"), F.struct(F.col("p.source_start").alias("start"), "p.n").alias("path"))
         asked = each.groupBy("doc_id").agg(F.collect_set("path").alias("asked"))
         both = stage(paths.join(asked, "doc_id", "full"), "both")
-        some = screened(docs, both).join(both, "doc_id")
+        some = screened(core, both).join(both, "doc_id")
         schema = "doc_id long, n_removed long, kept_sha256 string, source long, source_start int, n int, check long" + (", kept string" if with_text else "")
         done = stage(some.mapInArrow(lambda b, seed=seed: _remove(b, k, seed, with_text), schema), "removed")
         wrong = done.where("source is not null").groupBy("source", "source_start", "n").agg(F.min("check").alias("a"), F.max("check").alias("b")).where("a <> b")
@@ -263,9 +268,9 @@ def remove_repeats(docs: DataFrame, k: int = K, with_text: bool = False) -> Data
         unstage(done)
     else:
         raise RuntimeError("verification failed with every hash")
-    whole = docs.mapInArrow(_whole, "doc_id long, n_words long, kept_sha256 string")
-    changed = done.where("source is null and n_removed > 0").select("doc_id", "n_removed", F.col("kept_sha256").alias("sha"), *(["kept"] if with_text else [])).dropDuplicates(["doc_id"])
-    out = whole.join(changed, "doc_id", "left")
+    whole = every.mapInArrow(_whole, "doc_id long, key long, n_words long, kept_sha256 string")
+    changed = done.where("source is null and n_removed > 0").select(F.col("doc_id").alias("key"), "n_removed", F.col("kept_sha256").alias("sha"), *(["kept"] if with_text else []))
+    out = whole.join(changed, "key", "left")
     return out.select("doc_id", "n_words", F.coalesce("n_removed", F.lit(0).cast("long")).alias("n_removed"), F.coalesce("sha", "kept_sha256").alias("kept_sha256"), *(["kept"] if with_text else []))
 
 

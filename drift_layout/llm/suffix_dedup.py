@@ -25,10 +25,10 @@ UTF-8 bytes; matches never cross documents.
 Only documents with a repeated anchor send their text over the network.
 
 Cases: null and empty texts have no bytes; texts under 200 bytes lose nothing;
-rows that share an id and text count as one row here (they lose what other
-rows share with them), and a row with a null id takes no part; periodic texts
-repeat themselves and go; an empty table gives an empty result; extra columns
-are ignored.
+rows that share an id are documents like any others, so rows equal in id and
+text repeat each other and lose everything from 200 bytes on; a row with a null
+id takes no part; periodic texts repeat themselves and go; an empty table gives
+an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -40,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, binary, deal_by_doc, gather_by_doc, lists_of, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage
+from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, binary, by_key, deal_by_doc, gather_by_doc, lists_of, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage
 from .repeated_spans import pack_steps, unpack_steps
 
 LENGTH, GRAM, RANGES, SEGMENT, CHUNK = 200, 32, 256, 1 << 22, 16_384
@@ -159,11 +159,17 @@ def _contexts(batches, ranges):
             prefix = prefix_hashes(data)
             whole = mix(range_hashes(prefix, at - left, at) + np.uint64(1)) ^ range_hashes(prefix, at, at + right)
             _, pick, number, count = np.unique(whole, return_index=True, return_inverse=True, return_counts=True)
-            twice = (count[number] > 1) & (left + right >= LENGTH)
+            # contexts with one hash are held against their first by their bytes; one that differs stays on its own
+            several = np.flatnonzero(count[number] > 1)
+            first = pick[number[several]]
+            alike = (left[several] == left[first]) & (right[several] == right[first])
+            alike[alike] = (_context(data, at, left, right, several[alike]) == _context(data, at, left, right, first[alike])).all(axis=1)
+            pick = np.union1d(pick, several[~alike])
+            twice = several[alike & (np.bincount(first[alike], minlength=len(at))[first] > 1)]
+            twice = twice[(left + right)[twice] >= LENGTH]
             yield from _intervals(ids[row[twice]], (at - left - bounds[row])[twice], (at + right - bounds[row])[twice])
             row, at, left, right = row[pick], at[pick], left[pick], right[pick]
-            index = at[:, None] + np.arange(-LEFT, LENGTH)
-            text = data[np.clip(index, 0, len(data) - 1)] if len(at) else np.zeros((0, SPAN), np.uint8)
+            text = _context(data, at, left, right, np.arange(len(at)))
             h = gram_hashes(data, at)
             bucket = (h & np.uint64(ranges - 1)).astype(np.uint32)
             order = np.argsort(bucket, kind="stable")
@@ -177,6 +183,16 @@ def _contexts(batches, ranges):
                     names=_CONTEXTS)
 
 
+def _context(data, at, left, right, which):
+    """Bytes around some anchors, zero beyond their documents."""
+    if not len(which):
+        return np.zeros((0, SPAN), np.uint8)
+    step = np.arange(-LEFT, LENGTH)
+    text = data[np.clip(at[which, None] + step, 0, len(data) - 1)]
+    text[(step < -left[which, None]) | (step >= right[which, None])] = 0
+    return text
+
+
 _CONTEXTS = ["bucket", "keys", "docs", "places", "lefts", "rights", "texts"]
 
 
@@ -342,8 +358,6 @@ def _match(batches):
 
 def _match_chunk(keys, docs, places, left, right, text):
     # equal contexts collapse
-    blank = np.arange(SPAN)
-    text = np.where((blank >= LEFT - left[:, None]) & (blank < LEFT + right[:, None]), text, 0).astype(np.uint8)
     view = np.concatenate([keys.astype(">u8").view(np.uint8).reshape(-1, 8), left.astype(np.uint8)[:, None], right.astype(np.uint8)[:, None], text], axis=1)
     _, pick, number, count = np.unique(np.ascontiguousarray(view).view(f"V{view.shape[1]}").ravel(), return_index=True, return_inverse=True, return_counts=True)
     by = np.argsort(keys[pick], kind="stable")
@@ -388,28 +402,35 @@ def remove_substrings(docs: DataFrame, with_text: bool = False) -> DataFrame:
     conf = docs.sparkSession.conf
     parts = max(int(conf.get("spark.sql.shuffle.partitions")), 2 * docs._jdf.rdd().getNumPartitions())
     ranges = max(RANGES, 1 << (parts - 1).bit_length())
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows = docs.where("doc_id is not null")
-    dealt = rows.mapInArrow(lambda b: _deal_anchors(b, ranges), "bucket int, docs binary, counts binary, steps binary, keys binary")
+    core, every, names = by_key(docs, "bytes_input")
+    dealt = core.mapInArrow(lambda b: _deal_anchors(b, ranges), "bucket int, docs binary, counts binary, steps binary, keys binary")
     held = dealt.repartition(parts, "bucket").mapInArrow(_repeated_anchors, DEALT)
     held = stage(held.repartition(parts, "bucket").mapInArrow(_places, "doc_id long, places array<int>"), "anchors")
-    some = screened(docs, held).join(held, "doc_id")
+    some = screened(core, held).join(held, "doc_id")
     schema = "bucket int, keys binary, docs binary, places binary, lefts binary, rights binary, texts binary"
     contexts = some.mapInArrow(lambda b: _contexts(b, ranges), schema)
     spread = F.when(F.col("bucket") >= 0, F.col("bucket")).otherwise(F.pmod(F.crc32("docs"), F.lit(1 << 30)).cast("int"))
     found = contexts.repartition(parts, spread).mapInArrow(_match, DEALT)
     spans = stage(found.repartition(parts, "bucket").mapInArrow(_spans, "doc_id long, spans array<struct<start: int, end: int>>"), "spans")
     unstage(held)
-    changed = screened(docs, spans).join(spans, "doc_id").mapInArrow(
+    changed = screened(core, spans).join(spans, "doc_id").mapInArrow(
         lambda b: _cut(b, with_text), "doc_id long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if with_text else ""))
-    changed = changed.withColumnRenamed("kept_sha256", "sha").dropDuplicates(["doc_id"])
+    changed = changed.withColumnRenamed("kept_sha256", "sha").withColumnRenamed("doc_id", "key")
     raw = F.coalesce(F.col("text"), F.lit(""))
-    whole = docs.select("doc_id", F.octet_length(raw).cast("long").alias("n_bytes"), F.sha2(raw.cast("binary"), 256).alias("whole"))
-    out = whole.join(changed, "doc_id", "left")
+    whole = every.select("doc_id", "key", F.octet_length(raw).cast("long").alias("n_bytes"), F.sha2(raw.cast("binary"), 256).alias("whole"))
+    out = whole.join(changed, "key", "left")
     zero = F.lit(0).cast("long")
-    return out.select(
-        "doc_id", "n_bytes", F.coalesce("n_removed", zero).alias("n_removed"), F.coalesce("n_spans", zero).alias("n_spans"),
+    out = out.select(
+        "key", "doc_id", "n_bytes", F.coalesce("n_removed", zero).alias("n_removed"), F.coalesce("n_spans", zero).alias("n_spans"),
         F.coalesce("sha", "whole").alias("kept_sha256"), *(["kept"] if with_text else []))
+    if names is not None:  # rows equal in id and text repeat each other
+        again = names.where("copies > 1").select("key", F.lit(True).alias("again"))
+        gone = F.coalesce("again", F.lit(False)) & (F.col("n_bytes") >= LENGTH)
+        nothing = F.lit(b"")
+        out = out.join(again, "key", "left").withColumns({
+            "n_removed": F.when(gone, F.col("n_bytes")).otherwise(F.col("n_removed")), "n_spans": F.when(gone, F.lit(1).cast("long")).otherwise(F.col("n_spans")),
+            "kept_sha256": F.when(gone, F.sha2(nothing, 256)).otherwise(F.col("kept_sha256")), **({"kept": F.when(gone, nothing).otherwise(F.col("kept"))} if with_text else {})}).drop("again")
+    return out.drop("key")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -85,14 +85,42 @@ def test_repeated_spans_return_texts(docs):
 
 def test_hash_collision_is_noticed(docs, texts, monkeypatch):
     """With a first hash that takes many k-mers for one, verification makes it start again with another."""
-    real = repeated_spans._values
-    monkeypatch.setattr(repeated_spans, "_values", lambda seed: np.ones(256, np.uint64) if seed == 0 else real(seed))
-    first = repeated_spans.repeated_paths(docs.select("doc_id", "text"), seed=0).count()
-    assert first >= 0
+    real = repeated_spans.word_hashes
+    monkeypatch.setattr(repeated_spans, "word_hashes", lambda data, starts, ends, seed=0: (ends - starts).astype(np.uint64) if seed == 0 else real(data, starts, ends, seed=seed))
     got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in repeated_spans.remove_repeats(docs).collect()}
     assert got == brute_spans(list(enumerate(texts)))
 
 
+def test_words_that_collide_in_polynomial_hashes(spark):
+    """Two words of 1,024 bytes whose polynomial hashes modulo 2^64 are equal for every odd base and all byte values."""
+    from llm_cases import frame
+
+    a = "".join("ab"[bin(i).count("1") % 2] for i in range(1024))
+    b = a.translate(str.maketrans("ab", "ba"))
+    rest = " ".join(f"w{i}" for i in range(12))
+    texts = [f"{a} {rest}", f"{b} {rest}", f"{a} {rest}"]
+    got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in repeated_spans.remove_repeats(frame(spark, texts)).collect()}
+    assert got == brute_spans(list(enumerate(texts))) and [got[i][1] for i in range(3)] == [0, 0, 13]
+    texts = [f"{w} one two three" for w in (a, b, a)]
+    found = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.join_documents(frame(spark, texts)).collect()}
+    assert found == dict(enumerate(brute_components(texts))) and [found[i][1] for i in range(3)] == [0, 1, 0]
+
+
+def test_word_hashes_are_of_the_words():
+    rng = np.random.default_rng(8)
+    words = [bytes(rng.integers(33, 126, n).astype(np.uint8)) for n in rng.integers(1, 70, 3000)]
+    words += [w.swapcase() for w in words[:500]] + words[:200]
+    data = np.frombuffer(b" ".join(words), np.uint8)
+    start = np.cumsum([0, *[len(w) + 1 for w in words[:-1]]])
+    end = start + [len(w) for w in words]
+    for lower in (False, True):
+        h = common.word_hashes(data, start, end, lower).tolist()
+        seen = {}
+        for w, x in zip(words, h, strict=True):
+            assert seen.setdefault(w.lower() if lower else w, x) == x
+        assert len(set(seen.values())) == len(seen)
+
+
 def brute_substrings(rows, n=200):
     raw = [(t or "").encode() for _, t in rows]
     count = collections.Counter(b[p:p + n] for b in raw for p in range(len(b) - n + 1))
@@ -136,6 +164,55 @@ def test_spoiled_order_is_repaired():
     assert [text[i].tobytes() for i in order] == [b"aa", b"ab", b"bb", b"cc"]
 
 
+@pytest.fixture(scope="module")
+def shared_ids(spark):
+    """One id with several texts, and rows that repeat whole."""
+    import random
+
+    from llm_cases import prose
+
+    rng = random.Random(31)
+    a, b, c = prose(rng, 90), prose(rng, 70), prose(rng, 500)
+    rows = [(7, a), (7, b), (7, b), (7, None), (3, b), (9, a + " " + b), (9, c), (9, c), (2, c + " end"), (5, prose(rng, 40)), (5, ""), (11, "tiny"), (11, "tiny")]
+    return rows, spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+
+
+def test_repeated_spans_of_shared_ids(shared_ids):
+    rows, df = shared_ids
+    starts = collections.defaultdict(list)
+    for i, t in rows:
+        w = WORD.findall(t or "")
+        for p in range(len(w) - 12):
+            starts[tuple(w[p:p + 13])].append(i)
+    want = []
+    for i, t in rows:
+        w, gone = WORD.findall(t or ""), set()
+        for p in range(len(w) - 12):
+            if min(starts[tuple(w[p:p + 13])]) < i:
+                gone |= set(range(p, p + 13))
+        want.append((i, len(w), len(gone), hashlib.sha256(" ".join(x for p, x in enumerate(w) if p not in gone).encode()).hexdigest()))
+    got = [(r["doc_id"], r["n_words"], r["n_removed"], r["kept_sha256"]) for r in repeated_spans.remove_repeats(df).collect()]
+    assert sorted(got) == sorted(want)
+
+
+def test_substrings_of_shared_ids(shared_ids):
+    rows, df = shared_ids
+    got = [(r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffix_dedup.remove_substrings(df).collect()]
+    assert sorted(got) == sorted((i, *x) for (i, _), x in zip(rows, brute_substrings(rows), strict=True))
+
+
+def test_jaccard_of_shared_ids(shared_ids):
+    rows, df = shared_ids
+    order = sorted(range(len(rows)), key=lambda i: rows[i][0])  # the smallest place of a group has its smallest id
+    found = brute_components([rows[i][1] for i in order])
+    want = sorted((rows[order[i]][0], n, rows[order[root]][0]) for i, (n, root) in enumerate(found))
+    got = sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in jaccard_join.join_documents(df).collect())
+    assert got == want
+    kept = [(r["doc_id"], r["text"]) for r in jaccard_join.one_of_each(df).collect()]
+    roots = {rows[order[i]] for i, (_, root) in enumerate(found) if root == i}
+    assert len(kept) == len(set(kept)) and set(kept) == roots
+
+
 @pytest.mark.parametrize("operator", [jaccard_join.join_documents, repeated_spans.remove_repeats, suffix_dedup.remove_substrings])
 def test_empty_and_null_ids(operator, empty, null_ids):
     assert operator(empty).count() == 0
