@@ -17,14 +17,16 @@ A retrieved item leaks only if enough word trigrams of its question and of its
 answer (all of it, if shorter) lie in the passage or the item's length around it (for items that are one text, the last sentence is
 the answer).
 
-The benchmark is the only thing broadcast; ``ITEM_BYTES`` bounds it, and a
-larger one is refused (split it and unite the results).  Documents pass by once,
-without an exchange.
-
-Cases: null and empty texts and items match nothing; items of fewer than
-``MIN_WORDS`` words are left out (any text would match them); repeated items
-are matched one by one, repeated documents give equal rows; an empty table on
-either side gives an empty result; extra columns are ignored.
+The index is the only thing broadcast; its size follows the benchmark's postings.
+A benchmark of more than ``ITEM_BYTES`` of text is cut into groups of about that
+size by hash of the item, each with its own index, weighed by the statistics of
+all items, so the result does not depend on the cut.  Documents pass by once a
+group, without an exchange.
+
+Cases: null and empty texts and items match nothing; items of one or two words
+(fewer than ``MIN_WORDS``) are left out, as almost any text holds them; repeated
+items are matched one by one, repeated documents give equal rows; an empty table
+on either side gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,9 +38,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import strip_edges, table, text_blocks, word_hashes, words_of
+from .common import stage, strip_edges, table, text_blocks, unstage, word_hashes, words_of
 
-PASSAGE, STRIDE, THRESHOLD, OVERLAP, BLOCK, MIN_WORDS = 128, 64, 0.6, 0.7, 8, 5
+PASSAGE, STRIDE, THRESHOLD, OVERLAP, BLOCK, MIN_WORDS = 128, 64, 0.6, 0.7, 8, 3
 PART = PASSAGE - STRIDE
 K1, B, ESSENTIAL, ITEM_BYTES, CELLS = 1.2, 0.75, 0.05, 64 << 20, 8_000_000
 RESULT = "doc_id long, item_id long, score double, question_overlap double, answer_overlap double, first_word long"
@@ -76,10 +78,21 @@ def grams_of(words: np.ndarray, n: int) -> np.ndarray:
     return np.unique(out)
 
 
+class Statistics:
+    """Number and mean length of the items, and in how many of them each term occurs."""
+
+    def __init__(self, n_items: int, mean_length: float, terms: np.ndarray, df: np.ndarray):
+        order = np.argsort(terms)
+        self.n_items, self.mean_length, self.terms, self.df = n_items, mean_length, terms[order], df[order]
+
+    def of(self, terms: np.ndarray) -> np.ndarray:
+        return self.df[np.searchsorted(self.terms, terms)]
+
+
 class Index:
-    """Inverted index of the items with block maxima."""
+    """Inverted index of the items with block maxima; ``statistics`` are those of all items where these are a part of them."""
 
-    def __init__(self, ids: list[int], texts: list[str], questions: list[str] | None = None, answers: list[str] | None = None):
+    def __init__(self, ids: list[int], texts: list[str], questions: list[str] | None = None, answers: list[str] | None = None, statistics: Statistics | None = None):
         words, bounds = _words(texts)
         keep = [i for i in range(len(ids)) if bounds[i + 1] - bounds[i] >= MIN_WORDS]
         self.ids = np.array([ids[i] for i in keep], np.int64)
@@ -101,9 +114,11 @@ class Index:
         key, tf = np.unique(number * max(self.n, 1) + item, return_counts=True)
         self.term, self.item = (key // max(self.n, 1)), key % max(self.n, 1)
         # parts do not count as items
-        df = np.bincount(self.term[self.item < n_items], minlength=len(self.terms))
-        idf = np.log1p((n_items - df + 0.5) / (df + 0.5))
-        weight = idf[self.term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[self.item] / max(whole.mean() if n_items else 1, 1)))
+        df, of_all, mean_length = np.bincount(self.term[self.item < n_items], minlength=len(self.terms)), n_items, whole.mean() if n_items else 1
+        if statistics is not None:
+            df, of_all, mean_length = statistics.of(self.terms), statistics.n_items, statistics.mean_length
+        idf = np.log1p((of_all - df + 0.5) / (df + 0.5))
+        weight = idf[self.term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * size[self.item] / max(mean_length, 1)))
         own = np.bincount(self.item, weight, minlength=self.n)
         self.weight = weight / own[self.item]
         self.at = np.searchsorted(self.term, np.arange(len(self.terms) + 1))
@@ -113,13 +128,12 @@ class Index:
         head = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
         self.max_block, self.max_weight = block[head], np.maximum.reduceat(self.weight, head) if len(head) else np.zeros(0)
         self.max_at = np.searchsorted(self.term[head], np.arange(len(self.terms) + 1))
-        essential = df <= max(2, ESSENTIAL * n_items)
+        essential = df <= max(2, ESSENTIAL * of_all)
         self.essential_size = np.where(essential, np.diff(self.max_at), 0)
         common = np.bincount(self.item, np.where(essential[self.term], 0, self.weight), minlength=self.n_blocks * BLOCK)
         self.common = common.reshape(self.n_blocks, BLOCK).max(axis=1) if self.n else np.zeros(1)
-        # block maxima by term as rows, for the second bound (the last row: no term)
-        self.rows = np.zeros((len(self.terms) + 1, self.n_blocks), np.float32)
-        self.rows[self.term[head], self.max_block] = self.max_weight
+        # (term, block) of the maxima in order, for the second bound
+        self.max_key = self.term[head] * self.n_blocks + self.max_block
         self.size = whole
         # direct-address table of the terms
         bits = max(12, int(len(self.terms) * 8).bit_length())
@@ -180,15 +194,27 @@ class Index:
         p, b = (np.concatenate(x) for x in zip(*pairs, strict=True)) if pairs else (np.zeros(0, np.int64), np.zeros(0, np.int64))
         return self.refine(term, start[p], end[p], row[p], b, threshold)
 
-    def refine(self, term, start, end, row, block, threshold, step: int = 8192):
+    def refine(self, term, start, end, row, block, threshold, step: int = 4096):
         """The same bound with each distinct term once, by its maximum in the block."""
         keep = []
         for i in range(0, len(start), step):
-            at = start[i:i + step, None] + np.arange(PASSAGE)
-            words = np.where(at < end[i:i + step, None], term[np.minimum(at, len(term) - 1)], -1)
+            # passages come in order, each with its blocks: their distinct terms are found once
+            passage, which = np.unique(start[i:i + step], return_inverse=True)
+            last = np.zeros(len(passage), np.int64)
+            last[which] = end[i:i + step]
+            at = passage[:, None] + np.arange(PASSAGE)
+            words = np.where(at < last[:, None], term[np.minimum(at, len(term) - 1)], -1)
             words.sort(axis=1)
             words[:, 1:][words[:, 1:] == words[:, :-1]] = -1
-            keep.append(self.rows[words, block[i:i + step, None]].sum(axis=1) >= threshold - 1e-5)
+            of, place = np.nonzero(words >= 0)
+            held, cut = words[of, place], np.searchsorted(of, np.arange(len(passage) + 1))
+            n = np.diff(cut)[which]
+            index = np.arange(n.sum()) + np.repeat(cut[which] - np.cumsum(n) + n, n)
+            key = held[index] * self.n_blocks + np.repeat(block[i:i + step], n)
+            near = np.minimum(np.searchsorted(self.max_key, key), len(self.max_key) - 1)
+            add = np.where(self.max_key[near] == key, self.max_weight[near], 0.0)
+            bound = np.bincount(np.repeat(np.arange(len(which)), n), add, minlength=len(which))
+            keep.append(bound >= threshold - 1e-9)
         keep = np.concatenate(keep) if keep else np.zeros(0, bool)
         return start[keep], end[keep], row[keep], block[keep]
 
@@ -243,57 +269,88 @@ class Index:
                     yield int(row), item, score, shares[0], shares[1], int(start - first[row])
 
 
-def build_index(items: DataFrame, limit: int = ITEM_BYTES) -> Index:
-    """Index of ``items`` (item_id, text); refuses a benchmark over ``limit`` bytes."""
+def _statistics(rows: DataFrame) -> Statistics:
+    """Counted on the executors; a row a distinct term of the benchmark comes back."""
+
+    def run(batches):
+        for batch in batches:
+            for _, data, bounds in text_blocks(batch.column("text")):
+                words, first = _block_words(data, bounds)
+                some = np.flatnonzero(np.diff(first) >= MIN_WORDS)
+                sets = [np.unique(words[first[i]:first[i + 1]]) for i in some]
+                if sets:
+                    terms = np.concatenate([*sets, np.zeros(len(sets), np.uint64)])  # and a row an item, with its length
+                    size = np.concatenate([np.zeros(len(terms) - len(some), np.int64), np.diff(first)[some]])
+                    yield pa.RecordBatch.from_arrays([pa.array(terms.view(np.int64)), pa.array(size)], names=["term", "size"])
+
+    counted = rows.select("text").mapInArrow(run, "term long, size long").groupBy("term", (F.col("size") > 0).alias("item")).agg(F.count("*").alias("n"), F.sum("size").alias("words")).toPandas()
+    items, terms = counted[counted["item"]], counted[~counted["item"]]
+    n = int(items["n"].sum())
+    return Statistics(n, float(items["words"].sum()) / max(n, 1), terms["term"].to_numpy(np.int64).view(np.uint64), terms["n"].to_numpy(np.int64))
+
+
+def indexes(items: DataFrame, limit: int = ITEM_BYTES):
+    """Indexes that together hold all ``items`` (item_id, text), one after another, each of about ``limit`` bytes of text at most."""
     columns = ["item_id", "text", *[c for c in ("question", "answer") if {"question", "answer"} <= set(items.columns)]]
     rows = items.select(*columns).where("item_id is not null and text is not null")
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    if size > limit:
-        raise ValueError(f"the benchmark has {size} bytes of text; at most {limit} are broadcast: split it and unite the results")
-    got = rows.orderBy("item_id", "text").collect()
-    extra = [[r[c] or "" for r in got] for c in columns[2:]]
-    return Index([r["item_id"] for r in got], [r["text"] for r in got], *extra)
+    groups = -(-size // max(limit * 4 // 5, 1)) if size > limit else 1
+    statistics = _statistics(rows) if groups > 1 else None
+    for g in range(groups):
+        part = rows if groups == 1 else rows.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(groups)) == g)
+        got = part.orderBy("item_id", "text").collect()
+        extra = [[r[c] or "" for r in got] for c in columns[2:]]
+        yield Index([r["item_id"] for r in got], [r["text"] for r in got], *(extra or (None, None)), statistics)
 
 
-def find_leaks(docs: DataFrame, items: DataFrame, threshold: float = THRESHOLD, overlap: float = OVERLAP) -> DataFrame:
+def find_leaks(docs: DataFrame, items: DataFrame, threshold: float = THRESHOLD, overlap: float = OVERLAP, limit: int = ITEM_BYTES) -> DataFrame:
     """One row for each (document, item) that leaks, with its best passage."""
-    shared = docs.sparkSession.sparkContext.broadcast(build_index(items))
-
-    def run(batches):
-        index = shared.value
-        if not index.n:
-            return
-        for batch in batches:
-            best = {}
-            for first_row, data, bounds in text_blocks(batch.column("text")):
-                for row, item, *values in index.search(*_block_words(data, bounds), threshold, overlap):
-                    key = first_row + row, item
-                    if key not in best or values[0] > best[key][0]:
-                        best[key] = values
-            if best:
-                keys = sorted(best)
-                ids = batch.column("doc_id").take(pa.array([k[0] for k in keys]))
-                columns = [ids, pa.array([int(index.ids[k[1]]) for k in keys], pa.int64())]
-                columns += [pa.array([best[k][i] for k in keys], t) for i, t in enumerate((pa.float64(), pa.float64(), pa.float64(), pa.int64()))]
-                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "item_id", "score", "question_overlap", "answer_overlap", "first_word"])
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, RESULT)
-
-
-def without_leaks(docs: DataFrame, items: DataFrame, threshold: float = THRESHOLD, overlap: float = OVERLAP) -> DataFrame:
-    """The rows of ``docs``, all columns, that leak no item."""
-    shared = docs.sparkSession.sparkContext.broadcast(build_index(items))
-
-    def run(batches):
-        index = shared.value
-        for batch in batches:
-            keep = np.ones(batch.num_rows, bool)
-            for first_row, data, bounds in text_blocks(batch.column("text")) if index.n else ():
-                for row, *_ in index.search(*_block_words(data, bounds), threshold, overlap):
-                    keep[first_row + row] = False
-            yield batch.filter(pa.array(keep))
-
-    return docs.mapInArrow(run, docs.schema)
+    out = None
+    for index in indexes(items, limit):
+        shared = docs.sparkSession.sparkContext.broadcast(index)
+        del index
+        found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lambda b, shared=shared: _leaks(b, shared.value, threshold, overlap), RESULT)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def _leaks(batches, index: Index, threshold: float, overlap: float):
+    for batch in batches if index.n else ():
+        best = {}
+        for first_row, data, bounds in text_blocks(batch.column("text")):
+            for row, item, *values in index.search(*_block_words(data, bounds), threshold, overlap):
+                key = first_row + row, item
+                if key not in best or values[0] > best[key][0]:
+                    best[key] = values
+        if best:
+            keys = sorted(best)
+            ids = batch.column("doc_id").take(pa.array([k[0] for k in keys]))
+            columns = [ids, pa.array([int(index.ids[k[1]]) for k in keys], pa.int64())]
+            columns += [pa.array([best[k][i] for k in keys], t) for i, t in enumerate((pa.float64(), pa.float64(), pa.float64(), pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "item_id", "score", "question_overlap", "answer_overlap", "first_word"])
+
+
+def without_leaks(docs: DataFrame, items: DataFrame, threshold: float = THRESHOLD, overlap: float = OVERLAP, limit: int = ITEM_BYTES) -> DataFrame:
+    """The rows of ``docs``, all columns, that leak no item; what one group of items leaves is written before the next."""
+    left, before = docs, None
+    for index in indexes(items, limit):
+        if left is not docs:
+            written = stage(left, "clean")
+            unstage(*[x for x in [before] if x is not None])
+            left = before = written
+        shared = docs.sparkSession.sparkContext.broadcast(index)
+        del index
+        left = left.mapInArrow(lambda b, shared=shared: _clean(b, shared.value, threshold, overlap), docs.schema)
+    return left
+
+
+def _clean(batches, index: Index, threshold: float, overlap: float):
+    for batch in batches:
+        keep = np.ones(batch.num_rows, bool)
+        for first_row, data, bounds in text_blocks(batch.column("text")) if index.n else ():
+            for row, *_ in index.search(*_block_words(data, bounds), threshold, overlap):
+                keep[first_row + row] = False
+        yield batch.filter(pa.array(keep))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

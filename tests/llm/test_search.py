@@ -44,11 +44,40 @@ def test_nearest_with_awkward_rows(spark):
     assert same.score.iloc[0] == max(np.dot(good[40], good[i]) for i in good if i != 40)
     tied = same[same.score == 1.0].vec_id.tolist()
     assert tied == sorted(tied)
+    # ids that several rows share are reported once, by the nearest of their vectors
+    more = [(1, good[20]), (1, good[20]), (2, [-x for x in good[20]]), (20, [0.0, 0.0, 0.0, 2.0])]
+    both = nearest.search(df.unionByName(spark.createDataFrame(more, "vec_id long, embedding array<double>").withColumn("leaf", F.lit(1)).withColumn("score", F.lit("x"))), is_query=F.col("id") == 20, block=16, target=1.01).toPandas()
+    asked = [good[20], [0.0, 0.0, 0.0, 2.0]]
+    held = [(i, v) for i, v in good.items() if i != 20] + [r for r in more if r[0] != 20]
+    want = {}
+    for i, v in held:
+        want[i] = max(want.get(i, -9.0), *(float((np.array(v) * q).sum()) for q in asked))
+    top = sorted(want, key=lambda i: (-want[i], i))[:20]
+    assert both.sort_values("rank").vec_id.tolist() == top and both["rank"].tolist() == list(range(1, 21))
     few = nearest.search(df.where("vec_id < 5"), is_query=F.col("id") == 0).toPandas()
     assert len(few) == 4
     assert nearest.search(df.where("false")).count() == 0
 
 
+def test_share_of_rows_scored_follows_the_clusters():
+    """Recall is reached with few rows where vectors cluster, and with about half of them where they have no structure."""
+    rng = np.random.default_rng(3)
+    centres = rng.normal(size=(100, 64))
+    for name, rows, most in (("clusters", centres[rng.integers(0, 100, 6000)] + 0.3 * rng.normal(size=(6000, 64)), 0.1), ("none", rng.normal(size=(6000, 64)), 0.75)):
+        rows /= np.linalg.norm(rows, axis=1)[:, None]
+        tree = nearest.MeansTree(rows)
+        visits = nearest.calibrated_visits(tree, rows, 20, nearest.TARGET, 200)
+        leaf = tree.assign(rows)
+        held = np.bincount(leaf, minlength=tree.n_leaves)
+        found = []
+        for q in range(0, 6000, 60):
+            near = rows @ rows[q]
+            near[q] = -np.inf
+            found.append(np.isin(leaf[np.argsort(-near)[:20]], tree.best_first(rows[q], visits, held, 21)).mean())
+        assert np.mean(found) >= 0.9, name
+        assert nearest.share_scored(tree, held, rows[::60], visits) <= most, name
+
+
 def test_urls(spark):
     urls = [(1, "http://WWW.Example.com/en/x?q#f"), (2, "https://example.com/en/"), (3, "http://a.b.net/fr/casino-poker"), (4, "http://x.org/warez"), (5, "http://x.org/casino?poker"),
             (6, "http://x.org/casinos/poker"), (7, None), (8, "no scheme"), (9, ""), (10, "ftp://host"), (11, "http://example.com?x"), (12, "http://notexample.com/en/"), (13, "a://b://c/d")]
@@ -120,8 +149,80 @@ def test_leaks_are_found_and_clean_texts_left(spark, empty, null_ids):
     for frame_, n in ((empty, 0), (null_ids, 5)):
         assert decontaminate.without_leaks(frame_, bench).count() == n
     assert decontaminate.find_leaks(docs, bench.where("false")).count() == 0
-    with pytest.raises(ValueError):
-        decontaminate.build_index(bench, limit=10)
+    # a benchmark over the limit is cut into groups: the same rows and scores
+    whole = sorted(map(tuple, decontaminate.find_leaks(docs, bench).collect()))
+    cut = sorted(map(tuple, decontaminate.find_leaks(docs, bench, limit=1500).collect()))
+    assert [r[:2] for r in cut] == [r[:2] for r in whole] and np.allclose([r[2:] for r in cut], [r[2:] for r in whole])
+    assert decontaminate.without_leaks(docs, bench, limit=1500).count() == len(texts) - 10
+
+
+def plain_leaks(docs, items, passage=128, stride=64, part=64):
+    """The whole query in plain Python: weights, passages, parts of long items, trigram overlaps."""
+    import math
+    import re
+    import string
+
+    strip = string.punctuation
+    words = lambda t: [w for w in (x.lower().strip(strip) or x.lower()[:1] for x in re.findall(r"[^\x20\x09-\x0D]+", t or ""))]
+    held = {i: words(t) for i, t in items if t is not None and len(words(t)) >= 3}
+    n, mean = len(held), sum(map(len, held.values())) / max(len(held), 1)
+    df = {}
+    for w in held.values():
+        for t in set(w):
+            df[t] = df.get(t, 0) + 1
+
+    def weight(w):
+        out = {}
+        for t in set(w):
+            tf = w.count(t)
+            out[t] = math.log1p((n - df[t] + 0.5) / (df[t] + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * len(w) / mean))
+        total = sum(out.values())
+        return {t: x / total for t, x in out.items()}
+
+    units = []
+    for i, w in held.items():
+        units.append((i, weight(w)))
+        if len(w) > part:
+            units += [(i, weight(w[a:a + part])) for a in [*range(0, len(w) - part, part // 2), len(w) - part]]
+    found = set()
+    grams = lambda w, k: {tuple(w[j:j + k]) for j in range(len(w) - k + 1)}
+    texts = dict(items)
+    for doc, text in docs:
+        w = words(text)
+        starts = range(0, max(1, -(-(len(w) - passage) // stride) * stride + 1), stride) if w else ()
+        for s in starts:
+            end = min(s + passage, len(w))
+            inside = set(w[s:end])
+            for i, weights in units:
+                if sum(x for t, x in weights.items() if t in inside) >= decontaminate.THRESHOLD - 1e-9:
+                    region = w[max(0, s - len(held[i])):end + len(held[i])]
+                    shares = []
+                    for half in decontaminate.split_item(texts[i]):
+                        h = words(half)
+                        k = min(3, len(h))
+                        shares.append(len(grams(h, k) & grams(region, k)) / len(grams(h, k)) if k else 1.0)
+                    if min(shares) >= decontaminate.OVERLAP:
+                        found.add((doc, i))
+    return found
+
+
+def test_whole_query_equals_plain_python(spark):
+    rng = random.Random(17)
+    items = [(i, prose(rng, n)) for i, n in enumerate([3, 3, 4, 8, 20, 40, 60, 64, 65, 90, 250, 1000, 30, 30])] + [(50, prose(rng, 25) + ". " + prose(rng, 9)), (51, "yes"), (52, ""), (53, None)]
+    docs = [(i, prose(rng, rng.randrange(1, 600))) for i in range(25)]
+    for i, t in items:
+        w = (t or "").split()
+        if w:
+            a = prose(rng, rng.randrange(200)).split()
+            docs.append((100 + i, " ".join([*a, *w, *prose(rng, 90).split()])))
+            for k in range(0, len(w), 6):  # a changed copy
+                w[k] = "other"
+            docs.append((200 + i, " ".join([*a, *w])))
+    docs += [(300, None), (301, ""), (302, items[5][1].upper() + "!")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in decontaminate.find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), bench).collect()}
+    want = plain_leaks(docs, items)
+    assert got == want and {(100, 0), (110, 10), (111, 11), (302, 5)} <= got
 
 
 # --- packing ------------------------------------------------------------------------
