@@ -2,10 +2,10 @@
 
 Documents are tokenised once into a stage table (tokens as 16-bit numbers).
 They are dealt by content into shards of about ``SHARD_TOKENS`` tokens: sampled
-leaders, ``LEADERS`` a shard, are compared with every document of the corpus, and
-a document goes to the shard of the leader it scores highest with; leaders that
-are alike share a shard, and one with more documents than a shard holds is split
-by hash.  A seed asks its own shard, so neighbours that prefer another shard's
+leaders, ``LEADERS`` a shard and ``MOST_LEADERS`` at most (their index is
+broadcast), are compared with every document of the corpus, and a document goes
+to the shard of the leader it scores highest with; leaders that are alike share a
+shard, and one with more documents than a shard holds is split by row number.  A seed asks its own shard, so neighbours that prefer another shard's
 leader are missed (the README has the share that is kept).  Each shard
 holds a BM25 inverted index of its documents over token ids, with document
 frequencies counted over the whole corpus.  Starting from a seed document, the
@@ -18,8 +18,10 @@ with punctuation after it, so each distinct piece is encoded once per worker
 and texts are put together from the pieces; the result equals encoding the
 whole text.
 
-Query terms of a seed are its ``QUERY_TERMS`` tokens of highest BM25 weight.
-A shard never grows with the data, only their number does.
+A seed asks with all its distinct tokens.  Tokens that more than a tenth of a
+shard's documents hold are rows of a dense matrix there (of bounded size, as the
+tokens of a shard are), the others posting lists.  A shard never grows with the
+data, only their number does.
 
 Cases: null and empty texts are the end token alone; very long texts fill
 windows of their own first; repeated rows are packed one by one; null ids are
@@ -38,8 +40,8 @@ from pyspark.sql import functions as F
 
 from .common import binary, stage, table, text_blocks, unstage, word_hashes, words_of
 
-WINDOW, END_ID, SHARD_TOKENS, QUERY_TERMS, K1, B = 4096, 2, 2_000_000, 16, 1.2, 0.75
-VOCABULARY, LEADERS, LEADER_TERMS = 1 << 16, 8, 64
+WINDOW, END_ID, SHARD_TOKENS, DENSE, K1, B = 4096, 2, 2_000_000, 0.1, 1.2, 0.75
+VOCABULARY, LEADERS, MOST_LEADERS, LEADER_TERMS = 1 << 16, 8, 4096, 64
 MARK = "<|startoftext|>"
 CACHE_BITS, POOL_IDS = 20, 1 << 24
 _LETTER, _MARKS = np.zeros(256, bool), np.zeros(256, bool)
@@ -208,9 +210,8 @@ class Leaders:
         order = order[place < LEADER_TERMS]
         doc, term, weight = doc[order], term[order], weight[order]
         weight = weight / np.maximum(np.sqrt(np.bincount(doc, weight**2, minlength=len(docs))), 1e-9)[doc]
-        few = int(np.ceil(np.sqrt(len(docs))))
-        self._keep(doc[doc < few], term[doc < few], weight[doc < few], few)
-        rank = np.argsort(np.argsort(self.route(docs), kind="stable"))
+        self._keep(doc, term, weight, len(docs))
+        rank = np.argsort(_chain(np.concatenate([x for _, x in self.scores(docs)])))
         self._keep(rank[doc], term, weight, len(docs))
 
     def _keep(self, leader, term, weight, n):
@@ -218,26 +219,42 @@ class Leaders:
         self.leader, self.weight, self.n = leader[order], weight[order], n
         self.at = np.searchsorted(term[order], np.arange(VOCABULARY + 1))
 
-    def route(self, docs: list[np.ndarray]) -> np.ndarray:
-        """The leader of each document; one that has no term of any leader goes by its length."""
-        out, step = [], max(1, (1 << 21) // self.n)
+    def scores(self, docs: list[np.ndarray]):
+        """(documents, their scores with every leader), some documents at a time."""
+        step = max(1, (1 << 21) // self.n)
         for i in range(0, len(docs), step):
             some = docs[i:i + step]
             doc, term, weight = weights(some, self.idf, self.mean_length)
             n = self.at[term + 1] - self.at[term]
             index = np.arange(n.sum()) + np.repeat(self.at[term] - np.cumsum(n) + n, n)
-            score = np.bincount(np.repeat(doc * self.n, n) + self.leader[index], np.repeat(weight, n) * self.weight[index], len(some) * self.n).reshape(len(some), self.n)
+            score = np.bincount(np.repeat(doc * self.n, n) + self.leader[index], np.repeat(weight, n) * self.weight[index], len(some) * self.n)
+            yield some, score.reshape(len(some), self.n).astype(np.float32)
+
+    def route(self, docs: list[np.ndarray]) -> np.ndarray:
+        """The leader of each document; one that has no term of any leader goes by its length."""
+        out = []
+        for some, score in self.scores(docs):
             best = score.argmax(axis=1)
             out.append(np.where(score[np.arange(len(some)), best] > 0, best, np.array([len(d) for d in some]) % self.n))
         return np.concatenate(out)
 
 
+def _chain(similar: np.ndarray) -> np.ndarray:
+    """An order in which each is followed by the one most like it of those left."""
+    left = np.ones(len(similar), bool)
+    order = [0]
+    for _ in range(len(similar) - 1):
+        left[order[-1]] = False
+        order.append(int(np.where(left, similar[order[-1]], -1.0).argmax()))
+    return np.array(order)
+
+
 def deal(rows: DataFrame, idf: np.ndarray, mean_length: float, n_tokens: int, shards: int) -> tuple[DataFrame, DataFrame | None]:
     """``rows`` with ``shard``, and the stage table they are read from."""
     if shards == 1:
         return rows.withColumn("shard", F.lit(0).cast("long")), None
     spark = rows.sparkSession
-    picked = rows.select("ids").orderBy(F.xxhash64("doc_id", "ids"), "ids").limit(shards * LEADERS).toArrow().column("ids").to_pylist()
+    picked = rows.select("ids", F.xxhash64(F.monotonically_increasing_id()).alias("o")).orderBy("o").limit(min(shards * LEADERS, MOST_LEADERS)).toArrow().column("ids").to_pylist()
     shared = spark.sparkContext.broadcast(Leaders([np.frombuffer(x, np.uint16) for x in picked], idf, mean_length))
 
     def run(batches):
@@ -258,7 +275,8 @@ def deal(rows: DataFrame, idf: np.ndarray, mean_length: float, n_tokens: int, sh
     # a leader with more than a shard's tokens has the shards up to its end
     last = np.where(held > each, np.maximum(first, np.minimum((end - each / 2) // each, shards - 1).astype(int)), first)
     places = spark.createDataFrame([(i, int(a), int(b - a + 1)) for i, (a, b) in enumerate(zip(first, last, strict=True))], "leader long, first long, span long")
-    dealt = routed.join(F.broadcast(places), "leader").withColumn("shard", F.col("first") + F.pmod(F.xxhash64("doc_id", "ids"), "span"))
+    # by the number of the row, so that rows equal in everything are spread as well
+    dealt = routed.withColumn("o", F.xxhash64(F.monotonically_increasing_id())).join(F.broadcast(places), "leader").withColumn("shard", F.col("first") + F.pmod("o", "span"))
     return dealt.select("doc_id", "n", "ids", "shard"), routed
 
 
@@ -267,22 +285,30 @@ class Index:
 
     def __init__(self, docs: list[np.ndarray], idf: np.ndarray, mean_length: float):
         doc, term, weight = weights(docs, idf, mean_length)
-        # terms of each document by weight, for queries
-        order = np.lexsort((term, -weight, doc))
-        at = np.searchsorted(doc, np.arange(len(docs) + 1))
-        by_weight = term[order]
-        self.query_terms = [by_weight[at[i]:min(at[i + 1], at[i] + QUERY_TERMS)] for i in range(len(docs))]
+        self.n = len(docs)
+        self.terms, self.term_at = term, np.searchsorted(doc, np.arange(len(docs) + 1))
+        df = np.bincount(term, minlength=VOCABULARY)
+        often = np.flatnonzero(df > max(DENSE * self.n, 16))
+        self.row = np.full(VOCABULARY, -1)
+        self.row[often] = np.arange(len(often))
+        self.dense = np.zeros((len(often), self.n), np.float32)
+        common = self.row[term] >= 0
+        self.dense[self.row[term[common]], doc[common]] = weight[common]
+        doc, term, weight = doc[~common], term[~common], weight[~common]
         order = np.argsort(term, kind="stable")
         self.doc, self.weight = doc[order], weight[order]
         self.at = np.searchsorted(term[order], np.arange(VOCABULARY + 1))
-        self.n = len(docs)
 
     def scores(self, seed: int) -> np.ndarray:
-        out = np.zeros(self.n, np.float32)
-        for t in self.query_terms[seed]:
-            a, b = self.at[t], self.at[t + 1]
-            out[self.doc[a:b]] += self.weight[a:b]  # a document occurs once in a list
-        return out
+        terms = self.terms[self.term_at[seed]:self.term_at[seed + 1]]
+        row = self.row[terms]
+        asked = np.zeros(len(self.dense), np.float32)
+        asked[row[row >= 0]] = 1
+        out = asked @ self.dense
+        rare = terms[row < 0]
+        begin, n = self.at[rare], self.at[rare + 1] - self.at[rare]
+        index = np.arange(n.sum()) + np.repeat(begin - np.cumsum(n) + n, n)
+        return out + np.bincount(self.doc[index], self.weight[index], minlength=self.n).astype(np.float32)
 
 
 def pack_shard(docs: list[np.ndarray], idf: np.ndarray, mean_length: float, window: int = WINDOW):
