@@ -7,9 +7,12 @@ passes read a window of ``WINDOW`` words; attention pools the states into one
 logit.  All overlapping windows (every ``STRIDE`` words) of the whole text are
 scored; a document's score comes from its largest logit.
 
-Training sees at most ``SAMPLE`` labelled rows of each class.  Labels are for
-whole documents, so after a first round on all windows a toxic document is
-represented by its currently highest window, the others by all of theirs.
+Training sees at most ``SAMPLE`` labelled rows of each class, whole.  Labels are
+for whole documents, so after a first round a toxic document is represented by
+its currently highest window, and the others by those of their windows that now
+score highest and a random draw.  ``EPOCH_WINDOWS`` is the length of an epoch in
+windows, drawn anew each time from all windows of the sampled rows; all of them
+are scored before each epoch after the first.
 
 Scoring is one pass over the rows: no exchange, memory bounded by a block of
 text.  Cases: null and empty texts score 0; repeated rows score alike; without
@@ -30,7 +33,7 @@ from .samples import labelled_sample
 
 SAMPLE, WINDOW, STRIDE, MODULUS, HELD, THRESHOLD = 1_500, 32, 24, 4, 2, 0.3
 WORD_ROWS, PIECE_ROWS, INPUT, HIDDEN, EPOCHS = 1 << 13, 1 << 13, 10, 6, 6
-TRAIN_WINDOWS = 12_000  # windows of negative documents used an epoch, at most
+EPOCH_WINDOWS = 12_000
 
 # --- words to table rows ----------------------------------------------------
 
@@ -222,10 +225,10 @@ def train(texts: pa.Array, labels: np.ndarray, epochs: int = EPOCHS, batch: int
             best[1:] = row[positive][order][1:] != row[positive][order][:-1]
             positive = positive[order][best]
             score = np.concatenate([net.logits(vectors, index[negative[i:i + 4096]]) for i in range(0, len(negative), 4096)])
-            hard = negative[np.argsort(-score)[: TRAIN_WINDOWS // 6]]
+            hard = negative[np.argsort(-score)[: EPOCH_WINDOWS // 6]]
             negative = np.unique(np.concatenate([hard, rng.permutation(negative)[: 3 * len(positive)]]))
         else:
-            positive, negative = rng.permutation(positive)[: TRAIN_WINDOWS // 2], rng.permutation(negative)[: TRAIN_WINDOWS // 2]
+            positive, negative = rng.permutation(positive)[: EPOCH_WINDOWS // 2], rng.permutation(negative)[: EPOCH_WINDOWS // 2]
         todo = rng.permutation(np.concatenate([positive, negative]))
         adam.rate = 0.01 * (1 if epoch < epochs - 2 else 0.3)
         for i in range(0, len(todo), batch):

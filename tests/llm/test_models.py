@@ -47,15 +47,17 @@ def test_gradient_of_the_recurrent_network():
         assert g[at] == pytest.approx((up - down) / 2e-3, abs=2e-4)
 
 
-@pytest.mark.parametrize("query,label,modulus,held,least", [(toxicity.query, "toxic", 4, 2, 0.8), (quality.query, "quality", 5, 0, 0.95)])
+@pytest.mark.parametrize("query,label,modulus,held,least", [(toxicity.query, "toxic", 4, 2, 0.93), (quality.query, "quality", 5, 0, 0.98)])
 def test_held_out_accuracy(spark, query, label, modulus, held, least):
-    got = query(spark, SF)
-    assert got.count() == 1000
-    both = got.join(table(spark, SF, "labels").select("doc_id", label), "doc_id").toPandas()
+    """On rows that training never saw; sf0.1, as sf0.01 has some forty toxic rows to learn from."""
+    sf = SF.replace("0.01", "0.1")
+    got = query(spark, sf).cache()
+    assert got.count() == table(spark, sf, "documents").count()
+    both = got.join(table(spark, sf, "labels").select("doc_id", label), "doc_id").toPandas()
     part = both[both.held_out]
     assert len(part) and ((part.score >= 0) & (part.score <= 1)).all() and ((part.score >= 0.3) == (part.predicted == 1)).all()
-    assert area(both.score.to_numpy(), both[label].to_numpy()) >= least
-    folds = spark.range(1000).select(F.col("id"), (remainder(F.col("id"), modulus) == held).alias("h")).toPandas().set_index("id").h
+    assert area(part.score.to_numpy(), part[label].to_numpy()) >= least
+    folds = spark.range(int(both.doc_id.max()) + 1).select(F.col("id"), (remainder(F.col("id"), modulus) == held).alias("h")).toPandas().set_index("id").h
     assert (both.held_out.to_numpy() == folds[both.doc_id].to_numpy()).all()
 
 
@@ -169,6 +171,40 @@ def test_field_gradient(field):
     assert gold
 
 
+def test_decoding_equals_enumeration(field):
+    """The best of all segmentations, scored one by one."""
+    rng = np.random.default_rng(12)
+
+    def every(segments, end):
+        if not end:
+            yield []
+            return
+        for before in every(segments, end - 1):
+            yield [*before, (0, None)]
+        for length, f, a, b in segments[end - 1]:
+            for before in every(segments, end - length):
+                for k in range(1, len(personal_data.KINDS) + 1):
+                    yield [*before, (k, (f, a, b))]
+
+    for text in ["call (555) 123-4567 now", "password = abcdef0123456789", "ab at cd dot com 10.0.0.1", "4111 1111 1111 1111", "x 2024-05-06 y +49 301 234 5678"]:
+        chunks, hot = personal_data.chunked(text)
+        for noise in (0.0, 1.0):
+            other = personal_data.SpanField()
+            other.weights = field.weights + noise * rng.normal(size=field.weights.shape)
+            other.transitions = field.transitions + noise * rng.normal(size=field.transitions.shape)
+            segments = other.segments(text, chunks, hot)
+
+            def score(path, other=other):
+                total, last = 0.0, 0
+                for k, segment in path:
+                    total += other.transitions[last, k] + (other.weights[k - 1] @ segment[0] if segment else 0.0)
+                    last = k
+                return total
+
+            best = max(every(segments, len(segments)), key=score)
+            assert other.decode(segments) == [(s[1], s[2], personal_data.KINDS[k - 1]) for k, s in best if s]
+
+
 def test_adjacent_numbers_are_told_apart(field):
     text = "see +1 (269) 555-3296 4524132264652876 ok"
     base, found = personal_data.all_spans(field, text)
