@@ -665,7 +665,7 @@ def stream_route_counts(spark, d):
     tree.split(right[1], Split("axis", 0.0, 0, 100.0, sizes=[0, 0]))
     path = shared.folder(spark, "stream")
     streams.route_stream(_event_stream(spark, d), Layout.of(tree), path, f"{path}/checkpoint").awaitTermination()
-    return spark.read.parquet(f"{path}/data").groupBy("part_id").agg(F.count("*").alias("n"))
+    return store.stored_rows(spark, path).groupBy("part_id").agg(F.count("*").alias("n"))
 
 
 @named("stream_dedup", "SELECT count(DISTINCT event_id) AS n FROM events")

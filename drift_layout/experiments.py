@@ -251,7 +251,7 @@ def time_queries(spark: SparkSession, path: str, w: wl.Workload, repeat: int = 1
             n = store.read(spark, path, where, layout).count()
             pruned = time.perf_counter() - begun
             begun = time.perf_counter()
-            m = spark.read.parquet(f"{path}/data").where(where).count()
+            m = store.stored_rows(spark, path).where(where).count()
             rows.append((int(w.ids[i]), n, m, pruned, time.perf_counter() - begun))
     return pd.DataFrame(rows, columns=["query_id", "rows", "rows_full", "pruned_s", "full_s"])
 

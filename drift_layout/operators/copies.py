@@ -73,6 +73,6 @@ def rows_of_copies(df: DataFrame, layout: Layout) -> DataFrame:
     return range_join(coded, boxes, [f"_e_{d}" for d in dims]).drop("lo", "hi", *[f"_e_{d}" for d in dims])
 
 
-def write(df: DataFrame, layout: Layout, path: str) -> None:
-    """Store the copies below ``path``."""
-    rows_of_copies(df, layout).repartition(F.col("copy_id"), F.floor(F.rand(7) * 4)).write.partitionBy("copy_id").mode("overwrite").parquet(path)
+def write(df: DataFrame, layout: Layout, path: str, mode: str = "overwrite") -> None:
+    """Store the rows of the copies below ``path``."""
+    rows_of_copies(df, layout).repartition(F.col("copy_id"), F.floor(F.rand(7) * 4)).write.partitionBy("copy_id").mode(mode).parquet(path)

@@ -15,9 +15,9 @@ def plan(layout: Layout, boxes: list[Box]) -> dict:
     """``{'copy': i}`` if one query box lies in a cheaper copy, else ``{'parts': ids}``: the union over the boxes."""
     ids = sorted({i for b in boxes for i in layout.touched(b)})
     if len(boxes) == 1:
-        copy = layout.copy_for(boxes[0])
-        if copy is not None and copy.rows < layout.rows[ids].sum():
-            return {"copy": layout.copies.index(copy)}
+        copy = layout.copy_number(boxes[0])
+        if copy is not None and layout.copies[copy].rows < layout.rows[ids].sum():
+            return {"copy": copy}
     return {"parts": ids}
 
 

@@ -7,6 +7,7 @@ tree, not its size.
 
 from __future__ import annotations
 
+from copy import deepcopy
 from dataclasses import replace
 
 import numpy as np
@@ -16,6 +17,8 @@ from pyspark.sql import functions as F
 from ..distance import estimate_delta
 from ..domain import Domain
 from ..geometry import Box
+from ..operators.rows import assign
+from ..shared import folder
 from ..workload import Workload, stretch, within
 from .splits import SplitPolicy, axis_splits, grouped_splits
 from .stats import LocalStats, SparkStats
@@ -31,23 +34,25 @@ class Sample:
     def __init__(self, df: DataFrame, dims: list[str], rows: int | None = SAMPLE_ROWS, seed: int = 42, back_end: str = "auto", domain: Domain | None = None):
         self.domain = domain or Domain.fit(df, dims)
         coded = self.domain.encode(df).na.drop()
-        self.total = coded.count()
-        self.fraction = 1.0
+        self.total = self.rows = coded.count()
         if rows is not None and self.total > rows:
-            # the same rows on every run: by hash of the values
-            share = rows / self.total
-            modulus = 1 << 20
-            coded = coded.where(F.pmod(F.xxhash64(F.lit(seed), *self.domain.dims), F.lit(modulus)) < int(share * modulus))
-            kept = coded.count()
-            self.fraction = kept / self.total
-            self.rows = kept
+            # by row, whatever its values: each with the same chance, and equal rows apart
+            coded = coded.sample(rows / self.total, seed=seed)
+        # only sampled rows are ever read again: every request of the construction reads this table, not the whole one
+        if back_end != "local" and self.total > 0 and (back_end == "spark" or min(self.total, rows or self.total) > LOCAL_ROWS):
+            path = folder(df.sparkSession, "sample")
+            coded.write.parquet(path)
+            coded = df.sparkSession.read.schema(coded.schema).parquet(path)
+            self.rows, self.path = coded.count(), path
+            self.local = False
         else:
-            self.rows = self.total
-        self.local = back_end == "local" or (back_end == "auto" and self.rows <= LOCAL_ROWS)
+            self.local = True
         self.coded = coded
         self.x = None
         if self.local:
             self.x = np.column_stack([c.to_numpy() for c in coded.toArrow().columns]) if self.rows else np.zeros((0, len(self.domain.dims)))
+            self.rows = len(self.x)
+        self.fraction = self.rows / max(self.total, 1)
 
     @classmethod
     def of(cls, x: np.ndarray, domain: Domain) -> Sample:
@@ -61,6 +66,16 @@ class Sample:
         return max(1, round(b_min * self.fraction))
 
     region = None  # where the rows lie, if not everywhere
+    path = None  # where the sampled rows are staged, if they are
+
+    def measured(self, layout: Layout) -> Layout:
+        """The layout with the sampled rows counted in its leaves: in memory, or by one aggregation."""
+        n = len(layout.regions)
+        if self.local:
+            counts = dict(enumerate(np.bincount(layout.tree.assign(self.x), minlength=n).tolist()))
+        else:
+            counts = {r["part_id"]: r["n"] for r in assign(self.coded, layout).groupBy("part_id").agg(F.count("*").alias("n")).collect()}  # one row a leaf
+        return layout.resized(counts)
 
     def start(self) -> tuple[Tree, LocalStats | SparkStats]:
         tree = Tree(self.domain, self.rows)
@@ -85,11 +100,13 @@ def grow(sample: Sample, workload: Workload, policy: SplitPolicy, name: str) ->
             options = [*cut.get(n, []), *[s for s in [group.get(n)] if s]]
             if not options:
                 continue
-            best = min(options, key=lambda s: (s.cost, s.kind == "group", s.dim, s.cut if s.kind == "axis" else 0.0))
-            if policy.beam > 1:
-                best = _looked_ahead(tree, stats, n, options, open_[n], policy) or best
-            if best.cost < tree.nodes[n].size * len(level[n]):
-                chosen[n] = best
+            options.sort(key=lambda s: (s.cost, s.kind == "group", s.dim, s.cut if s.kind == "axis" else 0.0))
+            options = [s for s in options if s.cost < tree.nodes[n].size * len(level[n])]
+            if options:
+                chosen[n] = options
+        if policy.beam > 1:
+            chosen = _looked_ahead(tree, sample, stats, chosen, open_, policy)
+        chosen = {n: options[0] for n, options in chosen.items()}
         following = {}
         for n, split in chosen.items():
             for child in tree.split(n, split):
@@ -100,30 +117,32 @@ def grow(sample: Sample, workload: Workload, policy: SplitPolicy, name: str) ->
     return Layout.of(tree, name)
 
 
-def _looked_ahead(tree, stats, n, options, queries, policy):
-    """Beam search of one step: the split whose children, each cut once at best, cost least (local samples)."""
-    if not isinstance(stats, LocalStats):
-        return None
-    best = None
-    for split in options:
-        trial = Tree(tree.domain, tree.nodes[n].size)
-        trial.nodes[0] = replace(tree.nodes[n], children=[], split=None)
-        inner = LocalStats(stats.x[stats.rows[n]], trial)
-        inner.tree = trial
-        children = trial.split(0, split)
-        inner.settle([0])
-        total = 0.0
-        for child in children:
-            region = trial.nodes[child].region
-            some = [i for i in range(len(queries[0])) if region.meets(Box(queries[0][i], queries[1][i]))]
-            cost = float(trial.nodes[child].size * len(some))
-            if some and policy.applicable(trial.nodes[child].size):
-                sides = {child: (queries[0][some], queries[1][some])}
-                cost = min([cost, *[s.cost for s in axis_splits(trial, inner, sides, policy)[child]]])
-            total += cost
-        if best is None or total < best[0]:
-            best = total, split
-    return best[1] if best else None
+def _looked_ahead(tree, sample, stats, chosen, open_, policy):
+    """The kept options of each node (``policy.beam`` cuts and the grouped split) in order of what they cost once each of their children is cut at best as well.
+
+    Each option is tried in a copy of the tree: the options of one rank are tried for all nodes of the level together,
+    so a level takes ``beam + 1`` times the requests of a greedy one, with either statistics.
+    """
+    most = max((len(o) for o in chosen.values()), default=0)
+    worth: dict[int, list] = {n: [] for n in chosen}
+    for rank in range(most):
+        trial = deepcopy(tree)
+        children = {n: trial.split(n, o[rank]) for n, o in chosen.items() if len(o) > rank}
+        inner = stats.over(trial, list(children))
+        sides, flat = {}, {}
+        for n, below in children.items():
+            lo, hi = open_[n]
+            for child in below:
+                region = trial.nodes[child].region
+                some = [i for i in range(len(lo)) if region.meets(Box(lo[i], hi[i]))]
+                flat[child] = float(trial.nodes[child].size * len(some))
+                if some and policy.applicable(trial.nodes[child].size):
+                    sides[child] = (lo[some], hi[some])
+        found = axis_splits(trial, inner, sides, policy) if sides else {}
+        for n, below in children.items():
+            total = sum(min([flat[c], *[s.cost for s in found.get(c, [])]]) for c in below)
+            worth[n].append((total, rank))
+    return {n: [chosen[n][rank] for _, rank in sorted(worth[n])] for n in chosen}
 
 
 def two_tier(df: DataFrame, dims: list[str], past: Workload, delta, b_min: int, coarse_blocks: int = 64, policy: SplitPolicy | None = None, coarse_rows: int = SAMPLE_ROWS, share: float = 1.0) -> Layout:
@@ -260,31 +279,41 @@ def kd_median(sample: Sample, b_min: int, levels: int | None = None) -> Layout:
 
 
 def str_pack(sample: Sample, b_min: int) -> Layout:
-    """Sort-tile packing as a tree: each dimension cut into equal slabs in turn (local samples)."""
+    """Sort-tile packing as a tree: each dimension in turn cut into slabs of equally many rows, all nodes of a dimension in one request."""
     tree, stats = sample.start()
-    if not isinstance(stats, LocalStats):
-        raise ValueError("sort-tile packing works on a local sample")
     least, d = sample.block(b_min), len(sample.domain.dims)
-    todo = [(0, 0, max(1, int(sample.rows / (1.25 * least))))]  # room for ties
-    while todo:
-        n, dim, tiles = todo.pop()
-        if tiles < 2 or dim == d:
-            continue
-        slabs = max(1, round(tiles ** (1 / (d - dim))))
-        while slabs > 1:
-            values = np.sort(stats.x[stats.rows[n], dim])
-            cut = values[len(values) // slabs] if len(values) else np.nan
-            k = int(np.searchsorted(values, cut))
-            if k < least or len(values) - k < least:
-                break
-            left, right = tree.split(n, _axis(dim, float(cut), k, len(values)))
-            stats.settle([n])
-            todo.append((left, dim + 1, max(1, tiles // slabs)))
-            n, tiles, slabs = right, tiles - tiles // slabs, slabs - 1
-        todo.append((n, dim + 1, tiles))
+    todo = {0: max(1, int(sample.rows / (1.25 * least)))}  # node -> tiles; room for ties
+    for dim in range(d):
+        slabs = {n: max(1, round(tiles ** (1 / (d - dim)))) for n, tiles in todo.items() if tiles > 1}
+        ranks = {n: [tree.nodes[n].size * i // k for i in range(1, k)] for n, k in slabs.items() if k > 1}
+        values = stats.ranked(ranks, dim) if ranks else {}
+        cuts = {n: [np.unique(v) if k == dim else np.zeros(0) for k in range(d)] for n, v in values.items()}
+        below = stats.cut_counts(cuts) if cuts else {}
+        following = {n: tiles for n, tiles in todo.items() if n not in cuts}
+        for n in cuts:
+            # a slab that ties make too small joins the next one
+            size, kept, last = tree.nodes[n].size, [], 0
+            for cut, rows in zip(cuts[n][dim], below[n][dim], strict=True):
+                if rows - last >= least and size - rows >= least:
+                    kept.append((float(cut), int(rows)))
+                    last = rows
+            for node, rows in _slabs(tree, n, dim, kept, size):
+                following[node] = max(1, round(todo[n] * rows / max(size, 1)))
+        stats.settle_all()
+        todo = following
     return Layout.of(tree, "str_pack")
 
 
+def _slabs(tree: Tree, n: int, dim: int, cuts: list[tuple[float, int]], size: int, base: int = 0):
+    """Cut a node at several places, halving the list of cuts, so that the tree stays flat: the new leaves and their rows."""
+    if not cuts:
+        return [(n, size)]
+    mid = len(cuts) // 2
+    cut, rows = cuts[mid][0], cuts[mid][1] - base
+    left, right = tree.split(n, _axis(dim, cut, rows, size))
+    return _slabs(tree, left, dim, cuts[:mid], rows, base) + _slabs(tree, right, dim, cuts[mid + 1:], size - rows, base + rows)
+
+
 METHODS = ("kd_median", "query_edge", "drift")
 
 

@@ -8,6 +8,8 @@ the same tree.
 
 from __future__ import annotations
 
+from copy import copy
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -29,6 +31,22 @@ class LocalStats:
         self.rows = {0: np.arange(len(self.x))}
         self.floor = 1e-9 * tree.domain.length
 
+    def over(self, tree: Tree, split: list[int]) -> LocalStats:
+        """The statistics of a copy of the tree in which some nodes are split."""
+        other = copy(self)
+        other.tree, other.rows = tree, dict(self.rows)
+        other.settle(split)
+        return other
+
+    def settle_all(self) -> None:
+        """Hand rows down until they lie in leaves."""
+        while todo := [n for n in self.rows if self.tree.nodes[n].children]:
+            self.settle(todo)
+
+    def ranked(self, ranks: dict[int, list[int]], dim: int) -> dict[int, np.ndarray]:
+        """Values at the given places (from 0) of each node's rows in order of one dimension."""
+        return {n: np.sort(self.x[self.rows[n], dim])[k] for n, k in ranks.items()}
+
     def medians(self, nodes: list[int]) -> dict[int, np.ndarray]:
         """Lower median of each dimension (a value that occurs)."""
         out = {}
@@ -90,6 +108,13 @@ class SparkStats:
     def settle(self, nodes: list[int]) -> None:
         """Nothing to move: nodes are derived from the tree."""
 
+    def settle_all(self) -> None:
+        """Nothing to move here either."""
+
+    def over(self, tree: Tree, split: list[int]) -> SparkStats:
+        """The statistics of a copy of the tree in which some nodes are split."""
+        return SparkStats(self.coded, tree)
+
     def _run(self, per_batch, schema: str, state) -> DataFrame:
         shared = self.spark.sparkContext.broadcast((self.tree, state))
         names = self.dims
@@ -109,20 +134,57 @@ class SparkStats:
         return self.coded.mapInArrow(run, schema)
 
     def medians(self, nodes: list[int]) -> dict[int, np.ndarray]:
-        wanted = sorted(nodes)
-        shared = self.spark.sparkContext.broadcast(self.tree)
-        dims = self.dims
+        d = len(self.dims)
+        sizes = {n: self.tree.nodes[n].size for n in nodes}
+        got = self._at({(n, k, 0): max(-(-sizes[n] // 2) - 1, 0) for n in nodes for k in range(d) if sizes[n]})
+        return {n: np.array([got.get((n, k, 0), np.nan) for k in range(d)]) for n in nodes}
+
+    def ranked(self, ranks, dim):
+        got = self._at({(n, dim, i): k for n, places in ranks.items() for i, k in enumerate(places)})
+        return {n: np.array([got[n, dim, i] for i in range(len(places))]) for n, places in ranks.items()}
+
+    def _at(self, places: dict[tuple[int, int, int], int], slots: int = 1024) -> dict[tuple[int, int, int], float]:
+        """The value at a place of (node, dimension), for many at once, by narrowing histograms: what comes back is bounded by places x slots."""
+        low, high, below = {}, {}, {}
+        wanted = {}
+        for n, d, _ in places:
+            wanted.setdefault(n, set()).add(d)
+
+        def spans(n, x, dims):
+            return [(n, d, float(x[:, d].min()), float(x[:, d].max())) for d in sorted(dims)]
+
+        got = self._run(spans, "node int, dim int, a double, b double", wanted).groupBy("node", "dim").agg(F.min("a").alias("a"), F.max("b").alias("b")).collect()
+        ends = {(r["node"], r["dim"]): (r["a"], r["b"]) for r in got}
+        for key in places:
+            low[key], high[key] = ends[key[:2]]
+            below[key] = 0
+        while open_ := {key for key in places if low[key] < high[key]}:
+            state = {n: sorted({(d, low[n, d, i], high[n, d, i]) for m, d, i in open_ if m == n}) for n in {key[0] for key in open_}}
+
+            def histogram(n, x, windows):
+                rows = []
+                for d, a, b in windows:
+                    v = x[:, d]
+                    v = np.sort(v[(v >= a) & (v <= b)])
+                    if len(v):
+                        s = np.minimum(((v - a) / (b - a) * slots).astype(np.int64), slots - 1)
+                        at = np.flatnonzero(np.append(True, s[1:] != s[:-1]))
+                        end = np.append(at[1:], len(v))
+                        rows += [(n, d, a, b, int(s[i]), int(j - i), float(v[i]), float(v[j - 1])) for i, j in zip(at, end, strict=True)]
+                return rows
 
-        def label(batches):
-            for batch in batches:
-                x = np.column_stack([batch.column(d).to_numpy(zero_copy_only=False) for d in dims]).astype(float)
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(shared.value.assign(x, at_nodes=True).astype(np.int32))], names=[*dims, "node"])
-
-        labelled = self.coded.mapInArrow(label, ", ".join([*[f"`{d}` double" for d in dims], "node int"])).where(F.col("node").isin(wanted))
-        # the lower median, a value that occurs
-        exact = [F.expr(f"percentile_disc(0.5) WITHIN GROUP (ORDER BY `{d}`)").alias(f"m{i}") for i, d in enumerate(dims)]
-        got = {r["node"]: np.array([r[f"m{i}"] for i in range(len(dims))], float) for r in labelled.groupBy("node").agg(*exact).collect()}
-        return {n: got.get(n, np.full(len(dims), np.nan)) for n in nodes}
+            got = self._run(histogram, "node int, dim int, lo double, hi double, slot int, k long, a double, b double", state).groupBy("node", "dim", "lo", "hi", "slot").agg(
+                F.sum("k").alias("k"), F.min("a").alias("a"), F.max("b").alias("b")).collect()
+            by: dict = {}
+            for r in got:
+                by.setdefault((r["node"], r["dim"], r["lo"], r["hi"]), []).append((r["slot"], r["k"], r["a"], r["b"]))
+            for key in open_:
+                for _, count, a, b in sorted(by[key[0], key[1], low[key], high[key]]):
+                    if below[key] + count > places[key]:
+                        low[key], high[key] = a, b
+                        break
+                    below[key] += count
+        return low
 
     def cut_counts(self, cuts):
         def per_batch(n, x, by_dim):

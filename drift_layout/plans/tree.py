@@ -134,6 +134,7 @@ class Layout:
     fine: list[tuple[np.ndarray, np.ndarray]] | None = None  # boxes of each partition
     copies: list[Copy] = field(default_factory=list)
     row_bytes: float = 1.0
+    batches: list[str] = field(default_factory=list)  # named batches that were appended
 
     @property
     def dims(self) -> list[str]:
@@ -160,7 +161,12 @@ class Layout:
             ids = [i for i in ids if bool(meets(q.lo, q.hi, *self.fine[i]).any())]
         return ids
 
+    def copy_number(self, q: Box) -> int | None:
+        """Number of the smallest copy that contains the query."""
+        held = [i for i, c in enumerate(self.copies) if (c.box.lo <= q.lo).all() and (q.hi <= c.box.hi).all()]
+        return min(held, key=lambda i: (self.copies[i].rows, self.copies[i].query), default=None)
+
     def copy_for(self, q: Box) -> Copy | None:
         """Smallest copy that contains the query."""
-        inside_ = [c for c in self.copies if (c.box.lo <= q.lo).all() and (q.hi <= c.box.hi).all()]
-        return min(inside_, key=lambda c: (c.rows, c.query), default=None)
+        i = self.copy_number(q)
+        return None if i is None else self.copies[i]

@@ -12,8 +12,10 @@ from pyspark.sql import SparkSession
 
 def folder(spark: SparkSession, name: str) -> str:
     """A fresh path below the shared folder of the cluster (a temporary one only where none is set, as in tests)."""
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = getattr(folder, "made", None)
         if root is None:
             root = folder.made = tempfile.mkdtemp(prefix="layout_")

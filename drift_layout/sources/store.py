@@ -1,21 +1,25 @@
 """Writing a layout and reading through it.
 
-One directory a partition (``part_id=...``) below ``data/``; the manifest with
-regions, sizes and fine boxes lies beside it as Parquet, the tree as JSON.  The
-one big shuffle of a build is the write; partitions much larger than the others
-(remainders) are salted over several tasks first.
+One directory a partition (``part_id=...``) below ``data/``, and below
+``batches/`` what was appended; the manifest with regions, sizes and fine boxes
+lies beside it as Parquet, the tree as JSON, in versions.  The one big shuffle of
+a build is the write; partitions much larger than the others (remainders) are
+salted over several tasks first.
 """
 
 from __future__ import annotations
 
 import json
+import uuid
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..domain import Domain
+from ..domain import Domain, encoded
 from ..geometry import Box, Region
+from ..operators.copies import rows_of_copies
+from ..operators.copies import write as write_copies
 from ..operators.router import part_filter, plan
 from ..operators.rows import assign
 from ..plans.tree import Copy, Layout, Node, Split, Tree
@@ -49,7 +53,7 @@ def to_json(layout: Layout) -> str:
     fine = None if layout.fine is None else [[a.tolist(), b.tolist()] for a, b in layout.fine]
     copies = [[c.box.lo.tolist(), c.box.hi.tolist(), c.rows, c.query] for c in layout.copies]
     d = layout.domain
-    return json.dumps({"name": layout.name, "dims": d.dims, "kinds": d.kinds, "lo": d.lo.tolist(), "hi": d.hi.tolist(), "rows": layout.rows.tolist(), "row_bytes": layout.row_bytes, "nodes": nodes, "fine": fine, "copies": copies})
+    return json.dumps({"name": layout.name, "dims": d.dims, "kinds": d.kinds, "lo": d.lo.tolist(), "hi": d.hi.tolist(), "rows": layout.rows.tolist(), "row_bytes": layout.row_bytes, "nodes": nodes, "fine": fine, "copies": copies, "batches": layout.batches})
 
 
 def from_json(text: str) -> Layout:
@@ -66,11 +70,12 @@ def from_json(text: str) -> Layout:
     d = len(domain.dims)
     layout.fine = None if x["fine"] is None else [(np.array(a).reshape(-1, d), np.array(b).reshape(-1, d)) for a, b in x["fine"]]
     layout.copies = [Copy(Box(a, b), n, q) for a, b, n, q in x["copies"]]
+    layout.batches = x.get("batches", [])
     return layout
 
 
-def write(df: DataFrame, layout: Layout, path: str, files: int | None = None, sort: bool = True) -> Layout:
-    """Route and store all rows; the layout comes back with true sizes."""
+def _put(df: DataFrame, layout: Layout, data: str, mode: str, files: int | None = None, sort: bool = True) -> dict[int, int]:
+    """Route rows and write them by partition, each in few files: the rows of each partition."""
     routed = assign(df, layout)
     counts = {r["part_id"]: r["rows"] for r in routed.groupBy("part_id").agg(F.count("*").alias("rows")).collect()}  # one row a partition
     large = {i: -(-n // SALT_ROWS) for i, n in counts.items() if n > SALT_ROWS}
@@ -81,26 +86,132 @@ def write(df: DataFrame, layout: Layout, path: str, files: int | None = None, so
     ranged = routed.withColumn("_salt", salt).repartitionByRange(tasks, "part_id", "_salt").drop("_salt")
     if sort:
         ranged = ranged.sortWithinPartitions("part_id", *layout.dims)
-    ranged.write.mode("overwrite").partitionBy("part_id").parquet(f"{path}/data")
-    layout.resized(counts)
+    ranged.write.mode(mode).partitionBy("part_id").parquet(data)
+    return counts
+
+
+def _publish(spark: SparkSession, layout: Layout, path: str) -> None:
+    """Write manifest and tree as the next version.  A version is there once its tree file has its name: readers see the old one or the new one."""
+    version = (_versions(spark, path) or [-1])[-1] + 1
+    manifest(spark, layout).coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest/version={version}")
+    work = f"{path}/layout/.{uuid.uuid4().hex}"
+    spark.createDataFrame([(to_json(layout),)], "value string").coalesce(1).write.text(work)
+    system, root = _system(spark, f"{path}/layout")
+    part = next(f.getPath() for f in system.listStatus(_path(spark, work)) if f.getPath().getName().startswith("part-"))
+    if not system.rename(part, _path(spark, f"{path}/layout/{version}.json")):
+        raise RuntimeError(f"another writer published version {version} of {path}")
+    system.delete(_path(spark, work), True)
+
+
+def _path(spark: SparkSession, path: str):
+    return spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+
+
+def _system(spark: SparkSession, path: str):
+    root = _path(spark, path)
+    return root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), root
+
+
+def _versions(spark: SparkSession, path: str) -> list[int]:
+    system, root = _system(spark, f"{path}/layout")
+    if not system.exists(root):
+        return []
+    names = [f.getPath().getName() for f in system.listStatus(root)]
+    return sorted(int(n[:-5]) for n in names if n.endswith(".json") and n[:-5].isdigit())
+
+
+def write(df: DataFrame, layout: Layout, path: str, files: int | None = None, sort: bool = True) -> Layout:
+    """Route and store all rows; the layout comes back with true sizes."""
     spark = df.sparkSession
-    manifest(spark, layout).coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
-    spark.createDataFrame([(to_json(layout),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/layout")
+    for old in ("data", "copies", "layout", "manifest"):
+        system, root = _system(spark, f"{path}/{old}")
+        system.delete(root, True)
+    layout.resized(_put(df, layout, f"{path}/data", "overwrite", files, sort))
     if layout.copies:
-        from ..operators.copies import write as write_copies
-
         write_copies(df, layout, f"{path}/copies")
+    _publish(spark, layout, path)
+    return layout
+
+
+def append(df: DataFrame, path: str, batch: str | None = None) -> Layout:
+    """Route new rows into a stored layout: into its partitions and its copies; fine boxes grow over them, sizes are added up.
+
+    The widened layout is published before the rows are written, so a reader
+    never skips a partition that already holds a new row.  With ``batch`` the rows lie under a name of
+    their own and a batch that comes again replaces itself and counts once.
+    """
+    spark = df.sparkSession
+    layout = load(spark, path)
+    again = batch is not None and batch in layout.batches
+    if layout.fine is not None:
+        _widen(layout, df)
+    added = {}
+    if not again:
+        added = {r["part_id"]: r["n"] for r in assign(df, layout).groupBy("part_id").agg(F.count("*").alias("n")).collect()}
+        layout.rows = layout.rows + np.array([added.get(i, 0) for i in range(len(layout.regions))], np.int64)
+        if layout.copies:
+            grown = {r["copy_id"]: r["n"] for r in rows_of_copies(df, layout).groupBy("copy_id").agg(F.count("*").alias("n")).collect()}
+            for i, c in enumerate(layout.copies):
+                c.rows += grown.get(i, 0)
+        if batch is not None:
+            layout.batches.append(batch)
+    _publish(spark, layout, path)
+    name, mode = (f"batches/{batch}", "overwrite") if batch is not None else (f"batches/{uuid.uuid4().hex}", "errorifexists")
+    _put(df, layout, f"{path}/{name}/data", mode)
+    if layout.copies:
+        write_copies(df, layout, f"{path}/{name}/copies", mode)
     return layout
 
 
-def append(df: DataFrame, path: str) -> None:
-    """Route new rows into a stored layout."""
-    layout = load(df.sparkSession, path)
-    assign(df, layout).write.mode("append").partitionBy("part_id").parquet(f"{path}/data")
+def _widen(layout: Layout, df: DataFrame) -> None:
+    """Grow the last fine box of each partition over the new rows in it, one aggregation of a row a partition."""
+    dims = layout.dims
+    routed = assign(df.select(*dims), layout).where("part_id >= 0")
+    coded = routed.select("part_id", *[encoded(routed, d).alias(d) for d in dims])
+    bounds = coded.groupBy("part_id").agg(F.array(*[F.min(d) for d in dims]).alias("lo"), F.array(*[F.max(d) for d in dims]).alias("hi"))
+    for r in bounds.collect():
+        lo, hi = layout.fine[r["part_id"]]
+        new_lo, new_hi = np.array(r["lo"], float), np.nextafter(np.array(r["hi"], float), np.inf)
+        if not len(lo):
+            layout.fine[r["part_id"]] = new_lo[None], new_hi[None]
+            continue
+        # the box that grows least
+        wide = np.prod(np.maximum(hi, new_hi) - np.minimum(lo, new_lo), axis=1) - np.prod(hi - lo, axis=1)
+        k = int(wide.argmin())
+        lo, hi = lo.copy(), hi.copy()
+        lo[k], hi[k] = np.minimum(lo[k], new_lo), np.maximum(hi[k], new_hi)
+        layout.fine[r["part_id"]] = lo, hi
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    return bool(_versions(spark, path))
+
+
+def compact(spark: SparkSession, path: str, target: str) -> Layout:
+    """A stored layout with its appended batches written into few files a partition, at ``target``."""
+    layout = load(spark, path)
+    layout.batches = []
+    return write(stored_rows(spark, path).drop("part_id"), layout, target)
 
 
 def load(spark: SparkSession, path: str) -> Layout:
-    return from_json("".join(r[0] for r in spark.read.text(f"{path}/layout", wholetext=True).collect()))
+    """The latest version of the layout."""
+    version = _versions(spark, path)[-1]
+    return from_json("".join(r[0] for r in spark.read.text(f"{path}/layout/{version}.json", wholetext=True).collect()))
+
+
+def stored_rows(spark: SparkSession, path: str, kind: str = "data") -> DataFrame:
+    """All stored rows with their partition (or copy): the first write and the appended batches."""
+    system, root = _system(spark, f"{path}/batches")
+    first = f"{path}/{kind}"
+    batches = [f"{path}/batches/{f.getPath().getName()}/{kind}" for f in system.listStatus(root)] if system.exists(root) else []
+    batches = [b for b in batches if system.exists(_path(spark, b))]
+    found = None
+    for at in [first, *batches]:
+        if system.exists(_path(spark, at)):
+            part = spark.read.parquet(at) if found is None else spark.read.schema(found.schema).parquet(at)
+            found = part if found is None else found.unionByName(part)
+    return found
 
 
 def parts_for(spark: SparkSession, layout: Layout, where: str) -> tuple[dict, list[int]]:
@@ -122,9 +233,8 @@ def read(spark: SparkSession, path: str, where: str, layout: Layout | None = Non
     layout = layout or load(spark, path)
     chosen, ids = parts_for(spark, layout, where)
     if "copy" in chosen:
-        stored = spark.read.parquet(f"{path}/copies")
-        return stored.where(F.col("copy_id") == chosen["copy"]).where(where).drop("copy_id")
-    return spark.read.parquet(f"{path}/data").where(part_filter(ids)).where(where).drop("part_id")
+        return stored_rows(spark, path, "copies").where(F.col("copy_id") == chosen["copy"]).where(where).drop("copy_id")
+    return stored_rows(spark, path).where(part_filter(ids)).where(where).drop("part_id")
 
 
 def files_of(spark: SparkSession, path: str, ids: list[int]) -> list[str]:
@@ -134,14 +244,15 @@ def files_of(spark: SparkSession, path: str, ids: list[int]) -> list[str]:
 
 def file_bytes(spark: SparkSession, path: str) -> dict[int, int]:
     """True bytes of each partition's files, by Hadoop's listing."""
-    sc = spark.sparkContext
-    root = sc._jvm.org.apache.hadoop.fs.Path(f"{path}/data")
-    system = root.getFileSystem(sc._jsc.hadoopConfiguration())
-    out = {}
-    for folder in system.listStatus(root):
-        name = folder.getPath().getName()
-        if name.startswith("part_id="):
-            out[int(name[8:])] = system.getContentSummary(folder.getPath()).getLength()
+    system, root = _system(spark, f"{path}/data")
+    batches = _path(spark, f"{path}/batches")
+    roots = [root, *[_path(spark, f"{path}/batches/{f.getPath().getName()}/data") for f in (system.listStatus(batches) if system.exists(batches) else ())]]
+    out: dict[int, int] = {}
+    for r in roots:
+        for folder in system.listStatus(r) if system.exists(r) else ():
+            name = folder.getPath().getName()
+            if name.startswith("part_id="):
+                out[int(name[8:])] = out.get(int(name[8:]), 0) + system.getContentSummary(folder.getPath()).getLength()
     return out
 
 

@@ -12,16 +12,21 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..distance import bottleneck
 from ..domain import Domain
-from ..operators.rows import assign
 from ..plans.tree import Layout
+from ..sources import store
 from ..workload import Workload
 
 
 def route_stream(stream: DataFrame, layout: Layout, path: str, checkpoint: str):
-    """Append every micro-batch to the stored layout; (returns the query, run on what is there and stop)."""
+    """Append every micro-batch to the layout stored at ``path`` (stored empty if there is none); returns the query, run on what is there and stop.
 
-    def put(batch: DataFrame, _id: int) -> None:
-        assign(batch, layout).write.mode("append").partitionBy("part_id").parquet(f"{path}/data")
+    A micro-batch that comes again after a failure replaces itself, by its number.
+    """
+
+    def put(batch: DataFrame, number: int) -> None:
+        if not store.exists(batch.sparkSession, path):
+            store.write(batch.limit(0), layout, path)
+        store.append(batch, path, f"stream_{number}")
 
     return stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
