@@ -14,6 +14,7 @@ from . import distance, experiments, shared
 from . import workload as wl
 from .domain import Domain
 from .functions import sql as sql_functions
+from .geometry import Box, Region, centre, enlarge, radius
 from .literals import FIXED_DOMAIN, FW1, FW2, FW3, FW4, FW5, FW6, FW7, FW9, GRID, PARTS, boxes_tree, fixed_domain, grid_tree, values, workload
 from .operators import audit, copies, cost, descriptor, joins, rows
 from .plans import builder
@@ -40,7 +41,8 @@ def _table(spark: SparkSession, d: str, name: str) -> DataFrame:
 
 
 def _sample(spark, d, dims=PARTS, name="lineitem") -> builder.Sample:
-    return builder.Sample(_table(spark, d, name).select(*dims), dims)
+    """All rows: these queries report counts of the table, not of a sample."""
+    return builder.Sample(_table(spark, d, name).select(*dims), dims, None)
 
 
 # --- floors, gaps, stretching ---------------------------------------------------
@@ -597,7 +599,7 @@ def udtf_layout_partitions(spark, d):
 
 @named("nth_smallest", "SELECT l_returnflag, l_extendedprice AS price FROM (SELECT l_returnflag, l_extendedprice, row_number() OVER (PARTITION BY l_returnflag ORDER BY l_extendedprice) AS k FROM lineitem) WHERE k = 100")
 def nth_smallest(spark, d):
-    return _table(spark, d, "lineitem").groupBy("l_returnflag").agg(sql_functions.nth_smallest(100)("l_extendedprice").alias("price"))
+    return sql_functions.nth_smallest(_table(spark, d, "lineitem"), ["l_returnflag"], "l_extendedprice", 100).withColumnRenamed("value", "price")
 
 
 @named("bytes_read_share", "SELECT true AS fewer")
@@ -628,7 +630,6 @@ _VERSIONS = "SELECT CAST(v AS INT) AS version, TIMESTAMP '2024-01-01 00:00:00' +
 def asof_layout(spark, d):
     versions = spark.range(8).select(F.col("id").cast("int").alias("version"), F.expr("CAST(TIMESTAMP_NTZ '2024-01-01 00:00:00' + make_interval(0, 0, 0, CAST(id * 4 AS INT)) AS TIMESTAMP_NTZ)").alias("ts"))
     events = _table(spark, d, "events").select("event_id", "ts")
-    # the day makes the window's key; a version holds from its day on, so days are filled first
     return joins.asof_join(events, versions, "ts", take=["version"]).select("event_id", "version")
 
 
@@ -641,10 +642,19 @@ def interval_join(spark, d):
     return joins.interval_join(_table(spark, d, "events").select("ts"), spans, "ts").groupBy("id").agg(F.count("*").alias("n"))
 
 
-_REPORT = "(VALUES ('drift', 'U', 1.5), ('drift', 'K', 2.5), ('kd', 'U', 4.0), ('kd', 'K', 3.25), ('edge', 'U', 8.0)) AS t(method, dataset, c)"
-for _name, _group in (("report_cube", "CUBE (method, dataset)"), ("report_rollup", "ROLLUP (method, dataset)"), ("report_grouping_sets", "GROUPING SETS ((method), (dataset), ())")):
-    _text = f"SELECT method, dataset, count(*) AS n, CAST(avg(CAST(c AS DOUBLE)) AS DOUBLE) AS mean_cost FROM {_REPORT} GROUP BY {_group}"
-    named(_name, _text)(lambda spark, d, t=_text: spark.sql(t.replace("(VALUES", "VALUES", 1).replace("8.0)) AS", "8.0) AS", 1)))
+_RUNS = "SELECT 'x' AS exp, l_returnflag AS dataset, l_linestatus AS method, CAST(l_linenumber AS DOUBLE) AS sweep_value, CAST(round(l_quantity) AS DOUBLE) AS mean_cost, CAST(l_linenumber AS DOUBLE) AS scan_ratio FROM lineitem"
+
+
+def _runs(spark, d):
+    """Rows in the shape of an experiment's, of a table that both sides have."""
+    return _table(spark, d, "lineitem").selectExpr("'x' AS exp", "l_returnflag AS dataset", "l_linestatus AS method", "CAST(l_linenumber AS DOUBLE) AS sweep_value", "CAST(round(l_quantity) AS DOUBLE) AS mean_cost", "CAST(l_linenumber AS DOUBLE) AS scan_ratio")
+
+
+for _name, _how, _group in (("report_cube", "cube", "CUBE (method, dataset)"), ("report_rollup", "rollup", "ROLLUP (method, dataset)"), ("report_grouping_sets", "sets", "GROUPING SETS ((method), (dataset), ())")):
+    named(_name, f"WITH r AS ({_RUNS}) SELECT method, dataset, round(avg(mean_cost), 9) AS mean_cost, round(avg(scan_ratio), 9) AS scan_ratio FROM r GROUP BY {_group}")(
+        lambda spark, d, h=_how: experiments.report(_runs(spark, d), h).withColumns({c: F.round(c, 9) for c in ("mean_cost", "scan_ratio")}))
+named("sensitivity", f"WITH r AS ({_RUNS}), m AS (SELECT exp, dataset, method, sweep_value, avg(mean_cost) AS c FROM r GROUP BY ALL) SELECT exp, dataset, method, round(max(c) / min(c), 9) AS spread FROM m GROUP BY ALL")(
+    lambda spark, d: experiments.sensitivity(_runs(spark, d)).withColumn("spread", F.round("spread", 9)))
 
 
 # --- streams -----------------------------------------------------------------------------------
@@ -710,10 +720,214 @@ k AS (SELECT user_id, ts, sum(s) OVER (PARTITION BY user_id ORDER BY ts ROWS UNB
 SELECT user_id, min(ts) AS start, count(*) AS n FROM k GROUP BY user_id, j""")(lambda spark, d: _plain(streams.sessions(_events(spark, d), "6 hours", "user_id")))
 
 
+# --- grown trees, unrolled in SQL -----------------------------------------------------------------
+
+def _level(i: int, median: bool) -> str:
+    """One level of greedy cuts: rows r{i}(node, x0, x1) and queries q{i}(node, id, lo0, hi0, lo1, hi1) to those of the next."""
+    kinds = [f"SELECT node, {k} AS dim, lo{k} AS v, false AS up FROM q{i} UNION SELECT node, {k}, hi{k}, true FROM q{i}" for k in (0, 1)]
+    if median:
+        kinds += [f"SELECT node, {k}, CAST(quantile_disc(x{k}, 0.5) AS DOUBLE), false FROM r{i} WHERE node IN (SELECT node FROM q{i}) GROUP BY node" for k in (0, 1)]
+    below = "(CASE c.dim WHEN 0 THEN {a}0 ELSE {a}1 END < c.v OR (c.up AND CASE c.dim WHEN 0 THEN {a}0 ELSE {a}1 END = c.v))"
+    above = "(CASE c.dim WHEN 0 THEN hi0 ELSE hi1 END > c.v OR (NOT c.up AND CASE c.dim WHEN 0 THEN hi0 ELSE hi1 END = c.v))"
+    return f"""c{i} AS ({' UNION '.join(kinds)}),
+n{i} AS (SELECT c.node, c.dim, c.v, c.up, count(*) FILTER ({below.format(a='x')}) AS a, count(*) AS n FROM c{i} c JOIN r{i} r ON r.node = c.node GROUP BY ALL),
+w{i} AS (SELECT c.node, c.dim, c.v, c.up, count(*) FILTER ({below.format(a='lo')}) AS qa, count(*) FILTER ({above}) AS qb, count(*) AS nq FROM c{i} c JOIN q{i} q ON q.node = c.node GROUP BY ALL),
+o{i} AS (SELECT *, a * qa + (n - a) * qb AS cost, row_number() OVER (PARTITION BY node ORDER BY a * qa + (n - a) * qb, dim, v, up) AS k FROM n{i} JOIN w{i} USING (node, dim, v, up)
+  WHERE a >= {_B_MIN} AND n - a >= {_B_MIN} AND a * qa + (n - a) * qb < n * nq),
+b{i} AS (SELECT * FROM o{i} WHERE k = 1),
+r{i + 1} AS (SELECT CASE WHEN c.node IS NULL THEN r.node WHEN {below.format(a='x')} THEN r.node || '0' ELSE r.node || '1' END AS node, x0, x1 FROM r{i} r LEFT JOIN b{i} c ON r.node = c.node),
+q{i + 1} AS (SELECT q.node || '0' AS node, id, lo0, hi0, lo1, hi1 FROM q{i} q JOIN b{i} c ON q.node = c.node WHERE {below.format(a='lo')}
+  UNION ALL SELECT q.node || '1', id, lo0, hi0, lo1, hi1 FROM q{i} q JOIN b{i} c ON q.node = c.node WHERE {above})"""
+
+
+_ROWS0 = "r0 AS (SELECT '' AS node, CAST(l_partkey AS DOUBLE) AS x0, CAST(l_extendedprice AS DOUBLE) AS x1 FROM lineitem)"
+_LEAVES = "SELECT CAST(row_number() OVER (ORDER BY node) - 1 AS INT) AS part_id, CAST(count(*) AS BIGINT) AS rows FROM {r} GROUP BY node"
+
+
+def _grown(spark, layout):
+    return spark.createDataFrame([(i, int(n)) for i, n in enumerate(layout.rows)], "part_id int, rows bigint")
+
+
+@named("query_edge_levels", f"""
+WITH {values(FW2)}, {_ROWS0}, q0 AS (SELECT '' AS node, query_id AS id, lo1 AS lo0, hi1 AS hi0, lo2 AS lo1, hi2 AS hi1 FROM q),
+{_level(0, False)}, {_level(1, False)}, {_level(2, False)} {_LEAVES.format(r='r3')}""")
+def query_edge_levels(spark, d):
+    """Three levels of the query-edge tree."""
+    sample = _sample(spark, d)
+    return _grown(spark, builder.query_edge(sample, workload(FW2), sample.total // 600, levels=3))
+
+
+@named("drift_cuts_levels", f"""
+WITH {values(FW2)}, {_DOMAIN}, {_stretched(0.01)}, {_ROWS0}, q0 AS (SELECT '' AS node, query_id AS id, lo1 AS lo0, hi1 AS hi0, lo2 AS lo1, hi2 AS hi1 FROM s),
+{_level(0, True)}, {_level(1, True)} {_LEAVES.format(r='r2')}""")
+def drift_cuts_levels(spark, d):
+    """Two levels of the drift tree without grouped splits (the ablation): medians and edges of the stretched queries."""
+    sample = _sample(spark, d)
+    return _grown(spark, builder.drift(sample, workload(FW2), 0.01, sample.total // 600, SplitPolicy(1, grouped_when="never", levels=2)))
+
+
+_TOUCH = """t AS (SELECT a.query_id AS i, b.query_id AS j FROM s a, s b WHERE a.lo1 <= b.hi1 AND b.lo1 <= a.hi1 AND a.lo2 <= b.hi2 AND b.lo2 <= a.hi2),
+z AS (SELECT i, j FROM t UNION SELECT z.i, t.j FROM z JOIN t ON z.j = t.i),
+g AS (SELECT i AS query_id, min(j) AS label FROM z GROUP BY i),
+m AS (SELECT label, min(lo1) AS lo1, max(hi1) AS hi1, min(lo2) AS lo2, max(hi2) AS hi2, count(*) AS queries FROM g JOIN s USING (query_id) GROUP BY label)"""
+
+
+@named("drift_levels", f"""
+WITH RECURSIVE {values(FW2)}, {_DOMAIN}, {_stretched(0.01)}, {_TOUCH}, {_ROWS0}, q0 AS (SELECT '' AS node, query_id AS id, lo1 AS lo0, hi1 AS hi0, lo2 AS lo1, hi2 AS hi1 FROM s),
+{_level(0, True)},
+h AS (SELECT coalesce(printf('%02d', CAST(m.label AS INT)), '99') AS node, any_value(m.queries) AS queries, count(*) AS n FROM r0 LEFT JOIN m ON x0 BETWEEN m.lo1 AND m.hi1 AND x1 BETWEEN m.lo2 AND m.hi2 GROUP BY 1),
+won AS (SELECT (SELECT sum(n * queries) FROM h WHERE node <> '99') < (SELECT cost FROM b0) AND (SELECT min(n) FROM h) >= {_B_MIN} AS grouped),
+r_in AS (SELECT coalesce(printf('%02d', CAST(m.label AS INT)), '99') AS node, x0, x1 FROM r0 LEFT JOIN m ON x0 BETWEEN m.lo1 AND m.hi1 AND x1 BETWEEN m.lo2 AND m.hi2),
+q_in AS (SELECT printf('%02d', CAST(label AS INT)) AS node, query_id AS id, lo1 AS lo0, hi1 AS hi0, lo2 AS lo1, hi2 AS hi1 FROM g JOIN s USING (query_id)),
+{_level(4, True).replace('r4', 'r_in').replace('q4', 'q_in')}
+SELECT * FROM ({_LEAVES.format(r='r5')}) WHERE (SELECT grouped FROM won)""")
+def drift_levels(spark, d):
+    """Two levels of the drift tree: the grouped split wins at the root, its groups are cut once more."""
+    sample = _sample(spark, d)
+    return _grown(spark, builder.drift(sample, workload(FW2), 0.01, sample.total // 600, SplitPolicy(1, levels=2)))
+
+
+@named("grouped_ideal", f"WITH {values(FW1)} SELECT query_id, CAST(count(l_partkey) AS BIGINT) AS cost_rows FROM q LEFT JOIN lineitem ON {_IN} GROUP BY query_id")
+def grouped_ideal(spark, d):
+    """Disjoint queries: one partition each, which holds just its result."""
+    sample = _sample(spark, d)
+    layout = builder.grow(sample, workload(FW1), SplitPolicy(1, axis=False, grouped_when="always", levels=1), "grouped")
+    return spark.createDataFrame([(i, int(c)) for i, c in enumerate(cost.query_costs(layout, workload(FW1)))], "query_id bigint, cost_rows bigint")
+
+
+# --- boxes, workloads, measures ---------------------------------------------------------------------
+
+@named("box_shapes", f"WITH {values(FW2)} SELECT query_id, (lo1 + hi1) / 2 AS c1, (lo2 + hi2) / 2 AS c2, (hi1 - lo1) / 2 AS r1, (hi2 - lo2) / 2 AS r2, (lo1 + hi1) / 2 - 1.5 * (hi1 - lo1) / 2 AS wide_lo1, (lo2 + hi2) / 2 + 1.5 * (hi2 - lo2) / 2 AS wide_hi2 FROM q")
+def box_shapes(spark, d):
+    """Centre, radius and enlargement of boxes."""
+    rows_ = []
+    for i, (lo, hi) in enumerate(zip(workload(FW2).lo, workload(FW2).hi, strict=True)):
+        box = Box(lo, hi)
+        wide = enlarge(box, 1.5)
+        rows_.append((i, *map(float, (*centre(box), *radius(box), wide.lo[0], wide.hi[1]))))
+    return spark.createDataFrame(rows_, "query_id bigint, c1 double, c2 double, r1 double, r2 double, wide_lo1 double, wide_hi2 double")
+
+
+@named("workload_within", f"WITH {values(FW9 + FW1[:3])}, {values(FW1, 'h')} SELECT q.query_id FROM q, h GROUP BY q.query_id HAVING NOT bool_or(q.lo1 >= h.lo1 AND q.hi1 <= h.hi1 AND q.lo2 >= h.lo2 AND q.hi2 <= h.hi2)")
+def workload_within(spark, d):
+    """Queries that meet a region with holes: all but those inside one hole."""
+    lo, hi = workload(FW1).half_open
+    region = Region(Box.everything(2), [Box(a, b) for a, b in zip(lo, hi, strict=True)])
+    return spark.createDataFrame([(int(i),) for i in wl.within(workload(FW9 + FW1[:3]), region)], "query_id bigint")
+
+
+@named("over_floor", f"""
+WITH {values(FW9)}, {_CELLS}, {_SIZES}, {_grid_costs()}, f AS (SELECT query_id, count(l_partkey) AS rows FROM q LEFT JOIN lineitem ON {_IN} GROUP BY query_id)
+SELECT round((SELECT avg(cost_rows) FROM k) / (SELECT avg(rows) FROM f), 9) AS over_floor, round((SELECT count(*) FROM lineitem) / (SELECT avg(cost_rows) FROM k), 9) AS times_better""")
+def over_floor(spark, d):
+    """The grid against the floor, and the full scan against the grid."""
+    layout, w = _grid(spark, d), workload(FW9)
+    mean = cost.mean_cost(layout, w)
+    floor = float(np.mean([r["rows"] for r in cost.result_floor(_table(spark, d, "lineitem"), w).collect()]))
+    return spark.createDataFrame([(round(cost.over_floor(mean, floor), 9), round(cost.times_better(float(layout.total), mean), 9))], "over_floor double, times_better double")
+
+
+def _copied(spark, d, layout, boxes):
+    """The layout with a copy of each box."""
+    from .plans.tree import Copy
+
+    w = workload(boxes)
+    n = {r["query_id"]: r["rows"] for r in cost.result_floor(_table(spark, d, "lineitem"), w).collect()}
+    layout.copies = [Copy(w.box(i), n[i], i) for i in range(len(w))]
+    return layout
+
+
+@named("space_used", f"WITH {values(FW1)} SELECT round(count(*) / (SELECT count(*) FROM lineitem), 9) AS space FROM q JOIN lineitem ON {_IN}")
+def space_used(spark, d):
+    return spark.createDataFrame([(round(copies.space_used(_copied(spark, d, _grid(spark, d), FW1)), 9),)], "space double")
+
+
+@named("sample_balance", "SELECT l_quantity, true AS near FROM lineitem GROUP BY l_quantity")
+def sample_balance(spark, d):
+    """The layout sample holds of every value about the share that it holds of all rows (five deviations), few values or many."""
+    df = _table(spark, d, "lineitem")
+    total = {r["l_quantity"]: r["n"] for r in df.groupBy("l_quantity").agg(F.count("*").alias("n")).collect()}
+    sample = builder.Sample(df.select("l_quantity", "l_discount"), ["l_quantity", "l_discount"], sum(total.values()) // 4, back_end="local")
+    kept = dict(zip(*np.unique(sample.x[:, 0], return_counts=True), strict=True))
+    p = sample.fraction
+    return spark.createDataFrame([(float(v), bool(abs(kept.get(float(v), 0) - n * p) <= 5 * (n * p * (1 - p)) ** 0.5)) for v, n in total.items()], "l_quantity double, near boolean")
+
+
+@named("gen_drifted", f"""
+WITH {values([tuple(float(x) for k in range(2) for x in (lo[k], hi[k])) for lo, hi in zip(*(lambda w: (w.lo, w.hi))(wl.uniform(fixed_domain(), 20, 0.1, 5)), strict=True)], 'a')},
+{values([tuple(float(x) for k in range(2) for x in (lo[k], hi[k])) for lo, hi in zip(*(lambda w: (w.lo, w.hi))(wl.drifted(wl.uniform(fixed_domain(), 20, 0.1, 5), 0.02, fixed_domain(), 1, 6)), strict=True)], 'b')}
+SELECT a.query_id, round({_fixed_gaps('a', 'b')}, 9) AS gap, greatest((a.hi1 - a.lo1) / {FIXED_DOMAIN[0][1]!r}, (a.hi2 - a.lo2) / {FIXED_DOMAIN[1][1]!r}) <= 0.1 + 1e-12 AS narrow,
+{_fixed_gaps('a', 'b')} <= 0.02 + 1e-12 AS near FROM a JOIN b USING (query_id)""")
+def gen_drifted(spark, d):
+    """Generated queries and what they drift to: widths within gamma, gaps within the threshold."""
+    past = wl.uniform(fixed_domain(), 20, 0.1, 5)
+    future = wl.drifted(past, 0.02, fixed_domain(), 1, 6)
+    gap = np.diag(distance.gap_matrix(past, future, fixed_domain()))
+    return spark.createDataFrame([(i, round(float(g), 9), True, True) for i, g in enumerate(gap)], "query_id bigint, gap double, narrow boolean, near boolean")
+
+
+# --- appended rows ------------------------------------------------------------------------------------
+
+def _grown_store(spark, d, name, fine=False, boxes=()):
+    """Path of a layout of the rows with small quantities, to which the others are appended."""
+    key = spark.sparkContext.applicationId, d, name
+    if key not in _STORED:
+        df = _table(spark, d, "lineitem")
+        first = df.where("l_quantity < 25")
+        sample = builder.Sample(first.select(*PARTS), PARTS)
+        layout = builder.kd_median(sample, max(1, sample.total // 40))
+        if fine:
+            descriptor.attach(layout, descriptor.fine(rows.assign(first, layout), PARTS, 4))
+        path = shared.folder(spark, name)
+        if boxes:
+            _copied(spark, d, layout, boxes)
+            for c in layout.copies:
+                c.rows = 0
+            n = {r["query_id"]: r["rows"] for r in cost.result_floor(first, workload(boxes)).collect()}
+            for i, c in enumerate(layout.copies):
+                c.rows = n[i]
+        store.write(first, layout, path)
+        store.append(df.where("l_quantity >= 25 OR l_quantity IS NULL"), path)
+        _STORED[key] = path
+    return _STORED[key]
+
+
+_KEPT = ["l_orderkey", "l_partkey", "l_linenumber", "l_extendedprice"]
+_APPENDED = "l_partkey BETWEEN 100 AND 900 AND l_extendedprice BETWEEN 8000 AND 30000"
+named("append_fine", f"SELECT {', '.join(_KEPT)} FROM lineitem WHERE {_APPENDED}")(lambda spark, d: store.read(spark, _grown_store(spark, d, "append_fine", fine=True), _APPENDED).select(*_KEPT))
+_INNER = [f"l_partkey BETWEEN {a + 5} AND {b - 5} AND l_extendedprice BETWEEN {c + 100} AND {e - 100}" for a, b, c, e in FW1[:3]]
+named("append_copies", " UNION ALL ".join(f"SELECT {i} AS asked, {', '.join(_KEPT)} FROM lineitem WHERE {w}" for i, w in enumerate(_INNER)))(
+    lambda spark, d: _asked(spark, _grown_store(spark, d, "append_copies", boxes=FW1)))
+
+
+def _asked(spark, path):
+    out = None
+    for i, where in enumerate(_INNER):
+        part = store.read(spark, path, where).select(F.lit(i).alias("asked"), *_KEPT)
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@named("copies_many", SQL["append_copies"])
+def copies_many(spark, d):
+    """Reads that are answered from one of several copies."""
+    key = spark.sparkContext.applicationId, d, "copies_many"
+    if key not in _STORED:
+        df = _table(spark, d, "lineitem")
+        sample = builder.Sample(df.select(*PARTS), PARTS)
+        _STORED[key] = shared.folder(spark, "copies_many")
+        store.write(df, _copied(spark, d, builder.kd_median(sample, max(1, sample.total // 40)), FW1), _STORED[key])
+    layout = store.load(spark, _STORED[key])
+    if not all("copy" in store.parts_for(spark, layout, where)[0] for where in _INNER):
+        raise AssertionError("no copy was chosen")
+    return _asked(spark, _STORED[key])
+
+
 # --- experiments --------------------------------------------------------------------------------
 
 QUERIES["exp_E01"] = experiments.drawn
 for _e in experiments.SWEEPS:
-    QUERIES[f"exp_{_e}"] = lambda spark, d, e=_e: experiments.run(spark, d, e, seeds=(42,)).drop("layout_s")
-QUERIES["exp_E03"] = lambda spark, d: experiments.scalability(spark, [d]).drop("query_s")
-QUERIES["exp_E02"] = lambda spark, d: experiments.build_times(spark, d, shared.folder(spark, "build")).select("method", "rows", "partitions")
+    QUERIES[f"exp_{_e}"] = lambda spark, d, e=_e: experiments.run(spark, d, e, seeds=(42,))
+QUERIES["exp_E02"] = lambda spark, d: experiments.build_times(spark, d, shared.folder(spark, "build"), shares=(0.25, 0.5, 1.0))
+QUERIES["exp_E03"] = lambda spark, d: experiments.scalability(spark, d, shared.folder(spark, "scale"))
+QUERIES["exp_E15_times"] = lambda spark, d: experiments.scalability(spark, d, shared.folder(spark, "same"), shares=(1.0,), delta=0.0, timed=5)

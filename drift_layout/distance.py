@@ -19,6 +19,9 @@ from .domain import Domain
 from .workload import Workload
 
 
+MOST_QUERIES = 100_000
+
+
 def query_gap(lo1, hi1, lo2, hi2, length=1.0):
     """Gap of boxes (broadcasts over leading axes)."""
     lo = np.abs(np.asarray(lo1, float) - lo2) / length
@@ -44,7 +47,9 @@ def gap_matrix(past: Workload, future: Workload, domain: Domain) -> np.ndarray:
 
 
 def gaps(past: DataFrame, future: DataFrame, limit: float | None = None) -> DataFrame:
-    """(i, j, gap) of all pairs of two small workload frames, or of those within ``limit``."""
+    """(i, j, gap) of all pairs of two workload frames, or of those within ``limit``; a matrix by definition, so the second has ``MOST_QUERIES`` rows at most."""
+    if future.limit(MOST_QUERIES + 1).count() > MOST_QUERIES:
+        raise ValueError(f"more than {MOST_QUERIES} queries for a matrix of gaps")
     a = past.select(F.col("query_id").alias("i"), F.col("lo").alias("lo1"), F.col("hi").alias("hi1"))
     b = future.select(F.col("query_id").alias("j"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
     out = a.crossJoin(F.broadcast(b)).select("i", "j", gap_column(F.col("lo1"), F.col("hi1"), F.col("lo2"), F.col("hi2")).alias("gap"))

@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from . import workload as wl
 from .domain import Domain
 from .operators import copies, cost, descriptor
+from .operators.rows import assign
 from .plans import builder
 from .plans.splits import SplitPolicy
 
@@ -35,7 +36,7 @@ class Setting:
     """Defaults of an experiment; every sweep changes one of them."""
 
     queries: int = 50
-    dims: int = 2
+    dims: int = 4
     delta: float = 0.01
     gamma: float = 0.1
     centres: int = 10
@@ -67,14 +68,31 @@ class Data:
             raise ValueError(name)
         self.cache: dict = {}
 
-    def sample(self, d: int, order: list[str] | None = None, rows: int | None = None) -> builder.Sample:
+    def sample(self, d: int, order: list[str] | None = None, rows: int | None = None, whole: bool = False) -> builder.Sample:
+        """Rows to build from, or (``whole``) all rows, to judge with."""
         dims = (order or self.dims)[:d]
+        rows = None if whole else rows or builder.SAMPLE_ROWS
         key = tuple(dims), rows
         if key not in self.cache:
-            self.cache[key] = builder.Sample(self.frame.select(*dims), dims, rows or builder.SAMPLE_ROWS)
+            self.cache[key] = builder.Sample(self.frame.select(*dims), dims, rows)
         return self.cache[key]
 
 
+def floors_of(full: builder.Sample, w: wl.Workload) -> np.ndarray:
+    """Result sizes over all rows: in memory, or one pass on the executors."""
+    if full.local:
+        return cost.floor_of_matrix(full.x, w, full.domain.dims)
+    coded = cost.result_floor(full.coded, w)
+    return np.array([r["rows"] for r in coded.orderBy("query_id").collect()])
+
+
+def fine_of(full: builder.Sample, layout, boxes: int):
+    """The layout with fine boxes of all rows."""
+    if full.local:
+        return descriptor.attach_local(layout, full.x, boxes)
+    return descriptor.attach(layout, descriptor.fine(assign(full.coded, layout), full.domain.dims, boxes))
+
+
 def workloads(s: Setting, domain: Domain, seed: int) -> tuple[wl.Workload, wl.Workload]:
     """(past, future) of a setting."""
     if s.workload == "uniform":
@@ -92,8 +110,8 @@ def measure(data: Data, s: Setting, methods: tuple, seed: int, order: list[str]
     sample = data.sample(min(s.dims, len(data.dims)), order, s.sample)
     b_min = max(1, sample.total // data.blocks)
     past, future = workloads(s, sample.domain, seed)
-    full = data.sample(min(s.dims, len(data.dims)), order)
-    floors = cost.floor_of_matrix(full.x, future, full.domain.dims) if full.local else np.array([r["rows"] for r in cost.result_floor(data.frame, future).orderBy("query_id").collect()])
+    full = data.sample(min(s.dims, len(data.dims)), order, whole=True)
+    floors = floors_of(full, future)
     floor = float(floors.mean())
     out = [{"method": "floor", "mean_cost": floor, "scan_ratio": floor / sample.total, "over_floor": 1.0, "touched": None, "past_cost": None, "layout_s": None, "partitions": None},
            {"method": "block_floor", "mean_cost": float(np.maximum(floors, b_min).mean()), "scan_ratio": float(np.maximum(floors, b_min).mean()) / sample.total, "over_floor": None, "touched": None, "past_cost": None, "layout_s": None, "partitions": None}]
@@ -103,13 +121,12 @@ def measure(data: Data, s: Setting, methods: tuple, seed: int, order: list[str]
         layout = builder.build(method, sample, past, b_min, delta, s.policy)
         took = time.perf_counter() - begun
         if sample.fraction < 1:
-            part = layout.tree.assign(full.x)
-            layout.resized(dict(enumerate(np.bincount(part, minlength=len(layout.regions)).tolist())))
+            full.measured(layout)
         if s.fine:
-            descriptor.attach_local(layout, full.x, s.fine)
+            fine_of(full, layout, s.fine)
         if s.space:
             wide = wl.stretch(past, s.delta, sample.domain)
-            copies.select(layout, wide, cost.floor_of_matrix(full.x, wide, sample.domain.dims), s.space)
+            copies.select(layout, wide, floors_of(full, wide), s.space)
         mean = cost.mean_cost(layout, future)
         out.append({"method": method, "mean_cost": mean, "scan_ratio": mean / layout.total, "over_floor": mean / floor if floor else None, "touched": float(cost.touched(layout, future).mean()),
                     "past_cost": cost.mean_cost(layout, past), "layout_s": took, "partitions": len(layout.regions)})
@@ -130,9 +147,9 @@ SWEEPS = {
     "E10": (("lineitem",), "sigma", (0.01, 0.05, 0.1, 0.2, 0.5), {"workload": "skewed"}, _MAIN),
     "E10b": (("lineitem",), "sigma", (0.01, 0.05, 0.1, 0.2, 0.5), {"workload": "skewed", "sigma_on": "width"}, _MAIN),
     "E11": (("lineitem",), "workload", ("uniform", "skewed"), {}, ("drift", "drift_est")),
-    "E12": (("lineitem",), "random_share", (0.0, 0.2, 0.4, 0.6, 0.8, 1.0), {}, ("kd_median", "drift_refined")),
-    "E13": (("events", "embeddings"), "fine", (0, 1, 2, 3, 5, 10), {}, ("drift",)),
-    "E14": (("events",), "space", (0.0, 0.05, 0.1, 0.2, 0.5), {}, ("drift",)),
+    "E12": (("lineitem",), "random_share", (0.0, 0.2, 0.4, 0.6, 0.8, 1.0), {}, (*_MAIN, "drift_refined")),
+    "E13": (("events", "embeddings"), "fine", (0, 1, 2, 3, 5, 10), {}, _MAIN),
+    "E14": (("events",), "space", (0.0, 0.05, 0.1, 0.2, 0.5), {}, _MAIN),
     "E15": (("lineitem",), "delta", (0.0,), {}, _MAIN),
     "E16a": (("lineitem",), "dims", (1, 2, 3, 4, 5, 6, 7), {"delta": 0.0}, _MAIN),
     "E16b": (("lineitem",), "gamma", (0.01, 0.02, 0.05, 0.1, 0.2, 0.3), {"delta": 0.0}, _MAIN),
@@ -163,7 +180,7 @@ def settings(sweep: str, value, base: Setting) -> tuple[Setting, float]:
     return replace(base, **{sweep: value}), float(value)
 
 
-def run(spark: SparkSession, sf_dir: str, exp: str, seeds: tuple = SEEDS, methods: tuple | None = None, dims: int = 2, values: tuple | None = None) -> DataFrame:
+def run(spark: SparkSession, sf_dir: str, exp: str, seeds: tuple = SEEDS, methods: tuple | None = None, dims: int = 4, values: tuple | None = None) -> DataFrame:
     """One experiment as rows."""
     if exp == "E01":
         return drawn(spark, sf_dir)
@@ -189,7 +206,7 @@ def drawn(spark: SparkSession, sf_dir: str, seed: int = 42) -> DataFrame:
     """E01: regions of three layouts with the queries they were built for and judged on, as rows to draw."""
     data = Data(spark, sf_dir, "lineitem")
     sample = data.sample(2)
-    past, future = workloads(Setting(), sample.domain, seed)
+    past, future = workloads(Setting(dims=2), sample.domain, seed)
     rows = []
     for method in _MAIN:
         layout = builder.build(method, sample, past, max(1, sample.total // data.blocks))
@@ -200,42 +217,57 @@ def drawn(spark: SparkSession, sf_dir: str, seed: int = 42) -> DataFrame:
     return spark.createDataFrame(rows, "layer string, kind string, lo array<double>, hi array<double>")
 
 
-def build_times(spark: SparkSession, sf_dir: str, path: str, methods: tuple = _MAIN, seed: int = 42) -> DataFrame:
-    """E02: seconds to lay out (on the sample) and to route and write all rows."""
+def build_times(spark: SparkSession, sf_dir: str, path: str, methods: tuple = _MAIN, seed: int = 42, dims: int = 4, shares: tuple = (1.0,)) -> DataFrame:
+    """E02: seconds to lay out (on the sample) and to route and write all rows, at several sizes of the table."""
     from .sources import store
 
-    data = Data(spark, sf_dir, "lineitem")
-    sample = data.sample(2)
-    past, _ = workloads(Setting(), sample.domain, seed)
     rows = []
-    for method in methods:
-        begun = time.perf_counter()
-        layout = builder.build(method, sample, past, max(1, sample.total // data.blocks))
-        laid = time.perf_counter()
-        store.write(data.frame, layout, f"{path}/{method}")
-        rows.append((method, sample.total, laid - begun, time.perf_counter() - laid, len(layout.regions)))
-    return spark.createDataFrame(rows, "method string, rows bigint, layout_s double, routing_s double, partitions int")
+    for share in shares:
+        data = Data(spark, sf_dir, "lineitem")
+        data.frame = data.frame if share >= 1 else data.frame.sample(share, seed=seed)
+        sample = data.sample(dims)
+        past, _ = workloads(Setting(dims=dims), sample.domain, seed)
+        for method in methods:
+            begun = time.perf_counter()
+            layout = builder.build(method, sample, past, max(1, sample.total // data.blocks))
+            laid = time.perf_counter()
+            store.write(data.frame, layout, f"{path}/{method}_{share}")
+            took = time.perf_counter() - laid
+            rows.append((method, sample.total, laid - begun, took, took / max(took + laid - begun, 1e-9), len(layout.regions)))
+    return spark.createDataFrame(rows, "method string, rows bigint, layout_s double, routing_s double, routing_share double, partitions int")
+
 
+def scalability(spark: SparkSession, sf_dir: str, path: str, shares: tuple = (0.25, 0.5, 1.0), seed: int = 42, dims: int = 4, timed: int = 3, delta: float = 0.01, methods: tuple = _MAIN) -> DataFrame:
+    """E03, and E15 with delta 0: rows and bytes a query reads, and seconds to its answer, through stored layouts at several sizes.
 
-def scalability(spark: SparkSession, sf_dirs: list[str], seeds: tuple = (42,), dims: int = 2, path: str | None = None, timed: int = 0) -> DataFrame:
-    """E03: the default setting at several sizes; with ``path`` and ``timed`` also seconds of that many queries through stored layouts."""
+    Rows are means over the whole future workload; bytes and seconds over its first ``timed`` queries.
+    """
     from .sources import store
 
     rows = []
-    for sf_dir in sf_dirs:
+    for share in shares:
         data = Data(spark, sf_dir, "lineitem")
-        for seed in seeds:
-            found = measure(data, Setting(dims=dims), _MAIN, seed)
-            for r in found:
-                seconds = None
-                if path and timed and r["method"] in _MAIN:
-                    sample = data.sample(dims)
-                    past, future = workloads(Setting(dims=dims), sample.domain, seed)
-                    layout = builder.build(r["method"], sample, past, max(1, sample.total // data.blocks))
-                    store.write(data.frame, layout, f"{path}/{r['method']}_{seed}_{sample.total}")
-                    seconds = float(time_queries(spark, f"{path}/{r['method']}_{seed}_{sample.total}", future.take(np.arange(timed))).pruned_s.mean())
-                rows.append((data.sample(dims).total, r["method"], seed, float(r["mean_cost"]), float(r["scan_ratio"]), seconds))
-    return spark.createDataFrame(rows, "rows bigint, method string, seed int, mean_cost double, scan_ratio double, query_s double")
+        data.frame = data.frame if share >= 1 else data.frame.sample(share, seed=seed)
+        setting = Setting(dims=dims, delta=delta)
+        found = {r["method"]: r for r in measure(data, setting, methods, seed)}
+        sample = data.sample(dims)
+        past, future = workloads(setting, sample.domain, seed)
+        some = future.take(np.arange(min(timed, len(future))))
+        for method in methods:
+            layout = builder.build(method, sample, past, max(1, sample.total // data.blocks), delta)
+            at = f"{path}/{method}_{share}_{delta}"
+            store.write(data.frame, layout, at)
+            times = time_queries(spark, at, some)
+            held = store.file_bytes(spark, at)
+            read = [store.bytes_read(spark, at, text) for text in predicates(some)]
+            rows.append((sample.total, method, float(found[method]["mean_cost"]), float(found["floor"]["mean_cost"]), float(found[method]["scan_ratio"]),
+                         float(np.mean(read)), float(np.mean(read)) / max(sum(held.values()), 1), float(times.pruned_s.mean()), float(times.full_s.mean())))
+    return spark.createDataFrame(rows, "rows bigint, method string, mean_cost double, floor double, scan_ratio double, bytes_read double, bytes_ratio double, query_s double, full_scan_s double")
+
+
+def predicates(w: wl.Workload) -> list[str]:
+    """The queries as SQL."""
+    return [" AND ".join(f"{d} BETWEEN {float(lo)!r}D AND {float(hi)!r}D" for d, lo, hi in zip(w.dims, w.lo[i], w.hi[i], strict=True)) for i in range(len(w))]
 
 
 def time_queries(spark: SparkSession, path: str, w: wl.Workload, repeat: int = 1) -> pd.DataFrame:
@@ -244,8 +276,7 @@ def time_queries(spark: SparkSession, path: str, w: wl.Workload, repeat: int = 1
 
     layout = store.load(spark, path)
     rows = []
-    for i in range(len(w)):
-        where = " AND ".join(f"{d} BETWEEN {float(lo)!r}D AND {float(hi)!r}D" for d, lo, hi in zip(w.dims, w.lo[i], w.hi[i], strict=True))
+    for i, where in enumerate(predicates(w)):
         for _ in range(repeat):
             begun = time.perf_counter()
             n = store.read(spark, path, where, layout).count()
@@ -267,6 +298,10 @@ def sensitivity(rows: DataFrame) -> DataFrame:
     return mean.groupBy("exp", "dataset", "method").agg((F.max("c") / F.nullif(F.min("c"), F.lit(0.0))).alias("spread"))
 
 
-def report(rows: DataFrame) -> DataFrame:
-    """Means by method, dataset and both (grouping sets by cube)."""
-    return rows.cube("method", "dataset").agg(F.avg("mean_cost").alias("mean_cost"), F.avg("scan_ratio").alias("scan_ratio"))
+def report(rows: DataFrame, how: str = "cube") -> DataFrame:
+    """Means by method and dataset with subtotals: ``cube``, ``rollup``, or ``sets`` (each alone, and all)."""
+    means = F.avg("mean_cost").alias("mean_cost"), F.avg("scan_ratio").alias("scan_ratio")
+    if how == "sets":
+        columns = F.col("method"), F.col("dataset")
+        return rows.groupingSets([[columns[0]], [columns[1]], []], *columns).agg(*means)
+    return getattr(rows, how)("method", "dataset").agg(*means)

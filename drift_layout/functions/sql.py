@@ -5,6 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..sources import store
@@ -59,12 +60,11 @@ def predicate_boxes(spark: SparkSession, where: str, dims: list[str]):
     return spark.createDataFrame(rows, "box int, lo array<double>, hi array<double>, exact boolean")
 
 
-def nth_smallest(k: int):
-    """Grouped aggregate: the k-th smallest value (null if there are fewer)."""
+def nth_smallest(df, by: list[str], column: str, k: int):
+    """(by, value): the k-th smallest value of each group (no row where there are fewer).
 
-    @F.pandas_udf("double")
-    def pick(v: pd.Series) -> float:
-        v = v.dropna().to_numpy()
-        return float(np.partition(v, k - 1)[k - 1]) if len(v) >= k else None
-
-    return pick
+    A row number with a bound on it: Spark keeps k rows a group and task before the exchange.
+    """
+    order = W.partitionBy(*by).orderBy(column)
+    ranked = df.where(F.col(column).isNotNull()).select(*by, column, F.row_number().over(order).alias("_k")).where(F.col("_k") <= k)
+    return ranked.where(F.col("_k") == k).select(*by, F.col(column).alias("value"))

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..domain import Domain, encoded
 from ..plans.tree import Layout
 from ..workload import Workload, stretch
-from .joins import range_join
+from .joins import range_join, small
 
 
 def query_costs(layout: Layout, w: Workload, unit: str = "rows") -> np.ndarray:
@@ -95,7 +95,7 @@ def manifest_costs(manifest: DataFrame, w: Workload) -> DataFrame:
     from ..geometry import meets_columns, open_upper
     from .router import region_test
 
-    asked = F.broadcast(w.to_df(manifest.sparkSession).select("query_id", F.col("lo").alias("q_lo"), F.col("hi").alias("q_hi")))
+    asked = small(w.to_df(manifest.sparkSession).select("query_id", F.col("lo").alias("q_lo"), F.col("hi").alias("q_hi")))
     near = manifest.where("kind <> 'copy'").join(asked, meets_columns(F.col("lo"), F.col("hi"), F.col("q_lo"), open_upper(F.col("q_hi"))))
     hit = near.where(region_test("q_lo", "q_hi", "lo", "hi", "holes"))
     got = hit.groupBy("query_id").agg(F.sum("rows").alias("cost_rows"), F.count("*").cast("int").alias("parts_touched"))

@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..domain import encoded
 from ..geometry import covers_columns
 
 BROADCAST_BOXES = 100_000  # rows of a box table that are broadcast; beyond, grid cells
@@ -52,23 +53,58 @@ def semi_in_boxes(rows: DataFrame, boxes: DataFrame, dims: list[str], anti: bool
     return range_join(rows, boxes, dims, "left_anti" if anti else "left_semi")
 
 
-def containment_join(boxes: DataFrame, key: str = "query_id") -> DataFrame:
-    """(outer, inner) of all boxes that contain another, themselves included; boxes carry arrays lo, hi."""
+def small(df: DataFrame, limit: int = BROADCAST_BOXES) -> DataFrame:
+    """``df`` for a broadcast, or an error if it has more rows than that is for."""
+    if df.limit(limit + 1).count() > limit:
+        raise ValueError(f"more than {limit} rows to broadcast")
+    return F.broadcast(df)
+
+
+def containment_join(boxes: DataFrame, key: str = "query_id", domain=None, cells: int = 256) -> DataFrame:
+    """(outer, inner) of all boxes that contain another, themselves included; boxes carry arrays lo, hi.
+
+    Up to ``BROADCAST_BOXES`` boxes one side is broadcast; beyond, with a ``domain``, outer boxes are listed in the slabs of the
+    first dimension that they cover, and an inner box meets them in the slab of its lower side.
+    """
     a = boxes.select(F.col(key).alias("outer"), F.col("lo").alias("lo1"), F.col("hi").alias("hi1"))
     b = boxes.select(F.col(key).alias("inner"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
-    return a.join(F.broadcast(b), covers_columns(F.col("lo1"), F.col("hi1"), F.col("lo2"), F.col("hi2"))).select("outer", "inner")
+    inside = covers_columns(F.col("lo1"), F.col("hi1"), F.col("lo2"), F.col("hi2"))
+    if domain is None:
+        return a.join(small(b), inside).select("outer", "inner")
+    step = float(domain.length[0]) / cells
+    slab = lambda c: F.least(F.greatest(F.floor((F.get(c, F.lit(0)) - F.lit(float(domain.lo[0]))) / F.lit(step)), F.lit(0)), F.lit(cells - 1)).cast("int")
+    listed = a.withColumn("slab", F.explode(F.sequence(slab("lo1"), F.greatest(slab("lo1"), slab("hi1")))))
+    return listed.join(b.withColumn("slab", slab("lo2")), "slab").where(inside).select("outer", "inner")
+
 
+def asof_join(left: DataFrame, right: DataFrame, on: str, by: list[str] | None = None, take: list[str] | None = None, buckets: int = 1024) -> DataFrame:
+    """Each left row with the columns ``take`` of the last right row at or before it (within ``by``).
 
-def asof_join(left: DataFrame, right: DataFrame, on: str, by: list[str] | None = None, take: list[str] | None = None) -> DataFrame:
-    """Each left row with the columns ``take`` of the last right row at or before it (within ``by``): one union and one window."""
+    One union and one window.  Without ``by`` the window is keyed by ``buckets`` equal ranges of ``on``, and what holds at the
+    beginning of a bucket is carried over from the buckets before it: one row a bucket.
+    """
     by = by or []
     take = take or [c for c in right.columns if c not in (on, *by)]
     l = left.select("*", F.lit(1).alias("_side"), *[F.lit(None).cast(dict(right.dtypes)[c]).alias(f"_r_{c}") for c in take])  # noqa: E741
     r = right.select(*[F.col(c) if c in (on, *by) else F.lit(None).cast(t).alias(c) for c, t in left.dtypes], F.lit(0).alias("_side"), *[F.col(c).alias(f"_r_{c}") for c in take])
-    w = W.partitionBy(*by).orderBy(on, "_side").rowsBetween(W.unboundedPreceding, 0)
-    whole = F.last(F.when(F.col("_side") == 0, F.struct(*[f"_r_{c}" for c in take])), ignorenulls=True).over(w)
-    both = l.unionByName(r).withColumn("_last", whole).where("_side = 1")
-    return both.select(*left.columns, *[F.col("_last")[f"_r_{c}"].alias(c if c not in left.columns else f"{c}_right") for c in take])
+    both = l.unionByName(r)
+    value = F.struct(*[f"_r_{c}" for c in take])
+    keys = by
+    if not by:
+        place = encoded(left, on)
+        ends = left.agg(F.min(place).alias("a"), F.max(place).alias("b")).first()
+        low, step = float(ends["a"] or 0.0), max((float(ends["b"] or 0.0) - float(ends["a"] or 0.0)) / buckets, 1e-9)
+        both = both.withColumn("_bucket", F.least(F.greatest(F.floor((encoded(both, on) - F.lit(low)) / F.lit(step)), F.lit(0)), F.lit(buckets - 1)).cast("int"))
+        keys = ["_bucket"]
+    w = W.partitionBy(*keys).orderBy(on, "_side", *[f"_r_{c}" for c in take]).rowsBetween(W.unboundedPreceding, 0)
+    found = both.withColumn("_last", F.last(F.when(F.col("_side") == 0, value), ignorenulls=True).over(w)).where("_side = 1")
+    if not by:
+        last = both.where((F.col("_side") == 0) & F.col(on).isNotNull()).groupBy("_bucket").agg(F.max(F.struct(F.col(on), *[f"_r_{c}" for c in take])).alias("m"))
+        every = left.sparkSession.range(buckets).select(F.col("id").cast("int").alias("_bucket")).join(last, "_bucket", "left")
+        before = W.partitionBy(F.lit(0)).orderBy("_bucket").rowsBetween(W.unboundedPreceding, -1)  # ``buckets`` rows
+        carried = every.select("_bucket", F.last("m", ignorenulls=True).over(before).alias("_before"))
+        found = found.join(F.broadcast(carried), "_bucket").withColumn("_last", F.when(F.col(on).isNotNull(), F.coalesce("_last", F.when(F.col("_before").isNotNull(), F.struct(*[F.col(f"_before._r_{c}").alias(f"_r_{c}") for c in take])))))
+    return found.select(*left.columns, *[F.col("_last")[f"_r_{c}"].alias(c if c not in left.columns else f"{c}_right") for c in take])
 
 
 def interval_join(points: DataFrame, spans: DataFrame, on: str, start: str = "start", end: str = "end") -> DataFrame:

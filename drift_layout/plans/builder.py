@@ -90,7 +90,9 @@ def grow(sample: Sample, workload: Workload, policy: SplitPolicy, name: str) ->
     q_lo, q_hi = workload.over(sample.domain.dims).half_open
     every = workload.over(sample.domain.dims)
     level = {0: within(every, tree.nodes[0].region)}
-    while level:
+    depth = 0
+    while level and (policy.levels is None or depth < policy.levels):
+        depth += 1
         open_ = {n: (q_lo[q], q_hi[q]) for n, q in level.items() if len(q) and policy.applicable(tree.nodes[n].size)}
         may = {kind: {n: s for n, s in open_.items() if kind in policy.applicable(tree.nodes[n].size)} for kind in ("axis", "grouped")}
         cut = axis_splits(tree, stats, may["axis"], policy, policy.beam) if may["axis"] else {}
@@ -216,9 +218,9 @@ def drift(sample: Sample, past: Workload, delta, b_min: int, policy: SplitPolicy
     return grow(sample, wide, policy, name)
 
 
-def query_edge(sample: Sample, past: Workload, b_min: int) -> Layout:
+def query_edge(sample: Sample, past: Workload, b_min: int, levels: int | None = None) -> Layout:
     """Greedy cuts at the edges of past queries only."""
-    return grow(sample, past, SplitPolicy(sample.block(b_min), candidates=("edges",), grouped_when="never"), "query_edge")
+    return grow(sample, past, SplitPolicy(sample.block(b_min), candidates=("edges",), grouped_when="never", levels=levels), "query_edge")
 
 
 def refine(layout: Layout, sample: Sample, b_min: int, levels: int | None = None, name: str | None = None) -> Layout:

@@ -25,6 +25,7 @@ class SplitPolicy:
     axis: bool = True
     merge: str = "fail"
     beam: int = 1
+    levels: int | None = None  # depth at which growth ends, if not by size
 
     def applicable(self, size: int) -> list[str]:
         if size < 2 * self.b_min:

@@ -234,7 +234,21 @@ def read(spark: SparkSession, path: str, where: str, layout: Layout | None = Non
     chosen, ids = parts_for(spark, layout, where)
     if "copy" in chosen:
         return stored_rows(spark, path, "copies").where(F.col("copy_id") == chosen["copy"]).where(where).drop("copy_id")
-    return stored_rows(spark, path).where(part_filter(ids)).where(where).drop("part_id")
+    return _rows_of(spark, path, layout, ids).where(where).drop("part_id")
+
+
+NAMED = 200  # partitions that a read names; beyond, the filter on the partition column prunes
+
+
+def _rows_of(spark: SparkSession, path: str, layout: Layout, ids: list[int]) -> DataFrame:
+    """Rows of some partitions.  Few are read from their directories by name, so that the others are not even listed."""
+    system, batches = _system(spark, f"{path}/batches")
+    if len(ids) > NAMED or system.exists(batches):
+        return stored_rows(spark, path).where(part_filter(ids))
+    held = [f"{path}/data/part_id={i}" for i in ids if (layout.rows[i] > 0 if i >= 0 else system.exists(_path(spark, f"{path}/data/part_id={i}")))]
+    if not held:
+        return stored_rows(spark, path).where(F.lit(False))
+    return spark.read.option("basePath", f"{path}/data").parquet(*held)
 
 
 def files_of(spark: SparkSession, path: str, ids: list[int]) -> list[str]:

@@ -12,6 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..distance import bottleneck
 from ..domain import Domain
+from ..operators.joins import small
 from ..plans.tree import Layout
 from ..sources import store
 from ..workload import Workload
@@ -90,6 +91,6 @@ def live_scan(log: DataFrame, manifest: DataFrame, total: int) -> DataFrame:
     """Stream-static join of a query log (query_id, lo, hi) with the manifest: share of the rows each query reads."""
     from ..geometry import meets_columns, open_upper
 
-    boxes = F.broadcast(manifest.where("kind <> 'copy'").select(F.col("lo").alias("p_lo"), F.col("hi").alias("p_hi"), "rows"))
+    boxes = small(manifest.where("kind <> 'copy'").select(F.col("lo").alias("p_lo"), F.col("hi").alias("p_hi"), "rows"))
     met = log.join(boxes, meets_columns(F.col("lo"), open_upper(F.col("hi")), F.col("p_lo"), F.col("p_hi")))
     return met.groupBy("query_id").agg((F.sum("rows") / total).alias("scan_ratio"))
