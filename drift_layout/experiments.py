@@ -231,7 +231,7 @@ def build_times(spark: SparkSession, sf_dir: str, path: str, methods: tuple = _M
             begun = time.perf_counter()
             layout = builder.build(method, sample, past, max(1, sample.total // data.blocks))
             laid = time.perf_counter()
-            store.write(data.frame, layout, f"{path}/{method}_{share}")
+            store.write(data.frame, layout, f"{path}/{method}" if share >= 1 else f"{path}/{method}_{share}")
             took = time.perf_counter() - laid
             rows.append((method, sample.total, laid - begun, took, took / max(took + laid - begun, 1e-9), len(layout.regions)))
     return spark.createDataFrame(rows, "method string, rows bigint, layout_s double, routing_s double, routing_share double, partitions int")

@@ -248,7 +248,7 @@ def _rows_of(spark: SparkSession, path: str, layout: Layout, ids: list[int]) ->
     held = [f"{path}/data/part_id={i}" for i in ids if (layout.rows[i] > 0 if i >= 0 else system.exists(_path(spark, f"{path}/data/part_id={i}")))]
     if not held:
         return stored_rows(spark, path).where(F.lit(False))
-    return spark.read.option("basePath", f"{path}/data").parquet(*held)
+    return spark.read.option("basePath", f"{path}/data").parquet(*held).where(part_filter(ids))
 
 
 def files_of(spark: SparkSession, path: str, ids: list[int]) -> list[str]:
