@@ -268,6 +268,67 @@ def packed_buckets(keys: np.ndarray, n_buckets: int):
     return order, np.searchsorted(bucket[order], np.arange(n_buckets + 1))
 
 
+HOLDERS = 8  # entries of one key in a block from which on the key is hot
+TOLD = 1 << 16  # hot keys that a task remembers; one it forgets is found anew
+
+
+class HotKeys:
+    """Keys with many entries in a block of text, or in an earlier block of the same task.
+
+    Several entries hold such a key, so most of them can be settled where they are read, and a
+    range task gets an entry a reading task instead of one for every holder.
+    """
+
+    def __init__(self):
+        self.told, self.values, self.seen = np.zeros(0, _U), None, np.zeros(1 << 18, bool)
+
+    def of_block(self, keys: np.ndarray):
+        """(entries, which, found, place): the entries of hot keys, the number of each one's key in ``found``, and where that key is remembered (-1: nowhere)."""
+        width = max(18, len(keys).bit_length() + 1)
+        slot = (keys & _U((1 << width) - 1)).astype(np.int64)
+        some = np.flatnonzero((np.bincount(slot, minlength=1 << width)[slot] >= HOLDERS) | self.seen[slot & (len(self.seen) - 1)])
+        found, number, count = np.unique(keys[some], return_inverse=True, return_counts=True)
+        at = np.searchsorted(self.told, found)
+        old = np.zeros(len(found), bool)
+        inside = at < len(self.told)
+        old[inside] = self.told[at[inside]] == found[inside]
+        hot = old | (count >= HOLDERS)
+        keep = hot[number]
+        return some[keep], (np.cumsum(hot) - 1)[number[keep]], found[hot], np.where(old, at, -1)[hot]
+
+    def remember(self, keys: np.ndarray, values: np.ndarray):
+        """Keep a value for each key, instead of an older one."""
+        if len(self.told) + len(keys) > TOLD:
+            self.told, self.values, self.seen[:] = self.told[:0], None, False
+            keys, values = keys[:TOLD], values[:TOLD]
+        if self.values is not None:
+            keys, values = np.concatenate([keys, self.told]), np.concatenate([values, self.values])
+        self.told, first = np.unique(keys, return_index=True)
+        self.values = values[first]
+        self.seen[(self.told & _U(len(self.seen) - 1)).astype(np.int64)] = True
+
+
+def settled(hot: HotKeys, keys: np.ndarray):
+    """(mask of the entries whose key is hot, hot keys that this task has not told their ranges yet)."""
+    entries, _, found, place = hot.of_block(keys)
+    new = found[place < 0]
+    hot.remember(new, new)
+    mask = np.zeros(len(keys), bool)
+    mask[entries] = True
+    return mask, new
+
+
+def repeated(keys: np.ndarray) -> np.ndarray:
+    """Mask of the keys that occur more than once."""
+    order = np.argsort(keys)
+    ordered = keys[order]
+    same = ordered[1:] == ordered[:-1]
+    several = np.zeros(len(keys), bool)
+    several[order[1:]] = same
+    several[order[:-1]] |= same
+    return several
+
+
 def deal_by_doc(docs: np.ndarray, records: np.ndarray, ranges: int = 256, tags: np.ndarray | None = None):
     """Records packed by hash range of their document: rows (bucket, docs, counts, records), one a range at most.
 

@@ -21,8 +21,9 @@ How the work is done, with nothing approximate in it:
    group of copies is expanded into all its pairs.
 4. A check counts the overlap of each fragment separately and sums per pair.
 
-Hot n-grams: a range task holds eight bytes for each holder of an n-gram; all
-later joins are on n-gram or document ids with map-side aggregation and are
+Hot n-grams: those that many documents of a block hold are settled where the
+block is read (``HotKeys``), so a range task gets one entry a reading task for
+them, not one a holder, and their holders travel by block; all later joins are on n-gram or document ids with map-side aggregation and are
 split by the adaptive skew join.
 
 Cases: null and empty texts have no set and link with nothing (n_shingles 0);
@@ -41,7 +42,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, DEALT, binary, by_key, components, deal_by_doc, gather_by_doc, mix, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
+from .common import BLOCK_BYTES, DEALT, HotKeys, binary, by_key, components, deal_by_doc, gather_by_doc, mix, packed_buckets, repeated, settled, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
 
 WORDS, PERCENT, FRAGMENTS, ROUNDS = 5, 75, 4, 2
 RANGES = 256  # hash ranges at least; a power of two
@@ -79,52 +80,74 @@ def set_sizes(every: DataFrame, k: int = WORDS) -> DataFrame:
     return every.select("doc_id", "key", "text").mapInArrow(run, "doc_id long, key long, n_shingles long")
 
 
+_DEALT = ["bucket", "docs", "sizes", "counts", "grams", "told"]
+
+
 def _deal(batches, k, ranges):
-    """Packed n-grams of each block by hash range: for each range the documents, their set sizes, how many of their n-grams fall in, and those."""
+    """Packed n-grams of each block by hash range: for each range the documents, their set sizes, how many of their n-grams fall in, and those.
+
+    N-grams that many documents of the block hold are shared for certain: their holders go in one row a block (bucket below zero),
+    and their ranges are only told the n-gram, once a task.
+    """
+    hot = HotKeys()
     for batch in batches:
         ids = batch.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64)
         for first, data, bounds in text_blocks(batch.column("text"), min(max(BLOCK_BYTES, ranges << 12), 1 << 25)):
             row, h = shingle_sets(data, bounds, k)
-            size = np.bincount(row, minlength=len(bounds) - 1)
-            bucket = (h & np.uint64(ranges - 1)).astype(np.uint16 if ranges <= 65536 else np.uint32)
-            order = np.argsort(bucket, kind="stable")
-            at = np.searchsorted(bucket[order], np.arange(ranges + 1))
+            size = np.bincount(row, minlength=len(bounds) - 1).astype(np.int32)
+            sure, new = settled(hot, h)
+            out = [], [], [], [], [], []
+
+            def put(bucket, rows, grams, told=b"", out=out, first=first, ids=ids, size=size):
+                r, n = np.unique(rows, return_counts=True)
+                for column, value in zip(out, (bucket, ids[first + r].tobytes(), size[r].tobytes(), n.astype(np.int32).tobytes(), grams, told), strict=True):
+                    column.append(value)
+
+            if sure.any():
+                put(-1 - int(mix(ids[first:first + 1].view(np.uint64))[0] % np.uint64(RANGES)), row[sure], h[sure].tobytes())
+                row, h = row[~sure], h[~sure]
+            order, at = packed_buckets(h, ranges)
+            told, told_at = packed_buckets(new, ranges)
+            new = new[told]
             row, h = row[order], h[order]
             raw = h.view(np.uint8).reshape(-1, 8)[:, 1:]  # the range has the low byte
-            out = [], [], [], [], []
             for b in range(ranges):
                 lo, hi = at[b], at[b + 1]
-                if lo < hi:
-                    r, n = np.unique(row[lo:hi], return_counts=True)
-                    for column, value in zip(out, (b, ids[first + r].tobytes(), size[r].astype(np.int32).tobytes(), n.astype(np.int32).tobytes(), raw[lo:hi].tobytes()), strict=True):
-                        column.append(value)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *map(binary, out[1:])], names=["bucket", "docs", "sizes", "counts", "grams"])
+                if lo < hi or told_at[b] < told_at[b + 1]:
+                    put(b, row[lo:hi], raw[lo:hi].tobytes(), new[told_at[b]:told_at[b + 1]].tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *map(binary, out[1:])], names=_DEALT)
 
 
 def _shared(batches):
     """N-grams that several documents hold, packed by document, with the documents' set sizes."""
-    docs, sizes, counts, keys = [], [], [], []
+    # entries to be compared, and those known to be shared
+    parts = [([], [], [], []), ([], [], [], [])]
+    told = [np.zeros(0, np.uint64)]
     for batch in batches:
-        for b, d, s, c, g in zip(*[batch.column(x).to_pylist() for x in ("bucket", "docs", "sizes", "counts", "grams")], strict=True):
+        for b, d, s, c, g, t in zip(*[batch.column(x).to_pylist() for x in _DEALT], strict=True):
+            docs, sizes, counts, keys = parts[b < 0]
             docs.append(np.frombuffer(d, np.int64))
             sizes.append(np.frombuffer(s, np.int32))
             counts.append(np.frombuffer(c, np.int32))
+            if b < 0:
+                keys.append(np.frombuffer(g, np.uint64))
+                continue
             full = np.empty((len(g) // 7, 8), np.uint8)
             full[:, 0] = b & 255
             full[:, 1:] = np.frombuffer(g, np.uint8).reshape(-1, 7)
             keys.append(full.view(np.uint64).ravel())
-    if not keys:
-        return
-    docs, sizes, counts, keys = map(np.concatenate, (docs, sizes, counts, keys))
-    order = np.argsort(keys)
-    ordered = keys[order]
-    same = ordered[1:] == ordered[:-1]
-    several = np.zeros(len(keys), bool)
-    several[order[1:]] = same
-    several[order[:-1]] |= same
-    del order, ordered
-    holder = np.repeat(np.arange(len(docs)), counts)[several]
-    yield from deal_by_doc(docs[holder], keys[several], tags=sizes[holder])
+            told.append(np.frombuffer(t, np.uint64))
+    found = []
+    for known, held in enumerate(parts):
+        if not held[0]:
+            continue
+        docs, sizes, counts, keys = map(np.concatenate, held)
+        several = np.ones(len(keys), bool) if known else repeated(np.concatenate([keys, *told]))[:len(keys)]
+        holder = np.repeat(np.arange(len(docs)), counts)[several]
+        found.append((docs[holder], keys[several], sizes[holder]))
+    if found:
+        docs, keys, sizes = map(np.concatenate, zip(*found, strict=True))
+        yield from deal_by_doc(docs, keys, tags=sizes)
 
 
 def _able(batches, percent):
@@ -146,7 +169,7 @@ def shared_grams(docs: DataFrame, k: int = WORDS, percent: int = PERCENT) -> Dat
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 2 * docs._jdf.rdd().getNumPartitions())
     ranges = max(RANGES, 1 << (parts - 1).bit_length())
     rows = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
-    dealt = rows.mapInArrow(lambda b: _deal(b, k, ranges), "bucket int, docs binary, sizes binary, counts binary, grams binary")
+    dealt = rows.mapInArrow(lambda b: _deal(b, k, ranges), "bucket int, docs binary, sizes binary, counts binary, grams binary, told binary")
     held = dealt.repartition(parts, "bucket").mapInArrow(_shared, f"{DEALT}, tags binary")
     return held.repartition(parts, "bucket").mapInArrow(lambda b: _able(b, percent), "doc long, n int, grams array<long>")
 

@@ -19,7 +19,10 @@ starts in a document with a smaller id; everything is judged on the input.
 
 Only documents that have or source a path send their text over the network (a
 bitmap of fixed size screens the others; it can only let too many pass).  A
-k-mer of very many documents costs its range task a few bytes a holder.
+k-mer of very many documents is settled where its blocks are read, against a
+smaller document met there (``HotKeys``); its range task gets an entry a reading
+task.  Where ids repeat, sources must be the smallest holders, and such a k-mer
+still costs its range task a few bytes a holder.
 
 Cases: null and empty texts have no words (the hash of the empty string);
 fewer than K words: nothing is removed; rows that share an id remove nothing
@@ -37,26 +40,40 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, DEALT, binary, by_key, deal_by_doc, gather_by_doc, lists_of, powers, range_hashes, screened, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
+from .common import BLOCK_BYTES, DEALT, HotKeys, binary, by_key, deal_by_doc, gather_by_doc, lists_of, mix, packed_buckets, powers, range_hashes, repeated, screened, stage, table, text_blocks, unstage, window_hashes, word_hashes, words_of
 
 K, RANGES = 13, 256
 
 
 # --- step 1: edges by hash range ---------------------------------------------
 
-def _deal(batches, k, ranges, seed):
-    """Packed k-mers of each block by hash range: documents, how many of their k-mers fall in, the k-mers' places as steps, and hashes."""
+_DEALT = ["bucket", "docs", "counts", "steps", "kmers"]
+
+
+def _deal(batches, k, ranges, seed, split):
+    """Packed k-mers of each block by hash range: documents, how many of their k-mers fall in, the k-mers' places as steps, and hashes.
+
+    With ``split``, k-mers with many occurrences in the block (or an earlier one of the task) are settled here where a smaller
+    document is at hand: these go as finished edges, packed in one row a block (bucket below zero, edges as kmers).
+    The smallest occurrence goes on to its range, as an even smaller one may lie elsewhere.
+    """
+    hot = HotKeys()
     for batch in batches:
         ids = batch.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64)
         for first_row, data, bounds in text_blocks(batch.column("text"), min(max(BLOCK_BYTES, ranges << 12), 1 << 25)):
             starts, ends, first = words_of(data, bounds)
             at, row, h = window_hashes(word_hashes(data, starts, ends, seed=2 * seed), first, k)
-            bucket = (h & np.uint64(ranges - 1)).astype(np.uint16 if ranges <= 65536 else np.uint32)
-            order = np.argsort(bucket, kind="stable")
-            cut = np.searchsorted(bucket[order], np.arange(ranges + 1))
-            row, at = row[order], (at - first[row])[order]
-            raw = h[order].view(np.uint8).reshape(-1, 8)[:, 1:]  # the range has the low byte
+            at = at - first[row]
             out = [], [], [], [], []
+            if split:
+                left, doc, edges = _settle(hot, h, ids[first_row + row], at)
+                if len(edges):
+                    for column, value in zip(out, (-1 - int(mix(ids[first_row:first_row + 1].view(np.uint64))[0] % np.uint64(RANGES)), doc.tobytes(), b"", b"", edges.tobytes()), strict=True):
+                        column.append(value)
+                at, row, h = at[left], row[left], h[left]
+            order, cut = packed_buckets(h, ranges)
+            row, at = row[order], at[order]
+            raw = h[order].view(np.uint8).reshape(-1, 8)[:, 1:]  # the range has the low byte
             for b in range(ranges):
                 lo, hi = cut[b], cut[b + 1]
                 if lo < hi:
@@ -66,12 +83,35 @@ def _deal(batches, k, ranges, seed):
                     counts = np.diff(np.append(new, hi - lo))
                     for column, value in zip(out, (b, ids[first_row + row[lo:hi][new]].tobytes(), counts.astype(np.int32).tobytes(), pack_steps(step), raw[lo:hi].tobytes()), strict=True):
                         column.append(value)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *map(binary, out[1:])], names=["bucket", "docs", "counts", "steps", "kmers"])
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *map(binary, out[1:])], names=_DEALT)
+
+
+def _settle(hot: HotKeys, h, doc, at):
+    """(entries left, documents and edges of the others): occurrences of hot k-mers behind a smaller document that this task has met."""
+    left = np.ones(len(h), bool)
+    entries, which, found, place = hot.of_block(h)
+    if not len(entries):
+        return left, doc[:0], np.zeros(0, _EDGE)
+    order = np.lexsort((at[entries], doc[entries], which))
+    head = entries[order[np.flatnonzero(np.diff(which[order], prepend=-1))]]
+    least = np.empty(len(found), _HEAD)
+    least["source"], least["source_place"] = doc[head], at[head]
+    known = np.flatnonzero(place >= 0)
+    if len(known):
+        old = hot.values[place[known]]
+        least[known] = np.where(old["source"] <= least["source"][known], old, least[known])
+    hot.remember(found, least)
+    go = doc[entries] > least["source"][which]
+    entries, which = entries[go], which[go]
+    left[entries] = False
+    edges = np.empty(len(entries), _EDGE)
+    edges["place"], edges["source"], edges["source_place"] = at[entries], least["source"][which], least["source_place"][which]
+    return left, doc[entries], edges
 
 
 def pack_steps(step: np.ndarray) -> bytes:
     """Two bytes a step where all fit, else four (told apart by a first byte)."""
-    return b"\x02" + step.astype(np.uint16).tobytes() if step.max() < 65536 else b"\x04" + step.astype(np.uint32).tobytes()
+    return b"\x02" + step.astype(np.uint16).tobytes() if step.max(initial=0) < 65536 else b"\x04" + step.astype(np.uint32).tobytes()
 
 
 def unpack_steps(packed: bytes) -> np.ndarray:
@@ -79,14 +119,19 @@ def unpack_steps(packed: bytes) -> np.ndarray:
 
 
 _EDGE = np.dtype([("place", np.int32), ("source", np.int64), ("source_place", np.int32)])
+_HEAD = np.dtype([("source", np.int64), ("source_place", np.int32)])
 _PATH = np.dtype([("start", np.int32), ("n", np.int32), ("source", np.int64), ("source_start", np.int32)])
 
 
 def _repeats(batches):
     """Occurrences of edges whose source is a smaller document, packed by document."""
-    docs, counts, places, keys = [], [], [], []
+    docs, places, keys = [], [], []
+    ready = [(np.zeros(0, np.int64), np.zeros(0, _EDGE))]  # edges settled where their block was read
     for batch in batches:
-        for b, d, c, s, g in zip(*[batch.column(x).to_pylist() for x in ("bucket", "docs", "counts", "steps", "kmers")], strict=True):
+        for b, d, c, s, g in zip(*[batch.column(x).to_pylist() for x in _DEALT], strict=True):
+            if b < 0:
+                ready.append((np.frombuffer(d, np.int64), np.frombuffer(g, _EDGE)))
+                continue
             c = np.frombuffer(c, np.int32)
             step = unpack_steps(s)
             total = np.cumsum(step)
@@ -97,28 +142,23 @@ def _repeats(batches):
             full[:, 0] = b & 255
             full[:, 1:] = np.frombuffer(g, np.uint8).reshape(-1, 7)
             keys.append(full.view(np.uint64).ravel())
-    if not keys:
-        return
-    docs, places, keys = np.concatenate(docs), np.concatenate(places), np.concatenate(keys)
-    order = np.argsort(keys)
-    same = keys[order][1:] == keys[order][:-1]
-    several = np.zeros(len(keys), bool)
-    several[1:] = same
-    several[:-1] |= same
-    order = order[several]
-    keys, docs, places = keys[order], docs[order], places[order]
-    if not len(keys):
-        return
-    order = np.lexsort((places, docs, keys))
+    if keys:
+        ready.append(_edges(*map(np.concatenate, (docs, places, keys))))
+    yield from deal_by_doc(*map(np.concatenate, zip(*ready, strict=True)))
+
+
+def _edges(docs, places, keys):
+    """(documents, edges) of the occurrences that have a smaller document among those given."""
+    order = np.flatnonzero(repeated(keys))
+    order = order[np.lexsort((places[order], docs[order], keys[order]))]
     keys, docs, places = keys[order], docs[order], places[order]
     new = np.ones(len(keys), bool)
     new[1:] = keys[1:] != keys[:-1]
     head = np.flatnonzero(new)[np.cumsum(new) - 1]
     go = docs > docs[head]
-    doc, source, place, source_place = docs[go], docs[head][go], places[go], places[head][go]
-    edges = np.empty(len(doc), _EDGE)
-    edges["place"], edges["source"], edges["source_place"] = place, source, source_place
-    yield from deal_by_doc(doc, edges)
+    edges = np.empty(int(go.sum()), _EDGE)
+    edges["place"], edges["source"], edges["source_place"] = places[go], docs[head][go], places[head][go]
+    return docs[go], edges
 
 
 # --- step 2: paths -------------------------------------------------------------
@@ -141,12 +181,15 @@ def _compact(batches):
     yield from lists_of(docs, np.searchsorted(head, bounds), paths, "own")
 
 
-def repeated_paths(docs: DataFrame, k: int = K, seed: int = 0) -> DataFrame:
-    """(doc_id, own): lists of (start, n, source, source_start): n edges from word ``start`` repeat those from ``source_start`` of a smaller document."""
+def repeated_paths(docs: DataFrame, k: int = K, seed: int = 0, split: bool = True) -> DataFrame:
+    """(doc_id, own): lists of (start, n, source, source_start): n edges from word ``start`` repeat those from ``source_start`` of a smaller document.
+
+    The source is the smallest holder; with ``split``, an edge of very many documents may take a smaller holder of its own task.
+    """
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 2 * docs._jdf.rdd().getNumPartitions())
     ranges = max(RANGES, 1 << (parts - 1).bit_length())
     rows = docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
-    dealt = rows.mapInArrow(lambda b: _deal(b, k, ranges, seed), "bucket int, docs binary, counts binary, steps binary, kmers binary")
+    dealt = rows.mapInArrow(lambda b: _deal(b, k, ranges, seed, split), "bucket int, docs binary, counts binary, steps binary, kmers binary")
     edges = dealt.repartition(parts, "bucket").mapInArrow(_repeats, DEALT)
     return edges.repartition(parts, "bucket").mapInArrow(_compact, "doc_id long, own array<struct<start: int, n: int, source: long, source_start: int>>")
 
@@ -252,7 +295,7 @@ def remove_repeats(docs: DataFrame, k: int = K, with_text: bool = False) -> Data
     """(doc_id, n_words, n_removed, kept_sha256) of every row; with ``with_text`` also the kept words of the changed rows."""
     core, every, names = by_key(docs, "spans_input")
     for seed in range(8):
-        paths = repeated_paths(core, k, seed)
+        paths = repeated_paths(core, k, seed, names is None)
         paths = stage(paths if names is None else _of_others(paths, names), "paths")
         each = paths.select(F.explode("own").alias("p")).select(F.col("p.source").alias("doc_id"), F.struct(F.col("p.source_start").alias("start"), "p.n").alias("path"))
         asked = each.groupBy("doc_id").agg(F.collect_set("path").alias("asked"))

@@ -7,7 +7,9 @@ UTF-8 bytes; matches never cross documents.
 1. Anchors.  In each 200-byte string the first of its ``GRAM``-byte grams with
    the smallest hash is its anchor: equal strings have equal anchors at the same
    offset.  Anchors (about one in 85 bytes) go, packed by hash range, to the
-   task that owns the range; anchors that occur once end there.
+   task that owns the range; anchors that occur once end there.  An anchor that
+   occurs often in a block of text is settled where the block is read
+   (``HotKeys``): its range gets one entry a reading task, not one a place.
 2. Around each repeated anchor the 168 bytes before it and the 200 from it on
    are the context; contexts meet by anchor.  Equal contexts collapse into one
    (already inside a block of text before they travel): all strings in them
@@ -40,7 +42,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, binary, by_key, deal_by_doc, gather_by_doc, lists_of, mix, powers, prefix_hashes, range_hashes, screened, stage, table, text_blocks, unstage
+from .common import BLOCK_BYTES, BYTE_VALUES, DEALT, HotKeys, binary, by_key, deal_by_doc, gather_by_doc, lists_of, mix, packed_buckets, powers, prefix_hashes, range_hashes, repeated, screened, settled, stage, table, text_blocks, unstage
 from .repeated_spans import pack_steps, unpack_steps
 
 LENGTH, GRAM, RANGES, SEGMENT, CHUNK = 200, 32, 256, 1 << 22, 16_384
@@ -83,49 +85,71 @@ def gram_hashes(data: np.ndarray, at: np.ndarray) -> np.ndarray:
     return mix((BYTE_VALUES[grams] * powers(GRAM)[0]).sum(axis=1, dtype=np.uint64))
 
 
+_DEALT = ["bucket", "docs", "counts", "steps", "keys", "told"]
+
+
 def _deal_anchors(batches, ranges):
+    """Packed anchors of each block by hash range: documents, how many of their anchors fall in, the places as steps, and hashes.
+
+    Anchors that occur often in the block repeat for certain: their places go in one row a block (bucket below zero, no hashes),
+    and their ranges are only told the hash, once a task.
+    """
+    hot = HotKeys()
     for batch in batches:
         ids = batch.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64)
         for first_row, data, bounds in text_blocks(batch.column("text"), min(max(BLOCK_BYTES, ranges << 12), 1 << 22)):
             at, row, h = anchors(data, bounds)
-            bucket = (h & np.uint64(ranges - 1)).astype(np.uint32)
-            order = np.argsort(bucket, kind="stable")
-            cut = np.searchsorted(bucket[order], np.arange(ranges + 1))
-            row, h, at = row[order], h[order], (at - bounds[row])[order]
-            out = [], [], [], [], []
+            at = at - bounds[row]
+            sure, new = settled(hot, h)
+            out = [], [], [], [], [], []
+
+            def put(bucket, rows, places, keys, told=b"", out=out, first_row=first_row, ids=ids):
+                head = np.flatnonzero(np.diff(rows, prepend=-1))
+                step = np.diff(places, prepend=0)
+                step[head] = places[head]
+                counts = np.diff(np.append(head, len(rows)))
+                for column, value in zip(out, (bucket, ids[first_row + rows[head]].tobytes(), counts.astype(np.int32).tobytes(), pack_steps(step), keys, told), strict=True):
+                    column.append(value)
+
+            if sure.any():
+                put(-1 - int(mix(ids[first_row:first_row + 1].view(np.uint64))[0] % np.uint64(RANGES)), row[sure], at[sure], b"")
+                row, h, at = row[~sure], h[~sure], at[~sure]
+            order, cut = packed_buckets(h, ranges)
+            told, told_cut = packed_buckets(new, ranges)
+            new = new[told]
+            row, h, at = row[order], h[order], at[order]
             for b in range(ranges):
                 lo, hi = cut[b], cut[b + 1]
-                if lo < hi:
-                    new = np.flatnonzero(np.diff(row[lo:hi], prepend=-1))
-                    step = np.diff(at[lo:hi], prepend=0)
-                    step[new] = at[lo:hi][new]
-                    counts = np.diff(np.append(new, hi - lo))
-                    for column, value in zip(out, (b, ids[first_row + row[lo:hi][new]].tobytes(), counts.astype(np.int32).tobytes(), pack_steps(step), h[lo:hi].tobytes()), strict=True):
-                        column.append(value)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *map(binary, out[1:])], names=["bucket", "docs", "counts", "steps", "keys"])
+                if lo < hi or told_cut[b] < told_cut[b + 1]:
+                    put(b, row[lo:hi], at[lo:hi], h[lo:hi].tobytes(), new[told_cut[b]:told_cut[b + 1]].tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *map(binary, out[1:])], names=_DEALT)
 
 
 def _repeated_anchors(batches):
     """Places of the anchors that occur more than once, packed by document."""
-    docs, places, keys = [], [], []
+    # anchors to be compared, and those known to repeat
+    parts = [([], []), ([], [])]
+    keys = []
+    told = []
     for batch in batches:
-        for d, c, s, g in zip(*[batch.column(x).to_pylist() for x in ("docs", "counts", "steps", "keys")], strict=True):
+        for b, d, c, s, g, t in zip(*[batch.column(x).to_pylist() for x in _DEALT], strict=True):
+            docs, places = parts[b < 0]
             c, step = np.frombuffer(c, np.int32), unpack_steps(s)
             total, begin = np.cumsum(step), np.cumsum(c) - c
             places.append((total - np.repeat(total[begin] - step[begin], c)).astype(np.int32))
             docs.append(np.repeat(np.frombuffer(d, np.int64), c))
-            keys.append(np.frombuffer(g, np.uint64))
-    if not keys:
-        return
-    docs, places, keys = np.concatenate(docs), np.concatenate(places), np.concatenate(keys)
-    order = np.argsort(keys)
-    same = keys[order][1:] == keys[order][:-1]
-    several = np.zeros(len(keys), bool)
-    several[1:] = same
-    several[:-1] |= same
-    order = order[several]
-    docs, places = docs[order], places[order]
-    yield from deal_by_doc(docs, places)
+            if b >= 0:
+                keys.append(np.frombuffer(g, np.uint64))
+                told.append(np.frombuffer(t, np.uint64))
+    found = []
+    for known, held in enumerate(parts):
+        if not held[0]:
+            continue
+        docs, places = map(np.concatenate, held)
+        several = np.ones(len(docs), bool) if known else repeated(np.concatenate([*keys, *told]))[:len(docs)]
+        found.append((docs[several], places[several]))
+    if found:
+        yield from deal_by_doc(*map(np.concatenate, zip(*found, strict=True)))
 
 
 def _places(batches):
@@ -403,7 +427,7 @@ def remove_substrings(docs: DataFrame, with_text: bool = False) -> DataFrame:
     parts = max(int(conf.get("spark.sql.shuffle.partitions")), 2 * docs._jdf.rdd().getNumPartitions())
     ranges = max(RANGES, 1 << (parts - 1).bit_length())
     core, every, names = by_key(docs, "bytes_input")
-    dealt = core.mapInArrow(lambda b: _deal_anchors(b, ranges), "bucket int, docs binary, counts binary, steps binary, keys binary")
+    dealt = core.mapInArrow(lambda b: _deal_anchors(b, ranges), "bucket int, docs binary, counts binary, steps binary, keys binary, told binary")
     held = dealt.repartition(parts, "bucket").mapInArrow(_repeated_anchors, DEALT)
     held = stage(held.repartition(parts, "bucket").mapInArrow(_places, "doc_id long, places array<int>"), "anchors")
     some = screened(core, held).join(held, "doc_id")
