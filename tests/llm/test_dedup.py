@@ -6,6 +6,7 @@ import re
 
 import numpy as np
 import pytest
+from pyspark import cloudpickle
 
 from drift_layout.llm import common, jaccard_join, repeated_spans, suffix_dedup
 
@@ -85,10 +86,16 @@ def test_repeated_spans_return_texts(docs):
 
 def test_hash_collision_is_noticed(docs, texts, monkeypatch):
     """With a first hash that takes many k-mers for one, verification makes it start again with another."""
-    real = repeated_spans.word_hashes
+    real, seeds = repeated_spans.word_hashes, []
+    paths = repeated_spans.repeated_paths
     monkeypatch.setattr(repeated_spans, "word_hashes", lambda data, starts, ends, seed=0: (ends - starts).astype(np.uint64) if seed == 0 else real(data, starts, ends, seed=seed))
-    got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in repeated_spans.remove_repeats(docs).collect()}
-    assert got == brute_spans(list(enumerate(texts)))
+    monkeypatch.setattr(repeated_spans, "repeated_paths", lambda core, k, seed, split: seeds.append(seed) or paths(core, k, seed, split))
+    cloudpickle.register_pickle_by_value(repeated_spans)  # executors get the module as changed here
+    try:
+        got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept_sha256"]) for r in repeated_spans.remove_repeats(docs).collect()}
+    finally:
+        cloudpickle.unregister_pickle_by_value(repeated_spans)
+    assert seeds == [0, 1] and got == brute_spans(list(enumerate(texts)))
 
 
 def test_words_that_collide_in_polynomial_hashes(spark):
