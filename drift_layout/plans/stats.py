@@ -20,14 +20,58 @@ from .tree import Tree
 
 def scaled_distance(x: np.ndarray, centre: np.ndarray, radius: np.ndarray, floor: np.ndarray) -> np.ndarray:
     """Factor by which a box must grow to reach each row; a flat side counts with a tiny radius."""
-    return (np.abs(x - centre) / np.where(radius > 0, radius, floor)).max(axis=-1)
+    side = np.where(radius > 0, radius, floor)
+    far = np.abs(x[..., 0] - centre[..., 0]) / side[..., 0]
+    for d in range(1, x.shape[-1]):  # dimension by dimension: a reduction over so few columns is slow
+        far = np.maximum(far, np.abs(x[..., d] - centre[..., d]) / side[..., d])
+    return far
+
+
+def inside(columns: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """Places of the rows in a half-open box, of rows in order of the first column; each further one looks only at the rows left."""
+    at = np.arange(*np.searchsorted(columns[0], [lo[0], hi[0]]))
+    for d in range(1, len(columns)):
+        x = columns[d][at]
+        at = at[(x >= lo[d]) & (x < hi[d])]
+    return at
+
+
+PROBE = 16  # every so many rows bound the reach of a box from above
+
+
+def nearest_rows(columns: np.ndarray, part: np.ndarray, centre: np.ndarray, side: np.ndarray, k: int) -> tuple[float, np.ndarray]:
+    """k-th smallest scaled distance, and the places of the rows within it, of rows in order of the first column.
+
+    The k-th smallest of ``part``, some of the rows, is no smaller, so no row beyond it can count.
+    """
+    n = columns.shape[1]
+    if n < k:
+        return np.inf, np.zeros(0, np.int64)
+    at = np.arange(n)
+    bound = np.inf
+    if part.shape[1] >= 4 * k > 0:
+        bound = np.partition((np.abs(part - centre[:, None]) / side[:, None]).max(axis=0), k - 1)[k - 1]
+    if np.isfinite(bound):
+        # a little wider than the bound, as it is rounded
+        out = bound * side[0] + 1e-9 * (abs(centre[0]) + bound * side[0])
+        first, last = np.searchsorted(columns[0], centre[0] - out), np.searchsorted(columns[0], centre[0] + out, side="right")
+        at = np.arange(first, last)
+    far = np.abs(columns[0][at] - centre[0]) / side[0]
+    for d in range(1, len(columns)):
+        far = np.maximum(far, np.abs(columns[d][at] - centre[d]) / side[d])
+        keep = np.flatnonzero(far <= bound)
+        at, far = at[keep], far[keep]
+    least = np.partition(far, k - 1)[k - 1]
+    return float(least), at[far <= least]
 
 
 class LocalStats:
-    """Rows in memory, an index array for each node."""
+    """Rows in memory in order of the first dimension, an index array for each node in the same order."""
 
     def __init__(self, x: np.ndarray, tree: Tree):
-        self.x, self.tree = np.asarray(x, float), tree
+        x = np.asarray(x, float)
+        self.x, self.tree = x[np.argsort(x[:, 0], kind="stable")], tree
+        self.columns = np.ascontiguousarray(self.x.T)
         self.rows = {0: np.arange(len(self.x))}
         self.floor = 1e-9 * tree.domain.length
 
@@ -63,21 +107,21 @@ class LocalStats:
     def box_counts(self, boxes: dict[int, tuple[np.ndarray, np.ndarray]]) -> dict[int, np.ndarray]:
         out = {}
         for n, (lo, hi) in boxes.items():
-            x = self.x[self.rows[n]]
-            out[n] = np.array([int(((x >= a) & (x < b)).all(axis=1).sum()) for a, b in zip(lo, hi, strict=True)], np.int64)
+            columns = self.columns[:, self.rows[n]]
+            out[n] = np.array([len(inside(columns, a, b)) for a, b in zip(lo, hi, strict=True)], np.int64)
         return out
 
     def reach(self, wanted: dict[int, tuple[np.ndarray, np.ndarray]], k: int) -> dict[int, list[tuple[float, np.ndarray, np.ndarray]]]:
         """For each box (centre, radius): factor that takes in k rows, and the extremes of the rows within it."""
         out = {}
         for n, (centres, radii) in wanted.items():
-            x = self.x[self.rows[n]]
+            columns = self.columns[:, self.rows[n]]
+            part = np.ascontiguousarray(columns[:, ::PROBE])
             out[n] = []
             for c, r in zip(centres, radii, strict=True):
-                f = scaled_distance(x, c, r, self.floor)
-                least = np.partition(f, k - 1)[k - 1] if len(f) >= k else np.inf
-                near = x[f <= least]
-                out[n].append((float(least), near.min(axis=0), near.max(axis=0)) if np.isfinite(least) else (np.inf, c - r, c + r))
+                least, at = nearest_rows(columns, part, c, np.where(r > 0, r, self.floor), k)
+                near = columns[:, at]
+                out[n].append((least, near.min(axis=1), near.max(axis=1)) if np.isfinite(least) else (np.inf, c - r, c + r))
         return out
 
     def settle(self, nodes: list[int]) -> None:

@@ -241,3 +241,25 @@ def test_merged_groups_need_no_failure():
 
 def test_box_of_workload_is_closed():
     assert Box.closed([0], [1]).hi[0] > 1
+
+
+def test_statistics_in_memory_equal_plain_ones():
+    """Counts and reach by ordered columns and bounds against whole passes, with ties, flat boxes and nodes smaller than the reach."""
+    from drift_layout.plans.stats import LocalStats, scaled_distance
+    from drift_layout.plans.tree import Tree
+
+    rng = np.random.default_rng(6)
+    for n, dims, k in ((20_000, 3, 40), (20_000, 1, 300), (500, 2, 40), (30, 2, 40), (40, 2, 40)):
+        x = np.round(rng.normal(0, 50, (n, dims)), 0)
+        stats = LocalStats(x, Tree(Domain([f"d{i}" for i in range(dims)], x.min(axis=0), x.max(axis=0)), n))
+        centres, radii = rng.normal(0, 60, (25, dims)), np.abs(rng.normal(0, 8, (25, dims)))
+        radii[::5, 0] = 0
+        lo, hi = np.round(centres - radii), np.round(centres + radii)
+        assert stats.box_counts({0: (lo, hi)})[0].tolist() == [int(((x >= a) & (x < b)).all(axis=1).sum()) for a, b in zip(lo, hi, strict=True)]
+        for (least, low, high), c, r in zip(stats.reach({0: (centres, radii)}, k)[0], centres, radii, strict=True):
+            far = scaled_distance(x, c, r, stats.floor)
+            if n < k:
+                assert least == np.inf
+                continue
+            assert least == np.sort(far)[k - 1]
+            assert (low == x[far <= least].min(axis=0)).all() and (high == x[far <= least].max(axis=0)).all()
