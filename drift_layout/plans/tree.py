@@ -135,6 +135,7 @@ class Layout:
     copies: list[Copy] = field(default_factory=list)
     row_bytes: float = 1.0
     batches: list[str] = field(default_factory=list)  # named batches that were appended
+    schema: str | None = None  # of the stored rows, as JSON
 
     @property
     def dims(self) -> list[str]:

@@ -7,6 +7,8 @@ into it, so a frame must serve one query: ``read`` loads anew each time.
 from __future__ import annotations
 
 import numpy as np
+import pyarrow.dataset as ds
+import pyarrow.fs as fs
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThan, GreaterThanOrEqual, In, InputPartition, LessThan, LessThanOrEqual
 
 from ..geometry import Box
@@ -71,14 +73,16 @@ class LayoutReader(DataSourceReader):
         bounded = np.isfinite(self.box.lo) | np.isfinite(self.box.hi)
         from ..operators.rows import null_parts
 
-        return [InputPartition(i) for i in [*ids, *null_parts(self.layout.dims, bounded.tolist())]]
+        system, root = self._system()
+        batches = [b.path for b in system.get_file_info(fs.FileSelector(f"{root}/batches", allow_not_found=True))]
+        roots = [f"{at}/data" for at in (root, *sorted(batches))]  # the first write and what was appended
+        return [InputPartition([f"{at}/part_id={i}" for at in roots]) for i in [*ids, *null_parts(self.layout.dims, bounded.tolist())]]
+
+    def _system(self):
+        return fs.FileSystem.from_uri(self.path) if "://" in self.path else (fs.LocalFileSystem(), self.path)
 
     def read(self, partition):
-        import pyarrow.dataset as ds
-        import pyarrow.fs as fs
-
-        system, root = fs.FileSystem.from_uri(self.path) if "://" in self.path else (fs.LocalFileSystem(), self.path)
-        folder = f"{root}/data/part_id={partition.value}"
-        if system.get_file_info(folder).type == fs.FileType.NotFound:
-            return
-        yield from ds.dataset(folder, filesystem=system, format="parquet").to_batches(columns=self.columns)
+        system, _ = self._system()
+        for folder in partition.value:
+            if system.get_file_info(folder).type != fs.FileType.NotFound:
+                yield from ds.dataset(folder, filesystem=system, format="parquet").to_batches(columns=self.columns)

@@ -15,6 +15,7 @@ import uuid
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructType
 
 from ..domain import Domain, encoded
 from ..geometry import Box, Region
@@ -53,7 +54,7 @@ def to_json(layout: Layout) -> str:
     fine = None if layout.fine is None else [[a.tolist(), b.tolist()] for a, b in layout.fine]
     copies = [[c.box.lo.tolist(), c.box.hi.tolist(), c.rows, c.query] for c in layout.copies]
     d = layout.domain
-    return json.dumps({"name": layout.name, "dims": d.dims, "kinds": d.kinds, "lo": d.lo.tolist(), "hi": d.hi.tolist(), "rows": layout.rows.tolist(), "row_bytes": layout.row_bytes, "nodes": nodes, "fine": fine, "copies": copies, "batches": layout.batches})
+    return json.dumps({"name": layout.name, "dims": d.dims, "kinds": d.kinds, "lo": d.lo.tolist(), "hi": d.hi.tolist(), "rows": layout.rows.tolist(), "row_bytes": layout.row_bytes, "nodes": nodes, "fine": fine, "copies": copies, "batches": layout.batches, "schema": layout.schema})
 
 
 def from_json(text: str) -> Layout:
@@ -70,7 +71,7 @@ def from_json(text: str) -> Layout:
     d = len(domain.dims)
     layout.fine = None if x["fine"] is None else [(np.array(a).reshape(-1, d), np.array(b).reshape(-1, d)) for a, b in x["fine"]]
     layout.copies = [Copy(Box(a, b), n, q) for a, b, n, q in x["copies"]]
-    layout.batches = x.get("batches", [])
+    layout.batches, layout.schema = x.get("batches", []), x.get("schema")
     return layout
 
 
@@ -121,11 +122,12 @@ def _versions(spark: SparkSession, path: str) -> list[int]:
 
 
 def write(df: DataFrame, layout: Layout, path: str, files: int | None = None, sort: bool = True) -> Layout:
-    """Route and store all rows; the layout comes back with true sizes."""
+    """Route and store all rows in place of what lies at ``path``; the layout comes back with true sizes."""
     spark = df.sparkSession
-    for old in ("data", "copies", "layout", "manifest"):
+    for old in ("data", "copies", "batches", "layout", "manifest"):
         system, root = _system(spark, f"{path}/{old}")
         system.delete(root, True)
+    layout.batches, layout.schema = [], df.schema.json()
     layout.resized(_put(df, layout, f"{path}/data", "overwrite", files, sort))
     if layout.copies:
         write_copies(df, layout, f"{path}/copies")
@@ -190,7 +192,6 @@ def exists(spark: SparkSession, path: str) -> bool:
 def compact(spark: SparkSession, path: str, target: str) -> Layout:
     """A stored layout with its appended batches written into few files a partition, at ``target``."""
     layout = load(spark, path)
-    layout.batches = []
     return write(stored_rows(spark, path).drop("part_id"), layout, target)
 
 
@@ -201,19 +202,33 @@ def load(spark: SparkSession, path: str) -> Layout:
 
 
 def stored_rows(spark: SparkSession, path: str, kind: str = "data") -> DataFrame:
-    """All stored rows with their partition (or copy): the first write and the appended batches."""
+    """All stored rows with their partition (or copy): the first write and the appended batches.
+
+    A write without rows leaves no partitions; where none holds any, the schema comes from the layout.
+    """
     system, root = _system(spark, f"{path}/batches")
     first = f"{path}/{kind}"
     batches = [f"{path}/batches/{f.getPath().getName()}/{kind}" for f in system.listStatus(root)] if system.exists(root) else []
-    batches = [b for b in batches if system.exists(_path(spark, b))]
     found = None
     for at in [first, *batches]:
-        if system.exists(_path(spark, at)):
+        if _holds_rows(spark, at):
             part = spark.read.parquet(at) if found is None else spark.read.schema(found.schema).parquet(at)
             found = part if found is None else found.unionByName(part)
+    if found is None:
+        schema = load(spark, path).schema
+        if schema is None:
+            raise ValueError(f"{path} holds no rows and its layout no schema")
+        key = "part_id" if kind == "data" else "copy_id"
+        found = spark.createDataFrame([], StructType.fromJson(json.loads(schema)).add(key, IntegerType()))
     return found
 
 
+def _holds_rows(spark: SparkSession, path: str) -> bool:
+    """Whether there is a partition folder below ``path``."""
+    system, root = _system(spark, path)
+    return system.exists(root) and any("=" in f.getPath().getName() for f in system.listStatus(root))
+
+
 def parts_for(spark: SparkSession, layout: Layout, where: str) -> tuple[dict, list[int]]:
     """(what the router chose, all part ids to read) for a predicate."""
     found = to_boxes(spark, where, layout.dims, kinds=layout.domain.kinds)

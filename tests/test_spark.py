@@ -10,7 +10,7 @@ from drift_layout.domain import Domain
 from drift_layout.operators import audit, cost, joins, rows
 from drift_layout.plans import builder
 from drift_layout.plans.splits import SplitPolicy
-from drift_layout.sources import front, store
+from drift_layout.sources import datasource, front, store
 from drift_layout.sources.predicate import to_boxes
 
 DIMS = ["l_partkey", "l_extendedprice"]
@@ -113,6 +113,31 @@ def test_append_keeps_every_row(spark, with_nulls, stored):
     assert store.read(spark, path, "l_partkey = 1000000").count() == 5
 
 
+def test_layouts_without_rows_are_read(spark, with_nulls, stored):
+    """A first write without rows leaves no files: appended rows are found, and before them an empty table of the same columns."""
+    path = shared.folder(spark, "e")
+    store.write(with_nulls.limit(0), store.load(spark, stored), path)
+    assert store.stored_rows(spark, path).columns == [*with_nulls.columns, "part_id"]
+    assert store.read(spark, path, "l_partkey < 50").columns == with_nulls.columns and store.read(spark, path, "l_partkey < 50").isEmpty()
+    store.append(with_nulls.limit(0), path)
+    assert store.stored_rows(spark, path).isEmpty()
+    store.append(with_nulls, path, "b")
+    store.append(with_nulls, path, "b")
+    assert store.stored_rows(spark, path).count() == with_nulls.count()
+    assert store.read(spark, path, "l_partkey < 50").count() == with_nulls.where("l_partkey < 50").count()
+    ddl = ", ".join(f"{n} {t}" for n, t in with_nulls.dtypes)
+    assert datasource.read(spark, path, ddl, "l_partkey < 50").count() == with_nulls.where("l_partkey < 50").count()
+
+
+def test_write_replaces_appended_rows(spark, with_nulls, stored):
+    path = shared.folder(spark, "w")
+    store.write(with_nulls, store.load(spark, stored), path)
+    layout = store.append(with_nulls.limit(5), path, "b")
+    assert store.stored_rows(spark, path).count() == with_nulls.count() + 5
+    assert store.write(with_nulls, layout, path).batches == []
+    assert store.stored_rows(spark, path).count() == with_nulls.count()
+
+
 def test_stored_layout_round_trip(spark, stored):
     layout = store.load(spark, stored)
     again = store.from_json(store.to_json(layout))
@@ -194,8 +219,6 @@ def test_tiny_and_empty_tables(spark, lineitem):
 
 
 def test_python_data_source(spark, stored, with_nulls):
-    from drift_layout.sources import datasource
-
     ddl = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in with_nulls.select("l_orderkey", *DIMS).schema.fields)
     where = "l_partkey > 40 AND l_partkey <= 60 AND l_extendedprice < 20000"
     assert datasource.read(spark, stored, ddl, where).count() == with_nulls.where(where).count()
