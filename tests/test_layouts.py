@@ -263,3 +263,25 @@ def test_statistics_in_memory_equal_plain_ones():
                 continue
             assert least == np.sort(far)[k - 1]
             assert (low == x[far <= least].min(axis=0)).all() and (high == x[far <= least].max(axis=0)).all()
+
+
+def test_hopeless_groups_ask_for_little(monkeypatch):
+    """A grouped split that cannot hold is given up before all of its boxes have grown."""
+    from drift_layout.plans.stats import LocalStats
+
+    asked = []
+    reach = LocalStats.reach
+    monkeypatch.setattr(LocalStats, "reach", lambda self, wanted, k: asked.append(sum(len(c) for c, _ in wanted.values())) or reach(self, wanted, k))
+
+    def split(apart, n, merge="fail"):
+        tree, stats = line(1000).start()
+        w = queries(*[(apart * i, apart * i) for i in range(n)])
+        asked.clear()
+        return grouped_splits(tree, stats, {0: w.half_open}, SplitPolicy(20, merge=merge))[0], sum(asked)
+
+    assert split(10, 100) == (None, 0)  # more boxes of the least size than rows
+    found, n = split(2, 40)  # neighbours that collide as soon as they grow
+    assert found is None and 0 < n < 40
+    found, n = split(50, 10)
+    assert len(found.lo) == 10 and n == 10
+    assert split(2, 40, "fixpoint")[0] is not None  # colliding boxes are merged there
