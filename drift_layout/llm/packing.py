@@ -149,12 +149,23 @@ class Encoder:
         return out, np.concatenate([[0], cut])
 
 
+_ENCODERS: dict[str, Encoder] = {}
+
+
+def encoder_of(path: str) -> Encoder:
+    """The encoder of this process: a worker keeps it, and the pieces it knows, from task to task."""
+    if path not in _ENCODERS:
+        _ENCODERS.clear()
+        _ENCODERS[path] = Encoder(path)
+    return _ENCODERS[path]
+
+
 def tokenise(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:
     """(doc_id, n, ids: 16-bit numbers), and rows (doc_id null, n -1 - part) with the document frequencies of a part of the vocabulary."""
     path = tokenizer or default_tokenizer()
 
     def run(batches):
-        encoder, df = Encoder(path), np.zeros(VOCABULARY, np.int64)
+        encoder, df = encoder_of(path), np.zeros(VOCABULARY, np.int64)
         for batch in batches:
             for first_row, data, bounds in text_blocks(batch.column("text")):
                 ids, cut = encoder.encode(data, bounds)

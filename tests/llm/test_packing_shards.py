@@ -28,3 +28,18 @@ def test_a_hot_group_is_split_over_shards(spark):
     dealt, _ = packing.deal(rows, np.ones(packing.VOCABULARY, np.float32), 4.0, 3900, 10)
     sizes = [r["count"] for r in dealt.groupBy("shard").count().collect()]
     assert sum(sizes) == 1000 and max(sizes) <= 200
+
+
+def test_one_encoder_a_worker(spark):
+    """Pieces are learned once a process, not once a task; ids stay those of a fresh encoder."""
+    import numpy as np
+
+    path = packing.default_tokenizer()
+    data = np.frombuffer(b"kept from task to task", np.uint8)
+    first = packing.encoder_of(path)
+    first.encode(data, np.array([0, len(data)]))
+    used = first.used
+    again = packing.encoder_of(path)
+    ids, _ = again.encode(data, np.array([0, len(data)]))
+    assert again is first and again.used == used
+    assert ids.tolist() == packing.Encoder(path).encode(data, np.array([0, len(data)]))[0].tolist()
